@@ -8,6 +8,7 @@ engines might differ: such texts go through the ``tokenizers`` file itself.
 from __future__ import annotations
 
 import base64
+import re
 import zlib
 from functools import cache
 
@@ -21,8 +22,8 @@ from foldspan.llm.common import pin, remove_path, scratch_path
 EOS = 2
 VOCABULARY = "byte_bpe_50k"
 SPECIAL = "<|endoftext|>"
-#: Control separators that are blank for one pattern engine and not for another.
-DOUBTFUL = str.maketrans(dict.fromkeys("\x1c\x1d\x1e\x1f\x85᠎​﻿", "\0"))
+#: Blanks for one pattern engine and not for another, or spellings of special tokens: the slower exact way takes these.
+DOUBTFUL = re.compile("[\x1c-\x1f\x85\u180e\u200b\ufeff]|" + re.escape(SPECIAL))
 
 
 @cache
@@ -43,12 +44,16 @@ def _fast(vocabulary: str):
     return tiktoken.Encoding(vocabulary, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
 
-def encode(text: str | None, vocabulary: str = VOCABULARY) -> np.ndarray:
-    """The ids of one text, uint32; null is the empty text."""
+def ids_of(text: str | None, vocabulary: str = VOCABULARY) -> list[int]:
+    """The ids of one text; null is the empty text."""
     text = text or ""
-    if SPECIAL in text or (not text.isascii() or not text.isprintable()) and "\0" in text.translate(DOUBTFUL):
-        return np.array(_exact(vocabulary).encode(text, add_special_tokens=False).ids, dtype="<u4")
-    return _fast(vocabulary).encode_to_numpy(text, disallowed_special=())
+    if DOUBTFUL.search(text):
+        return _exact(vocabulary).encode(text, add_special_tokens=False).ids
+    return _fast(vocabulary).encode_ordinary(text)
+
+
+def encode(text: str | None, vocabulary: str = VOCABULARY) -> np.ndarray:
+    return np.array(ids_of(text, vocabulary), dtype="<u4")
 
 
 def cut(n: int, most: int) -> list[tuple[int, int]]:
@@ -194,7 +199,7 @@ def training_order(spark: SparkSession, table_path: str, length: int = 512, key:
 
     def count(batches):
         for b in batches:
-            n = [sum(1 for _ in cut(len(encode(t, vocabulary)) + 1, length)) for t in b["text"].tolist()]
+            n = [sum(1 for _ in cut(len(ids_of(t, vocabulary)) + 1, length)) for t in b["text"].tolist()]
             yield b[["file", "begin"]].assign(n=n).groupby(["file", "begin"], as_index=False)["n"].sum()
 
     counts = docs.drop("doc_id").mapInPandas(count, "file string, begin long, n long").groupBy("file", "begin").agg(F.sum("n")).collect()

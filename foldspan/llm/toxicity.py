@@ -3,8 +3,8 @@
 Two interpolated Kneser-Ney models of the letters of words, one of toxic and one of ordinary labelled documents, keep
 their own counts for the two longest orders.  Below, both back off to the same continuation counts, taken from the
 words of all documents, so an expression rare in either class is smoothed alike and its odds come from what the class
-models do know.  A text is judged by length-normalised log-likelihood ratios: of the whole text, and of its most
-suspicious stretches of words; a logistic curve fitted on labelled documents that the models have not seen turns them
+models do know.  A text is judged by log-likelihood ratios normalised by its length in words: of the whole text, of what
+speaks for toxic in it, and of its most suspicious words, a few or a share of all; a logistic curve fitted on labelled documents that the models have not seen turns them
 into a score.  Each class gives at most MOST_PER_CLASS documents to the fit; everything else covers all rows.
 
 Null and empty texts have the score of a text with no evidence.  With one class or no labelled row every score is the
@@ -26,14 +26,17 @@ from pyspark.sql import functions as F
 from foldspan.llm.common import fresh, id_crc, table
 from foldspan.llm.labelled import training_rows
 
-MOST_PER_CLASS = 5_000
+MOST_PER_CLASS = 2_500
 FOLDS, HELD_OUT, THRESHOLD = 4, 2, 0.3
 ORDER, OWN = 5, 2  # letters in an n-gram; the longest orders with counts of their own
 DISCOUNT = 0.75
 START, END = "\x02", "\x03"
 WORD = re.compile(r"[^\W\d_]+")
-STRETCHES = (1, 4, 16)  # words
-MOST_CACHED = 400_000
+#: Evidence of a text: two means over its words, over its most suspicious FEW words, and over the SHARES of them.
+FEW, SHARES = (1, 3), (50, 20)
+WIDTH = 2 + len(FEW) + len(SHARES)
+#: Entries of a worker's caches; a full one starts anew.
+MOST_CACHED = 120_000
 
 
 def words(text: str | None) -> list[str]:
@@ -96,10 +99,10 @@ class Model:
         return math.log(out[1]) - math.log(out[0])
 
     def word_odds(self, word: str) -> float:
-        """Log-likelihood ratio of a word, per letter and end."""
+        """Log-likelihood ratio of a word."""
         got = self.seen.get(word)
         if got is None:
-            total, n = 0.0, 0
+            total = 0.0
             for g in grams(word, ORDER):
                 v = self.memo.get(g)
                 if v is None:
@@ -107,20 +110,21 @@ class Model:
                         self.memo.clear()
                     v = self.memo[g] = self.letter_odds(g)
                 total += v
-                n += 1
             if len(self.seen) > MOST_CACHED:
                 self.seen.clear()
-            got = self.seen[word] = total / n
+            got = self.seen[word] = total
         return got
 
     def evidence(self, text: str | None) -> list[float]:
-        """Length-normalised ratios: of the whole text, and the highest of any stretch of each length."""
+        """WIDTH log-likelihood ratios, each normalised by the number of words it covers."""
         odds = np.fromiter(map(self.word_odds, words(text)), np.float64)
-        if not len(odds):
-            return [0.0] * (1 + len(STRETCHES))
-        run = np.r_[0.0, np.cumsum(odds)]
-        best = [float((run[k:] - run[:-k]).max() / k) if len(odds) > k else float(odds.sum() / k) for k in STRETCHES]
-        return [float(odds.mean()), *best]
+        n = len(odds)
+        if not n:
+            return [0.0] * WIDTH
+        most = max(max(FEW), n // min(SHARES))
+        high = np.sort(np.partition(odds, n - most)[n - most :] if n > most else odds)[::-1]
+        few = [float(high[:k].sum()) / k for k in FEW]
+        return [float(odds.mean()), float(np.maximum(odds, 0).mean()), *few, *(float(high[: max(1, n // s)].mean()) for s in SHARES)]
 
     def probability(self, x: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(np.c_[np.ones(len(x)), x] @ self.weights, -30, 30)))
@@ -131,12 +135,8 @@ def continuation(kinds) -> dict:
     return Counter(g[1:] for g in kinds)
 
 
-def own_levels(counts: dict) -> list[Level]:
-    """Word counts of one class -> its levels: counts of ORDER, then continuation counts."""
-    top = Counter()
-    for w, n in counts.items():
-        for g in grams(w, ORDER):
-            top[g] += n
+def own_levels(top: dict) -> list[Level]:
+    """Counts of the longest n-grams of one class -> its levels: those, then continuation counts."""
     levels, kinds = [Level.of(top)], set(top)
     for _ in range(OWN - 1):
         levels.append(Level.of(continuation(kinds)))
@@ -158,9 +158,9 @@ def corpus_kinds(docs: DataFrame, n: int) -> DataFrame:
             if len(known) > MOST_CACHED:
                 known.clear()
             if len(found) > MOST_CACHED:
-                yield pd.DataFrame({"gram": list(found)})
+                yield pd.DataFrame({"gram": pd.Series(list(found), dtype=object)})
                 found = set()
-        yield pd.DataFrame({"gram": list(found)})
+        yield pd.DataFrame({"gram": pd.Series(list(found), dtype=object)})
 
     return docs.select("text").mapInPandas(run, "gram string").distinct()
 
@@ -188,8 +188,9 @@ def shared_levels(docs: DataFrame, needed: list[set]) -> list[Level]:
 
 
 def fit_curve(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1e-2) -> np.ndarray:
-    """Logistic regression by Newton steps."""
-    a = np.c_[np.ones(len(x)), x]
+    """Logistic regression by Newton steps, on columns brought to one scale."""
+    middle, scale = (x.mean(axis=0), x.std(axis=0) + 1e-9) if len(x) else (np.zeros(x.shape[1]), np.ones(x.shape[1]))
+    a = np.c_[np.ones(len(x)), (x - middle) / scale]
     w = np.zeros(a.shape[1])
     for _ in range(steps):
         p = 1 / (1 + np.exp(-np.clip(a @ w, -30, 30)))
@@ -198,7 +199,8 @@ def fit_curve(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1e-2
         w += step
         if np.abs(step).max() < 1e-8:
             break
-    return w
+    slope = w[1:] / scale
+    return np.r_[w[0] - slope @ middle, slope]
 
 
 def train(docs: DataFrame, labels: DataFrame, most_per_class: int = MOST_PER_CLASS) -> Model:
@@ -213,14 +215,21 @@ def train(docs: DataFrame, labels: DataFrame, most_per_class: int = MOST_PER_CLA
     def count(batches):
         for b in batches:
             for y, g in b.groupby("y"):
-                c = Counter()
+                seen, c = Counter(), Counter()
                 for t in g["text"].tolist():
-                    c.update(words(t))
-                yield pd.DataFrame({"y": int(y), "word": list(c), "n": list(c.values())})
+                    seen.update(words(t))
+                for w, n in seen.items():
+                    for x in grams(w, ORDER):
+                        c[x] += n
+                yield pd.DataFrame({"y": int(y), "gram": pd.Series(list(c), dtype=object), "n": list(c.values())})
 
     counts = [{}, {}]
-    for y, w, n in sample.where(~F.col("curve")).select("y", "text").mapInPandas(count, "y int, word string, n long").groupBy("y", "word").agg(F.sum("n")).collect():
-        counts[y][w] = n
+    counted = sample.where(~F.col("curve")).select("y", "text").mapInPandas(count, "y int, gram string, n long").groupBy("y", "gram").agg(F.sum("n").alias("n"))
+    got = counted.toPandas()
+    for y in (0, 1):
+        part = got[got["y"] == y]
+        counts[y] = dict(zip(part["gram"].tolist(), part["n"].tolist(), strict=True))
+    del got
     own = [own_levels(c) for c in counts]
     seen = {g for levels in own for g in levels[-1].count}
     needed = []
@@ -235,7 +244,7 @@ def train(docs: DataFrame, labels: DataFrame, most_per_class: int = MOST_PER_CLA
             yield pd.DataFrame({"y": b["y"], "x": [held.value.evidence(t) for t in b["text"].tolist()]})
 
     got = sample.where("curve").select("y", "text").mapInPandas(gather, "y int, x array<double>").toPandas()
-    x = np.array(got["x"].tolist(), dtype=np.float64).reshape(-1, 1 + len(STRETCHES))
+    x = np.array(got["x"].tolist(), dtype=np.float64).reshape(-1, WIDTH)
     y = got["y"].to_numpy(dtype=np.float64)
     order = np.lexsort((*x.T, y))
     model.weights = fit_curve(x[order], y[order])
@@ -247,7 +256,7 @@ def score(spark: SparkSession, model: Model, text: Column) -> Column:
 
     def run(texts: pd.Series) -> pd.Series:
         m = held.value
-        x = np.array([m.evidence(t) for t in texts.tolist()], dtype=np.float64).reshape(-1, 1 + len(STRETCHES))
+        x = np.array([m.evidence(t) for t in texts.tolist()], dtype=np.float64).reshape(-1, WIDTH)
         return pd.Series(m.probability(x))
 
     return F.pandas_udf(run, "double")(text)
