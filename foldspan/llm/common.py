@@ -12,6 +12,7 @@ from pyspark.sql import Window as W
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 #: Rows that one window task ranks; see ``dense_index``.
 BLOCK_ROWS = 1_000_000
+BATCH_ROWS = 1_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -47,6 +48,15 @@ def remove_path(spark: SparkSession, path: str) -> None:
     target.getFileSystem(conf).delete(target, True)
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Texts go to Python in batches of at most BATCH_ROWS, so that a worker holds a few MB of them and not tens.
+
+    A setting of the session that may change at any time and changes no result; a lower one of the user stays."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
+
+
 def fresh(df: DataFrame, name: str) -> str:
     """``name``, or a variant of it that no column of ``df`` has in any case."""
     taken = {c.lower() for c in df.columns}

@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from foldspan.llm.common import table
+from foldspan.llm.common import small_batches, table
 
 #: Window and run in bytes, points that make a feature, and the size below which a text uses the scale.
 SCALES = [(32, 32, 8, 1 << 62), (8, 8, 3, 768), (4, 2, 1, 96), (2, 1, 1, 24)]
@@ -264,6 +264,7 @@ def with_next(docs: DataFrame, block_rows: int = BLOCK_ROWS) -> DataFrame:
 
 def digests(docs: DataFrame, block_rows: int = BLOCK_ROWS) -> DataFrame:
     """doc_id (integer), text -> the columns of OUT, a row for each row of ``docs``."""
+    small_batches(docs.sparkSession)
     rank = rarity(docs)
     held = docs.sparkSession.sparkContext.broadcast(rank)
 

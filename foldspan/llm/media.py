@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from foldspan.llm import flac
-from foldspan.llm.common import table
+from foldspan.llm.common import small_batches, table
 
 UNIT, FILL = 192, b" "
 #: Order of linear predictors in the streams written by the query; 0 keeps to the fixed ones.
@@ -51,6 +51,7 @@ def features(pcm: bytes) -> str:
 
 def pcm_blocks(streams: DataFrame, column: str = "media") -> DataFrame:
     """A row for each PCM block of each stream: the other columns, block, first_sample, samples (unsigned bytes)."""
+    small_batches(streams.sparkSession)
     kept = [c for c in streams.columns if c != column]
     plain = streams.select(*kept).schema.simpleString()[len("struct<") : -1]
 
@@ -69,6 +70,8 @@ def pcm_blocks(streams: DataFrame, column: str = "media") -> DataFrame:
 def encoded(docs: DataFrame, lpc_order: int = LPC_ORDER) -> DataFrame:
     """doc_id, media: the FLAC stream of each text."""
 
+    small_batches(docs.sparkSession)
+
     def run(texts: pd.Series) -> pd.Series:
         out = []
         for group in by_size([padded(t)[0] for t in texts.tolist()], len):
@@ -93,5 +96,6 @@ def digests(texts: pd.Series) -> pd.DataFrame:
 
 
 def op8_flac_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    small_batches(spark)
     docs = table(spark, sf_dir, "documents")
     return docs.select("doc_id", F.pandas_udf(digests, DIGEST)("text").alias("d")).select("doc_id", "d.*")

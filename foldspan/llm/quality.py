@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from foldspan.llm.common import fresh, id_crc, table
+from foldspan.llm.common import fresh, id_crc, small_batches, table
 from foldspan.llm.labelled import training_rows
 
 MOST_PER_CLASS = 10_000
@@ -142,6 +142,7 @@ def _stats_frame(batches):
 
 
 def train(docs: DataFrame, labels: DataFrame, most_per_class: int = MOST_PER_CLASS, **how) -> Forest:
+    small_batches(docs.sparkSession)
     rows = training_rows(docs, labels, "quality", FOLDS, HELD_OUT, most_per_class).select("text", "y")
     got = rows.mapInPandas(_stats_frame, "y int, x array<double>").toPandas()
     x = np.stack(got["x"].to_numpy()) if len(got) else np.zeros((0, len(FEATURES)))
@@ -151,6 +152,7 @@ def train(docs: DataFrame, labels: DataFrame, most_per_class: int = MOST_PER_CLA
 
 
 def score(spark: SparkSession, forest: Forest, text: Column) -> Column:
+    small_batches(spark)
     held = spark.sparkContext.broadcast(forest)
 
     def run(texts: pd.Series) -> pd.Series:

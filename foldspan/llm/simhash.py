@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from foldspan.llm.common import fresh, pin, table
+from foldspan.llm.common import fresh, pin, small_batches, table
 from foldspan.llm.components import connected
 
 SHINGLE, SEED, MOST_BITS, BLOCK = 3, 42, 2, 21
@@ -211,6 +211,7 @@ def links(prints: DataFrame, leaf_rows: int = LEAF_ROWS, bucket_rows: int = BUCK
 def classes(docs: DataFrame, budget: int = MOST_BITS, **how) -> DataFrame:
     """doc_id, text -> doc_id, fp (long), class_fp (one of the fingerprints of the class), component_id, one row for each
     row of ``docs``."""
+    small_batches(docs.sparkSession)
     marked = pin(docs.select("doc_id", simhash64("text").alias("fp")))
     distinct = pin(marked.groupBy("fp").agg(F.min("doc_id").alias("least_id")))
     labels = connected(pin(links(distinct.select("fp"), budget=budget, **how)))
@@ -224,6 +225,7 @@ def classes(docs: DataFrame, budget: int = MOST_BITS, **how) -> DataFrame:
 def deduplicated(docs: DataFrame, budget: int = MOST_BITS) -> DataFrame:
     """The rows of ``docs`` (any columns; doc_id and text are read) that stay: of each class the row with the least id
     (null ids last; of equal ids the one with the least hash of its text, and one of equal rows)."""
+    small_batches(docs.sparkSession)
     fp, rank, group, first = (fresh(docs, x) for x in ("fp__", "rank__", "class__", "first__"))
     marked = docs.withColumn(fp, simhash64("text")).withColumn(rank, F.struct(F.col("doc_id").isNull().alias("no"), F.col("doc_id").alias("id"), F.xxhash64("text").alias("h")))
     firsts = pin(marked.groupBy(fp).agg(F.min(rank).alias(first)))

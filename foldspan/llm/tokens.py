@@ -17,7 +17,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from foldspan.llm.common import pin, remove_path, scratch_path
+from foldspan.llm.common import pin, remove_path, scratch_path, small_batches
 
 EOS = 2
 VOCABULARY = "byte_bpe_50k"
@@ -72,6 +72,7 @@ def pieces(docs: DataFrame, most: int, with_ids: bool = False, vocabulary: str =
     Every text ends with the id ``eos``, so an empty or null text is one piece of one id.  Null and repeated ids are
     rows like others.
     """
+    small_batches(docs.sparkSession)
     key = docs.schema["doc_id"].dataType.simpleString()
     names = ["doc_id", "piece", "start", "length", "ids_crc32", *["ids"] * with_ids]
 
@@ -195,6 +196,7 @@ def training_order(spark: SparkSession, table_path: str, length: int = 512, key:
     network and deals them to shards in one shuffle.  Keeping the sequences between the passes would cost more disk than
     the texts; cutting twice costs CPU only.  Empty input writes nothing.
     """
+    small_batches(spark)
     docs = spark.read.parquet(table_path).select("doc_id", "text", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_block_start").alias("begin"))
 
     def count(batches):

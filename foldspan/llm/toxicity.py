@@ -23,7 +23,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from foldspan.llm.common import fresh, id_crc, table
+from foldspan.llm.common import fresh, id_crc, pin, small_batches, table
 from foldspan.llm.labelled import training_rows
 
 MOST_PER_CLASS = 2_500
@@ -173,7 +173,7 @@ def shared_levels(docs: DataFrame, needed: list[set]) -> list[Level]:
     """
     longest = ORDER - OWN
     spark = docs.sparkSession
-    kinds = corpus_kinds(docs, longest + 1).checkpoint(eager=True)
+    kinds = pin(corpus_kinds(docs, longest + 1))
     levels = []
     for k, want in zip(range(longest, 0, -1), needed, strict=True):
         counted = kinds.select(F.expr(f"right(gram, {k + 1})").alias("gram")).distinct().groupBy(F.expr(f"right(gram, {k})").alias("gram")).agg(F.count(F.lit(1)).alias("n"))
@@ -204,13 +204,11 @@ def fit_curve(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1e-2
 
 
 def train(docs: DataFrame, labels: DataFrame, most_per_class: int = MOST_PER_CLASS) -> Model:
-    from foldspan.llm.common import shared_dir
-
-    shared_dir(docs.sparkSession)
+    small_batches(docs.sparkSession)
     rows = training_rows(docs, labels, "toxic", FOLDS, HELD_OUT, most_per_class)
     # A third of the sample is kept back from the models and fits the curve.
     part = (F.xxhash64("doc_id", F.lit("part")) % 3 == 0).alias("curve")
-    sample = rows.select("doc_id", "y", part, "text").checkpoint(eager=True)
+    sample = pin(rows.select("doc_id", "y", part, "text"))
 
     def count(batches):
         for b in batches:
@@ -252,6 +250,7 @@ def train(docs: DataFrame, labels: DataFrame, most_per_class: int = MOST_PER_CLA
 
 
 def score(spark: SparkSession, model: Model, text: Column) -> Column:
+    small_batches(spark)
     held = spark.sparkContext.broadcast(model)
 
     def run(texts: pd.Series) -> pd.Series:

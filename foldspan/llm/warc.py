@@ -21,7 +21,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from foldspan.llm.common import pin, remove_path, scratch_path, table
+from foldspan.llm.common import pin, remove_path, scratch_path, small_batches, table
 
 LEAST = 1000
 SEGMENT_BYTES, CHUNK_BYTES, RECORDS_PER_FILE = 32 * 1024, 8 * 1024, 20_000
@@ -76,6 +76,7 @@ def records(page_id, url: str | None, payload: bytes, digest: str, refers_to=Non
 
 def write(pages: DataFrame, path: str, segment_bytes: int = SEGMENT_BYTES, least: int = LEAST) -> None:
     """``pages`` (page_id, url, html) into archives under ``path``."""
+    small_batches(pages.sparkSession)
     body = F.coalesce("html", F.lit("")).cast("binary")
     marked = pages.select("page_id", "url", body.alias("payload"), F.sha1(body).alias("digest"))
     # Copies are found from digests alone; payloads move once, to meet what is known of their digest.
@@ -202,6 +203,7 @@ def read(spark: SparkSession, path: str, with_payload: bool = False) -> DataFram
     Records that are whole are finished where they are read.  Only segments move, to the task of their origin; a group
     is one record, however many pages there are.
     """
+    small_batches(spark)
     names = ["page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", *["payload"] * with_payload]
     result = RESULT + ", payload binary" * with_payload
     schema = result + ", origin string, digest string, type string, number int, total long, block binary"
