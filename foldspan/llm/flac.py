@@ -271,6 +271,8 @@ def _metadata(data: bytes) -> tuple[dict, int]:
                 raise FlacError("only 8-bit mono is read")
             info |= {"block": int.from_bytes(body[2:4], "big"), "total": packed & (1 << 36) - 1, "md5": body[18:34]}
         elif kind & 0x7F == 3:
+            if size % 18 or len(body) != size:
+                raise FlacError("the seek table is damaged")
             points = np.frombuffer(body, np.uint8).reshape(-1, 18)
             offsets = np.ascontiguousarray(points[:, 8:16]).view(">u8")[:, 0]
             real = np.ascontiguousarray(points[:, :8]).view(">u8")[:, 0] != (1 << 64) - 1
@@ -367,6 +369,8 @@ def decode_blocks(streams: list[bytes]) -> list[list[tuple[int, bytes]]]:
             number, n, end = _header(data, q)
             if number != i:
                 raise FlacError("frames are out of order")
+            if not p <= q < len(data):
+                raise FlacError("the seek table is damaged")
             at.append(where + q)
             heads.append(where + end)
             samples.append(n)

@@ -53,9 +53,7 @@ PHRASE_GRAM, NOTICE_GRAM = 2, 4
 COVERAGE, MERGE = 0.6, 3
 
 
-def templates(spark: SparkSession, phrases=None, notices=None) -> DataFrame:
-    """One row for each gram of each template: template, label, kind (0 base phrase, 1 other, 2 notice), k, tpos, gram
-    and n_grams, the template's grams.  A few hundred rows."""
+def template_rows(phrases=None, notices=None) -> list[tuple]:
     rows = []
     listed = [(x, 0) for x in (BASE_PHRASES if phrases is None else phrases)]
     listed += [(x, 1) for x in (OTHER_PHRASES if phrases is None else [])]
@@ -64,6 +62,13 @@ def templates(spark: SparkSession, phrases=None, notices=None) -> DataFrame:
         words, k = text.split(), NOTICE_GRAM if kind == 2 else PHRASE_GRAM
         n = len(words) - k + 1
         rows += [(i, label, kind, k, p, " ".join(words[p : p + k]), n) for p in range(n)]
+    return rows
+
+
+def templates(spark: SparkSession, phrases=None, notices=None) -> DataFrame:
+    """One row for each gram of each template: template, label, kind (0 base phrase, 1 other, 2 notice), k, tpos, gram
+    and n_grams, the template's grams.  A few hundred rows."""
+    rows = template_rows(phrases, notices)
     frame = spark.createDataFrame(rows, "template int, label string, kind int, k int, tpos int, gram string, n_grams int")
     w = F.split("gram", " ")
     pair = lambda i: F.xxhash64(w[i], w[i + 1])
@@ -145,3 +150,22 @@ def op1_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
         label(F.col("spans")).alias("labels"),
         F.col("best").cast("double").alias("score"),
     )
+
+
+def oracle_sql() -> str:
+    """The query in SQL: grams compared as text instead of by hash."""
+    values = ", ".join(f"({i}, '{label}', {kind}, {k}, {p}, '{gram}', {n})" for i, label, kind, k, p, gram, n in template_rows())
+    gram = lambda k: " || ' ' || ".join(f"w[pos + {j}]" for j in range(1, k + 1))
+    hits = " UNION ALL ".join(f"SELECT p.doc_id, t.*, pos - tpos AS diag, pos FROM p JOIN t ON k = {k} AND gram = {gram(k)}" for k in (PHRASE_GRAM, NOTICE_GRAM))
+    upper = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+    return f"""WITH t(template, label, kind, k, tpos, gram, n) AS (VALUES {values}),
+    d AS (SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), '{upper}', '{upper.lower()}'), '{SEPARATORS}'), lambda x: x <> '') AS w FROM documents),
+    p AS (SELECT doc_id, w, unnest(range(len(w))) AS pos FROM d), hits AS ({hits}),
+    v AS (SELECT DISTINCT doc_id, template, kind, diag FROM hits),
+    s AS (SELECT *, sum(CASE WHEN kind < 2 OR gap IS NULL OR gap > {MERGE} THEN 1 ELSE 0 END) OVER (PARTITION BY doc_id, template ORDER BY diag ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS span
+        FROM (SELECT *, diag - lag(diag) OVER (PARTITION BY doc_id, template ORDER BY diag) AS gap FROM v)),
+    c AS (SELECT h.doc_id, h.label, h.kind, count(DISTINCT h.tpos) / max(h.n) AS covered, min(h.pos) AS first_word FROM hits h JOIN s USING (doc_id, template, diag) GROUP BY h.doc_id, h.template, h.label, h.kind, s.span),
+    g AS (SELECT doc_id, max(covered) AS best, list(first_word) FILTER (kind = 0 AND covered >= 1) AS starts, list(label) FILTER (kind = 0 AND covered >= 1) AS base, list(label) FILTER (covered >= CASE WHEN kind = 2 THEN {COVERAGE} ELSE 1 END) AS every FROM c GROUP BY doc_id)
+    SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(len(starts), 0) AS BIGINT) AS n_base, list_min(starts) AS first_word, list_max(starts) AS last_word,
+        coalesce(array_to_string(list_sort(list_distinct(base)), ','), '') AS base_labels, coalesce(array_to_string(list_sort(list_distinct(every)), ','), '') AS labels, coalesce(best, 0.0) AS score
+    FROM d LEFT JOIN g USING (doc_id)"""

@@ -161,13 +161,12 @@ def mix(sized: DataFrame, weights=tuple(WEIGHTS), share: float = SHARE, at_most:
 
 def mixed_documents(docs: DataFrame, **how) -> DataFrame:
     """The rows of ``docs`` (any columns; doc_id, source and text are read), each as often as the mix takes it."""
-    size = fresh(docs, "size__")
+    size, times, i, s, n, again = (fresh(docs, x) for x in ("size__", "copies__", "id__", "source__", "n__", "time__"))
     sized = docs.withColumn(size, word_count(F.col("text")))
     taken = mix(sized.select("doc_id", "source", F.col(size).alias("size")), **how).where("copies > 0")
-    k = taken.select(F.col("doc_id").alias("id__"), F.col("source").alias("source__"), F.col("size").alias("n__"), "copies")
-    same = sized["doc_id"].eqNullSafe(k["id__"]) & sized["source"].eqNullSafe(k["source__"]) & (sized[size] == k["n__"])
-    times = F.explode(F.sequence(F.lit(1), F.col("copies")))
-    return sized.join(k, same).withColumn(fresh(docs, "time__"), times).select(*[sized[c] for c in docs.columns])
+    k = taken.select(F.col("doc_id").alias(i), F.col("source").alias(s), F.col("size").alias(n), F.col("copies").alias(times))
+    same = F.col("doc_id").eqNullSafe(F.col(i)) & F.col("source").eqNullSafe(F.col(s)) & (F.col(size) == F.col(n))
+    return sized.join(k, same).withColumn(again, F.explode(F.sequence(F.lit(1), F.col(times)))).select(*docs.columns)
 
 
 def op4_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -175,15 +175,16 @@ def links(prints: DataFrame, leaf_rows: int = LEAF_ROWS, bucket_rows: int = BUCK
     unit = ["view", "a", "b", "depth"]
     # Only units with something to compare go on.
     sizes = pin(start.groupBy(*unit).agg(F.count(F.lit(1)).alias("n"), F.lit(0).alias("sides")).where("n > 1"))
-    ready, now = None, start
+    ready, now, depth = None, start, BLOCK  # all units still open have the same depth
     while True:
         marked = now.join(sizes, unit)
-        fits = marked.where(F.col("n") <= leaf_rows).drop("n", "sides")
+        last = depth > 64 - SPLIT_BITS
+        fits = (marked if last else marked.where(F.col("n") <= leaf_rows)).drop("n", "sides")
         ready = fits if ready is None else ready.unionByName(fits)
-        if sizes.where(F.col("n") > leaf_rows).isEmpty():
+        if last or sizes.where(F.col("n") > leaf_rows).isEmpty():
             break
-        big = marked.where((F.col("n") > leaf_rows) & (F.col("depth") <= 64 - SPLIT_BITS)).drop("n", "sides")
-        child = F.shiftrightunsigned("bits", F.lit(64 - SPLIT_BITS) - F.col("depth")).bitwiseAND(F.lit((1 << SPLIT_BITS) - 1))
+        big = marked.where(F.col("n") > leaf_rows).drop("n", "sides")
+        child = F.shiftrightunsigned("bits", 64 - SPLIT_BITS - depth).bitwiseAND(F.lit((1 << SPLIT_BITS) - 1))
         other = F.explode(F.sequence(F.lit(0), F.lit((1 << SPLIT_BITS) - 1))).alias("o")
         grown = big.withColumn("c", child.cast("int")).select("*", other)
         grown = grown.withColumn("spent", F.col("spent") + F.bit_count(F.col("c").bitwiseXOR(F.col("o")))).where(F.col("spent") <= budget)
@@ -197,7 +198,7 @@ def links(prints: DataFrame, leaf_rows: int = LEAF_ROWS, bucket_rows: int = BUCK
             (F.col("depth") + SPLIT_BITS).alias("depth"), "spent",
             F.when(F.col("side") == 0, F.when(F.col("c") == F.col("o"), 0).when(low, 1).otherwise(2)).otherwise(F.col("side")).alias("side"),
         )
-        now = pin(now)
+        now, depth = pin(now), depth + SPLIT_BITS
         counted = now.groupBy(*unit).agg(F.count(F.lit(1)).alias("n"), (F.max("side") - F.min("side")).alias("sides"), F.max("side").alias("top"))
         sizes = pin(counted.where(((F.col("top") == 0) & (F.col("n") > 1)) | (F.col("sides") > 0)).drop("top"))
     ready = pin(ready.select(*unit, "spent", "side", "bits", "fp"))

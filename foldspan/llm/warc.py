@@ -265,3 +265,8 @@ def op3_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = pin(read(spark, path))
     remove_path(spark, path)
     return out
+
+
+ORACLE_SQL = f"""SELECT page_id, n AS payload_bytes, digest AS payload_digest, CASE WHEN n >= {LEAST} AND page_id < last THEN 'revisit' ELSE 'response' END AS record_type,
+    CASE WHEN n >= {LEAST} AND page_id < last THEN last END AS refers_to
+    FROM (SELECT *, max(page_id) OVER (PARTITION BY digest) AS last FROM (SELECT page_id, CAST(strlen(coalesce(html, '')) AS BIGINT) AS n, sha1(coalesce(html, '')) AS digest FROM pages))"""
