@@ -28,7 +28,8 @@ LEAST = SCALES[0][0] + SCALES[0][1] - 1
 FILTER_BITS, PER_FILTER, HASHES = 2048, 128, 5
 LEVELS = 1000
 CHUNK = 1 << 19
-BLOCK_ROWS = 20_000
+#: Rows of a block, unless that makes more than MOST_BLOCKS: then blocks grow, which changes no result.
+BLOCK_ROWS, MOST_BLOCKS = 5_000, 10_000
 
 
 def _entropy_steps(window: int) -> np.ndarray:
@@ -229,23 +230,25 @@ def with_next(docs: DataFrame, block_rows: int = BLOCK_ROWS) -> DataFrame:
     """(block, follower, no, doc_id, h, text): each row in the block of its rank by falling id, and the first row of each
     block also, as follower, in the block before (of the first: in the last).
 
-    Block limits are approximate percentiles of the ids (rows / block_rows of them), exact in effect: every row has one
-    block and blocks are in order.  So a task needs nothing but its own block, and one shuffle of the texts does.
+    Block limits are approximate percentiles of the ids (rows / block_rows of them, MOST_BLOCKS at most), exact in effect:
+    every row has one block and blocks are in order.  So a task needs nothing but its own block, and one shuffle of the texts does.
     """
     spark = docs.sparkSession
     ids = docs.select("doc_id", F.xxhash64("text").alias("h"))
     n = ids.count()
-    blocks = max(1, -(-n // block_rows))
+    blocks = max(1, min(MOST_BLOCKS, -(-n // block_rows)))
     cuts = []
     if blocks > 1:
         shares = [i / blocks for i in range(1, blocks)]
-        cuts = sorted({c for c in ids.agg(F.percentile_approx("doc_id", shares, 10 * blocks + 1000)).first()[0] or []}, reverse=True)
-    # Block 0 has the largest ids; null ids come last, in the last block.
-    number = F.lit(0)
-    if cuts:
-        above = F.array(*[F.lit(c) for c in cuts]) if len(cuts) <= 64 else F.lit(cuts)
-        number = F.size(F.filter(above, lambda c: F.col("doc_id") < c))
-    number = F.when(F.col("doc_id").isNull(), len(cuts)).otherwise(number).cast("int")
+        cuts = sorted(set(ids.agg(F.percentile_approx("doc_id", shares, 10 * blocks + 1000)).first()[0] or []))
+    held = spark.sparkContext.broadcast(np.array(cuts, np.int64))
+
+    def block_of(doc_id: pd.Series) -> pd.Series:
+        # Block 0 has the largest ids; null ids come last, in the last block.
+        known = doc_id.fillna(-(1 << 62)).astype(np.int64)
+        return pd.Series(len(held.value) - np.searchsorted(held.value, known, side="left"), dtype=np.int32)
+
+    number = F.pandas_udf(block_of, "int")(F.col("doc_id").cast("long"))
     order = F.struct(F.col("doc_id").isNull().alias("no"), (-F.col("doc_id")).alias("down"), F.col("h").alias("h"))
     heads = ids.withColumn("block", number).groupBy("block").agg(F.min(order).alias("head"), F.count(F.lit(1)).alias("n")).orderBy("block").collect()
     used = [r["block"] for r in heads]
@@ -259,7 +262,7 @@ def with_next(docs: DataFrame, block_rows: int = BLOCK_ROWS) -> DataFrame:
     lent = F.struct(F.col("previous").alias("block"), F.lit(1).alias("follower"))
     copies = F.when(F.col("previous").isNull(), F.array(own)).otherwise(F.array(own, lent))
     spread = placed.select("doc_id", "text", "h", "no", F.explode(copies).alias("to")).select("to.block", "to.follower", "no", "doc_id", "h", "text")
-    return spread.repartition(max(1, len(used)), "block").sortWithinPartitions("block", "follower", "no", F.col("doc_id").desc(), "h")
+    return spread.repartitionById(len(cuts) + 1, F.col("block")).sortWithinPartitions("block", "follower", "no", F.col("doc_id").desc(), "h")
 
 
 def digests(docs: DataFrame, block_rows: int = BLOCK_ROWS) -> DataFrame:
