@@ -116,7 +116,7 @@ def test_tree(spark):
     levels = grow_tree(df, ["a", "b"], "y")
     assert key(levels) == key(grow_tree(df, ["a", "b"], "y", "recursive")) == key(grow_tree(df, ["a", "b"], "y", "compressed"))
     root = [r for r in levels.collect() if r["depth"] == 0][0]
-    assert root["col"] == "b" and root["rows"] == 7
+    assert (root["col"], root["rows"], round(root["half_gini"], 9)) == ("a", 7, round(2 / 3 / 7, 9))
     leaves = label_leaves(df, levels, ["a", "b"], "y")
     assert leaves.agg(F.sum("rows")).first()[0] == 7
     got = predict(df, levels, leaves, ["a", "b"]).collect()
