@@ -21,4 +21,4 @@ def query(name: str, sql: str | None = None):
 
 
 def load() -> None:
-    from foldspan.workloads import aggregates, continuous, graphs, mining, streams, windows  # noqa: F401
+    from foldspan.workloads import aggregates, continuous, graphs, measures, mining, streams, windows  # noqa: F401

@@ -90,4 +90,49 @@ def _(spark, sf):
     return run_to_table(s.where("l_partkey % 100 = 7").select("l_suppkey", "l_partkey", F.col("l_extendedprice").alias("price")))
 
 
+@query("stream_currency", ORACLE_SQL["cq_currency"])
+def _(spark, sf):
+    s = replay(table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice", "l_shipdate"), "l_shipdate", 3)
+    price = F.expr(f"cast(cast(l_extendedprice as decimal(18,2)) * cast({continuous.RATE} as decimal(4,3)) as double)")
+    return run_to_table(s.select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", price.alias("price")))
+
+
+@query("stream_local", ORACLE_SQL["cq_local"])
+def _(spark, sf):
+    """Bids as a stream, joined with stored auctions, sellers and items."""
+    s = replay(table(spark, sf, "lineitem").select("l_orderkey", "l_partkey", "l_shipdate"), "l_shipdate", 3)
+    nations = table(spark, sf, "nation").where("n_nationkey in (1, 2, 3)")
+    sellers = table(spark, sf, "customer").join(F.broadcast(nations), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey", "n_name")
+    opened = table(spark, sf, "orders").join(sellers, F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "n_name")
+    kind = table(spark, sf, "part").where("p_type = 'STANDARD'").select("p_partkey")
+    joined = s.join(kind, F.col("l_partkey") == F.col("p_partkey")).join(opened, F.col("l_orderkey") == F.col("o_orderkey"))
+    return run_to_table(joined.select("o_orderkey", "n_name", "l_partkey"))
+
+
+@query("stream_avg_last10_seller", continuous.LAST10)
+def _(spark, sf):
+    s = replay(table(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_totalprice"), "o_orderdate", 3)
+    hub = StreamHub(s, "o_orderdate", "o_orderkey").attach("last", lib.mean("o_totalprice"), WindowSpec(rows=10, partition_by=("o_custkey",)))
+    return rounded(run_to_table(hub.results()[0]).select("o_orderkey", "o_custkey", "mean"), "mean")
+
+
+@query("stream_new_users", continuous.NEW_USERS)
+def _(spark, sf):
+    hub = StreamHub(events(spark, sf, 3), "ts", "event_id").attach("new", lib.count("recent"), WindowSpec(span="12 hours", where="event_type = 'signup'"))
+    return run_to_table(hub.results()[0]).select("event_id", F.col("recent").cast("bigint").alias("recent"))
+
+
+@query("stream_highest", continuous.HIGHEST)
+def _(spark, sf):
+    """Months close on a watermark; a last far row closes them all."""
+    line = table(spark, sf, "lineitem").select("l_orderkey", "l_extendedprice", "l_shipdate")
+    far = line.limit(1).withColumn("l_shipdate", F.lit("2100-01-01").cast("timestamp_ntz"))
+    s = replay(line.unionByName(far), "l_shipdate", 3).withWatermark("l_shipdate", "1 day")
+    best = F.max(F.struct(F.col("l_extendedprice").alias("price"), "l_orderkey")).alias("b")
+    days = s.groupBy(F.window("l_shipdate", "1 day").alias("w")).agg(best)
+    out = run_to_table(days.select(F.col("w.start").alias("day"), "b.price", "b.l_orderkey")).where("day < '2100-01-01'")
+    month = out.groupBy(F.date_trunc("month", F.col("day").cast("timestamp_ntz")).cast("timestamp_ntz").alias("month")).agg(F.max(F.struct("price", "l_orderkey")).alias("b"))
+    return month.select("month", "b.price", "b.l_orderkey")
+
+
 _ = aggregates
