@@ -13,6 +13,8 @@ UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 #: Rows that one window task ranks; see ``dense_index``.
 BLOCK_ROWS = 1_000_000
 BATCH_ROWS = 1_000
+#: Rows of a few numbers and a name that may be broadcast.
+MOST_BROADCAST = 100_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -38,6 +40,12 @@ def pin(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def small(df: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
+    """``df``, which should be checkpointed, marked for broadcast if it has at most ``most`` rows; else as it is, for a
+    shuffled join that adaptive execution may split."""
+    return F.broadcast(df) if df.count() <= most else df
+
+
 def scratch_path(spark: SparkSession, what: str) -> str:
     return f"{shared_dir(spark)}/scratch/{what}-{uuid.uuid4().hex}"
 

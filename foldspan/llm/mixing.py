@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from foldspan.llm.common import fresh, pin, table
+from foldspan.llm.common import fresh, pin, small, table
 
 # Weights of the sources in code point order, repeating.
 WEIGHTS = [5, 2, 1]
@@ -93,7 +93,7 @@ def round_copies(units: DataFrame, fan: int = FAN, seed: int = SEED) -> DataFram
     while True:
         rand = uniform(F.col("doc_id"), F.col("size"), F.lit(seed), F.lit(level))
         block = F.pmod(F.xxhash64("doc_id", "size", F.lit(seed + 1), F.lit(level)), F.greatest(F.ceil(F.col("left") / fan), F.lit(1)).cast("long"))
-        here = open_now.join(per_source, F.col("source").eqNullSafe(F.col("source__"))).drop("source__")
+        here = open_now.join(small(per_source), F.col("source").eqNullSafe(F.col("source__"))).drop("source__")
         folded = (
             here.select("source", block.alias("block"), F.struct(rand.alias("u"), "doc_id", "size", "rows", "p", "m").cast(kind).alias("doc"))
             .groupBy("source", "block")
@@ -121,7 +121,7 @@ def round_copies(units: DataFrame, fan: int = FAN, seed: int = SEED) -> DataFram
         settled = settled.unionByName(d)
     gap = F.abs(F.col("m") - F.abs("off"))
     turn = (
-        settled.join(off, F.col("source").eqNullSafe(F.col("source__")))
+        settled.join(small(off), F.col("source").eqNullSafe(F.col("source__")))
         .where(((F.col("off") > 0) & (F.col("p") == 1)) | ((F.col("off") < 0) & (F.col("p") == 0)))
         .where(gap < F.abs("off"))
         .groupBy("source__")
@@ -129,7 +129,7 @@ def round_copies(units: DataFrame, fan: int = FAN, seed: int = SEED) -> DataFram
         .select("source__", F.col("best.doc_id").alias("id__"), F.col("best.size").alias("size__"))
     )
     this = F.col("source").eqNullSafe(F.col("source__")) & F.col("doc_id").eqNullSafe(F.col("id__")) & (F.col("size") == F.col("size__"))
-    turned = settled.join(turn, this, "left").withColumn("p", F.when(F.col("size__").isNotNull(), 1 - F.col("p")).otherwise(F.col("p")))
+    turned = settled.join(small(pin(turn)), this, "left").withColumn("p", F.when(F.col("size__").isNotNull(), 1 - F.col("p")).otherwise(F.col("p")))
     return out.unionByName(turned.drop("source__", "id__", "size__"))
 
 
@@ -139,8 +139,8 @@ def mix(sized: DataFrame, weights=tuple(WEIGHTS), share: float = SHARE, at_most:
     units = pin(sized.groupBy("doc_id", "source", "size").agg(F.count(F.lit(1)).alias("rows")))
     goals = pin(targets(units.groupBy("source").agg(F.sum(F.col("size") * F.col("rows")).alias("source_size")), weights, share, at_most))
     rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(0.0)
-    # One row for each source; its size decides how it is joined.
-    g = goals.withColumnRenamed("source", "source__")
+    # One row for each source: broadcast while they are few, so that a hot source is not dealt to one task.
+    g = small(goals.withColumnRenamed("source", "source__"))
     planned = (
         units.join(g, F.col("source").eqNullSafe(F.col("source__"))).drop("source__")
         .withColumn("rate", rate)
