@@ -128,9 +128,11 @@ def feistel(index, n: int, key: int, inverse: bool = False) -> np.ndarray:
     return x.astype(np.int64)
 
 
-#: Slot, document id (-1: null), start (8 bytes each); length, crc32, piece (4 each).
+#: Key, document id (-1: null), start (8 bytes each); length, crc32, piece (4 each).
 HEAD = 36
 MARK = b"\n"
+#: Bytes of text for each id, about; only the number of shards depends on it.
+BYTES_PER_ID = 2.5
 
 
 def record_bytes(length: int) -> int:
@@ -138,119 +140,123 @@ def record_bytes(length: int) -> int:
     return HEAD + 2 * length + len(MARK)
 
 
-def write_shards(sequences: DataFrame, path: str, length: int, per_shard: int, total: int) -> None:
-    """``sequences`` (slot, doc_id, piece, start, length, ids_crc32, ids) -> one file for each ``per_shard`` slots.
+def write_shards(sequences: DataFrame, path: str, length: int, width: int, shards: int) -> None:
+    """``sequences`` (key, doc_id, piece, start, length, ids_crc32, ids) -> a file for each range of ``width`` keys, in order
+    of keys.
 
-    Every record has the same size, so slot s is at byte (s mod per_shard) * record_bytes(length) of the file in
-    ``shard=<s div per_shard>``, and a reader can resume at any slot with one seek.  Spark's own text writer stores the
-    bytes, so any file system Spark knows will do.
+    Every record has the same size, so a reader finds the n-th record by one seek and can resume anywhere.  Spark's own
+    text writer stores the bytes, so any file system Spark knows will do.
     """
-    columns = ["slot", "doc_id", "start", "length", "ids_crc32", "piece", "ids"]
+    columns = ["key", "doc_id", "start", "length", "ids_crc32", "piece", "ids"]
 
     def run(batches):
         for b in batches:
             out = []
-            for slot, doc, start, n, crc, piece, ids in zip(*(b[c].tolist() for c in columns), strict=True):
-                head = np.array([slot, doc, start], "<i8").tobytes() + np.array([n, crc, piece], "<u4").tobytes()
+            for key, doc, start, n, crc, piece, ids in zip(*(b[c].tolist() for c in columns), strict=True):
+                head = np.array([key, doc, start], "<i8").tobytes() + np.array([n, crc, piece], "<u4").tobytes()
                 out.append(head + bytes(ids).ljust(2 * length, b"\0"))
-            yield pd.DataFrame({"shard": b["slot"] // per_shard, "value": out})
+            yield pd.DataFrame({"shard": b["key"] // width, "value": out})
 
-    shard = F.floor(F.col("slot") / F.lit(per_shard)).cast("int")
-    dealt = sequences.repartitionById(max(1, -(-total // per_shard)), shard).sortWithinPartitions("slot")
+    shard = F.floor(F.col("key") / F.lit(width)).cast("int") if width < 1 << 52 else F.expr(f"cast(key div {width} as int)")
+    dealt = sequences.repartitionById(shards, shard).sortWithinPartitions("key")
     rows = dealt.mapInPandas(run, "shard long, value binary").select("shard", F.col("value").cast("string").alias("value"))
     rows.write.partitionBy("shard").option("maxRecordsPerFile", 0).text(path, lineSep=MARK.decode())
 
 
 def read_shards(spark: SparkSession, path: str, length: int) -> DataFrame:
-    """A row for each record: shard, place in it, what its head says, crc32 of the ids as read, ids (uint16 bytes)."""
+    """A row for each record: shard, slot, byte_offset in its file, what its head says, crc32 of the ids as read, in_order
+    (its key is above the one before), ids (uint16 bytes).
+
+    The slot of a record is its place in its shard behind all records of earlier shards; sizes of files, one a shard, say
+    how many those are.
+    """
+    small_batches(spark)
     stride = record_bytes(length)
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt").load(path)
+    before, at = {}, 0
+    for shard, size in sorted((int(r[0]), r[1]) for r in files.select("shard", "length").collect()):
+        before[shard] = at
+        at += size // stride
+    held = spark.sparkContext.broadcast(before)
 
     def run(batches):
         for b in batches:
             for shard, content in zip(b["shard"].tolist(), b["content"].tolist(), strict=True):
-                data = np.frombuffer(content, np.uint8).reshape(-1, stride)
+                data, last = np.frombuffer(content, np.uint8).reshape(-1, stride), -1
                 for at in range(0, len(data), 4096):
                     d = data[at : at + 4096]
                     wide = np.ascontiguousarray(d[:, :24]).view("<i8")
                     head = np.ascontiguousarray(d[:, 24:HEAD]).view("<u4")
                     ids = [d[i, HEAD : HEAD + 2 * int(n)].tobytes() for i, n in enumerate(head[:, 0])]
+                    place = np.arange(at, at + len(d))
                     yield pd.DataFrame({
-                        "shard": shard, "place": np.arange(at, at + len(d)), "slot": wide[:, 0],
+                        "shard": shard, "slot": held.value[shard] + place, "byte_offset": place * stride, "in_order": wide[:, 0] > np.r_[last, wide[:-1, 0]],
                         "doc_id": pd.Series(wide[:, 1]).astype("Int64").mask(wide[:, 1] < 0), "start": wide[:, 2],
                         "length": head[:, 0].astype(np.int64), "ids_crc32": head[:, 1].astype(np.int64), "piece": head[:, 2].astype(np.int32),
                         "crc32": [zlib.crc32(np.frombuffer(x, "<u2").astype("<u4").tobytes()) for x in ids], "ids": ids,
                     })
+                    last = wide[-1, 0]
 
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt").load(path)
-    schema = "shard long, place long, slot long, doc_id long, start long, length long, ids_crc32 long, piece int, crc32 long, ids binary"
+    schema = "shard long, slot long, byte_offset long, in_order boolean, doc_id long, start long, length long, ids_crc32 long, piece int, crc32 long, ids binary"
     return files.select(F.col("shard").cast("long").alias("shard"), "content").mapInPandas(run, schema)
 
 
 def training_order(spark: SparkSession, table_path: str, length: int = 512, key: int = 20240229, per_shard: int = 4096, vocabulary: str = VOCABULARY) -> tuple[str, int]:
-    """Cut the texts of a stored table (doc_id, text) into sequences of at most ``length`` ids, give each a global slot,
-    and write the shards.  Returns their folder and the number of sequences.
-
-    A sequence's number is the count of sequences in earlier splits of the table's files plus its place in its own
-    split; a split is named by file and first byte, so a task that runs again counts alike.  The first pass returns one
-    count for each split (rows / split size), the second cuts the texts again, turns numbers into slots by the Feistel
-    network and deals them to shards in one shuffle.  Keeping the sequences between the passes would cost more disk than
-    the texts; cutting twice costs CPU only.  Empty input writes nothing.
+    """Cut the texts of a stored table (doc_id, text) into sequences of at most ``length`` ids, put them into a random but
+    repeatable order, and write them into shards of about ``per_shard`` records.  Returns their folder and their number.
+
+    A row's number is that of the rows in earlier files and its place in its own file; a sequence's number is
+    row * most pieces of a row + piece, unique and known before any text is cut, since a text has no more ids than
+    bytes.  The Feistel network permutes these numbers; ranges of the outcome are the shards, and the global slot of a
+    sequence is its rank.  So texts are cut once and ids move once, and no count of sequences is needed beforehand.  One
+    row for each file comes to the driver.  Empty input writes nothing.
     """
     small_batches(spark)
-    docs = spark.read.parquet(table_path).select("doc_id", "text", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_block_start").alias("begin"))
-
-    def count(batches):
-        for b in batches:
-            n = [sum(1 for _ in cut(len(ids_of(t, vocabulary)) + 1, length)) for t in b["text"].tolist()]
-            yield b[["file", "begin"]].assign(n=n).groupby(["file", "begin"], as_index=False)["n"].sum()
-
-    counts = docs.drop("doc_id").mapInPandas(count, "file string, begin long, n long").groupBy("file", "begin").agg(F.sum("n")).collect()
-    offsets, total = {}, 0
-    for file, begin, n in sorted(map(tuple, counts)):
-        offsets[file, begin] = total
-        total += n
+    docs = spark.read.parquet(table_path).select("doc_id", "text", F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("row"))
+    if docs.schema["doc_id"].dataType.simpleString() not in ("bigint", "int"):
+        raise TypeError("doc_id must be an integer column")
+    size = F.coalesce(F.octet_length("text"), F.lit(0))
+    offsets, rows, longest, total = {}, 0, 0, 0
+    for file, n, most, all_bytes in sorted(map(tuple, docs.groupBy("file").agg(F.count(F.lit(1)), F.max(size), F.sum(size)).collect())):
+        offsets[file] = rows
+        rows, longest, total = rows + n, max(longest, most), total + all_bytes
     path = scratch_path(spark, "shards")
-    if not total:
+    if not rows:
         return path, 0
+    pieces_of_row = -(-(longest + 1) // length)
+    domain = rows * pieces_of_row
+    shards = max(1, round((total / BYTES_PER_ID / length + rows / 2) / per_shard))
+    width = -(-domain // shards)
     held = spark.sparkContext.broadcast(offsets)
-    kind = docs.schema["doc_id"].dataType.simpleString()
 
     def cut_up(batches):
-        following = {}
         for b in batches:
             out = []
-            for doc_id, text, file, begin in zip(b["doc_id"].tolist(), b["text"].tolist(), b["file"].tolist(), b["begin"].tolist(), strict=True):
-                number = following.get((file, begin))
-                number = held.value[file, begin] if number is None else number
-                ids = np.append(encode(text, vocabulary), np.uint32(EOS)).astype("<u4")
-                parts = cut(len(ids), length)
+            for doc_id, text, file, row in zip(b["doc_id"].tolist(), b["text"].tolist(), b["file"].tolist(), b["row"].tolist(), strict=True):
+                number = (held.value[file] + row) * pieces_of_row
+                ids = ids_of(text, vocabulary)
+                ids.append(EOS)
+                wide, narrow = np.array(ids, "<u4"), np.array(ids, "<u2")
                 doc = -1 if doc_id is None or doc_id != doc_id else int(doc_id)
-                out += [(number + i, doc, i, s, n, zlib.crc32(ids[s : s + n].tobytes()), ids[s : s + n].astype("<u2").tobytes()) for i, (s, n) in enumerate(parts)]
-                following[file, begin] = number + len(parts)
-            frame = pd.DataFrame(out, columns=["slot", "doc_id", "piece", "start", "length", "ids_crc32", "ids"])
-            frame["slot"] = feistel(frame["slot"].to_numpy(), total, key)
+                out += [(number + i, doc, i, s, n, zlib.crc32(wide[s : s + n]), narrow[s : s + n].tobytes()) for i, (s, n) in enumerate(cut(len(ids), length))]
+            frame = pd.DataFrame(out, columns=["key", "doc_id", "piece", "start", "length", "ids_crc32", "ids"])
+            frame["key"] = feistel(frame["key"].to_numpy(), domain, key)
             yield frame
 
-    if kind not in ("bigint", "int"):
-        raise TypeError("doc_id must be an integer column")
-    sequences = docs.mapInPandas(cut_up, "slot long, doc_id long, piece int, start long, length long, ids_crc32 long, ids binary")
-    write_shards(sequences, path, length, per_shard, total)
-    return path, total
+    sequences = docs.mapInPandas(cut_up, "key long, doc_id long, piece int, start long, length long, ids_crc32 long, ids binary")
+    write_shards(sequences, path, length, width, shards)
+    sizes = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt").load(path).agg(F.sum("length")).first()[0]
+    return path, sizes // record_bytes(length)
 
 
 def op5_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A row for each sequence, as read back from the shards."""
-    length, per_shard = 512, 4096
-    path, total = training_order(spark, f"{sf_dir}/documents.parquet", length, per_shard=per_shard)
-    names = ["doc_id", "piece", "start", "length", "ids_crc32", "slot", "shard", "byte_offset", "intact"]
+    length = 512
+    path, total = training_order(spark, f"{sf_dir}/documents.parquet", length)
     if not total:
         return spark.createDataFrame([], "doc_id long, piece int, start long, length long, ids_crc32 long, slot long, shard long, byte_offset long, intact boolean")
+    intact = F.col("in_order") & (F.col("crc32") == F.col("ids_crc32"))
     read = read_shards(spark, path, length)
-    placed = (F.col("place") == F.col("slot") % per_shard) & (F.col("shard") == F.floor(F.col("slot") / per_shard))
-    out = pin(
-        read.withColumn("byte_offset", F.col("place") * record_bytes(length))
-        .withColumn("intact", placed & (F.col("crc32") == F.col("ids_crc32")))
-        .select(*names)
-    )
+    out = pin(read.select("doc_id", "piece", "start", "length", "ids_crc32", "slot", "shard", "byte_offset", intact.alias("intact")))
     remove_path(spark, path)
     return out

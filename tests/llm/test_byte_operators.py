@@ -84,7 +84,7 @@ def test_training_order(spark):
     docs(spark).write.parquet(path)
     out, total = tokens.training_order(spark, path, length=64, per_shard=50)
     got = tokens.read_shards(spark, out, 64).collect()
-    assert sorted(r["slot"] for r in got) == list(range(total)) and all(r["place"] == r["slot"] % 50 and r["shard"] == r["slot"] // 50 for r in got)
+    assert sorted(r["slot"] for r in got) == list(range(total)) and all(r["in_order"] and r["byte_offset"] % tokens.record_bytes(64) == 0 for r in got) and len({r["shard"] for r in got}) > 1
     assert all(r["crc32"] == r["ids_crc32"] for r in got)
     seen: dict = {}
     for r in got:
@@ -92,7 +92,7 @@ def test_training_order(spark):
     for i, t in ODD:
         ids = np.append(tokens.encode(t), 2).astype("<u2").tobytes()
         copies = sum(j == i for j, _ in ODD)
-        assert b"".join(b for _, b in sorted(seen[i])[::copies]) == ids
+        assert b"".join(b for _, b in sorted(seen[i])[::copies]) == ids and len(seen[i]) % copies == 0
     again, _ = tokens.training_order(spark, path, length=64, per_shard=50)
     assert {(r["slot"], r["doc_id"], r["piece"]) for r in tokens.read_shards(spark, again, 64).collect()} == {(r["slot"], r["doc_id"], r["piece"]) for r in got}
     empty = scratch_path(spark, "docs")
