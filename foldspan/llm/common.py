@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
-#: Rows that one window task ranks; see ``dense_index``.
-BLOCK_ROWS = 1_000_000
+#: Most rows that one window task ranks, and blocks at which smaller tables aim; see ``dense_index``.
+BLOCK_ROWS, BLOCKS = 1_000_000, 1_000
 BATCH_ROWS = 1_000
 #: Rows of a few numbers and a name that may be broadcast.
 MOST_BROADCAST = 100_000
@@ -83,11 +83,11 @@ def id_crc(doc_id: Column) -> Column:
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary"))
 
 
-def dense_index(df: DataFrame, order: list[str], group: str | None = None, out: str = "idx", block_rows: int = BLOCK_ROWS) -> DataFrame:
+def dense_index(df: DataFrame, order: list[str], group: str | None = None, out: str = "idx", block_rows: int | None = None) -> DataFrame:
     """Number the rows 0, 1, 2, ... (within each value of the long column ``group``) without a window over everything.
 
-    Rows are hashed into blocks of about ``block_rows``; the block counts (rows / block_rows plus one for each group,
-    so bounded by the row count over a million) give each block its first number, and a window numbers the rows of a
+    Rows are hashed into blocks of about ``block_rows`` (a thousandth of the table, BLOCK_ROWS at most); the block counts,
+    one row each and one at least for each group, give each block its first number, and a window numbers the rows of a
     block in ``order``.  ``df`` is read twice, so pass a checkpointed frame.  Rows equal in ``order`` are
     interchangeable: each gets one of their numbers.  Empty input gives empty output.
     """
@@ -96,6 +96,7 @@ def dense_index(df: DataFrame, order: list[str], group: str | None = None, out:
     g, b, first = fresh(df, "g__"), fresh(df, "b__"), fresh(df, "first__")
     keyed = df.withColumn(g, F.coalesce(key.cast("long"), F.lit(-1)))
     sizes = {r[0]: r[1] for r in keyed.groupBy(g).count().collect()}
+    block_rows = block_rows or max(100, min(BLOCK_ROWS, sum(sizes.values()) // BLOCKS))
     schema = f"`{g}` long, n__ long"
     split = F.broadcast(spark.createDataFrame([(k, -(-v // block_rows)) for k, v in sizes.items()], schema))
     many = any(v > block_rows for v in sizes.values())
