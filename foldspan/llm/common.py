@@ -12,7 +12,7 @@ from pyspark.sql import Window as W
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 #: Most rows that one window task ranks, and blocks at which smaller tables aim; see ``dense_index``.
 BLOCK_ROWS, BLOCKS = 1_000_000, 1_000
-BATCH_ROWS = 1_000
+BATCH_ROWS, BATCH_BYTES = 1_000, 1 << 23
 #: Rows of a few numbers and a name that may be broadcast.
 MOST_BROADCAST = 100_000
 
@@ -57,12 +57,15 @@ def remove_path(spark: SparkSession, path: str) -> None:
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Texts go to Python in batches of at most BATCH_ROWS, so that a worker holds a few MB of them and not tens.
-
-    A setting of the session that may change at any time and changes no result; a lower one of the user stays."""
+    """Rows go to Python in batches of at most BATCH_ROWS and about BATCH_BYTES, so that a worker holds a few MB of them and
+    not tens.  Settings of the session that may change at any time and change no result; lower ones of the user stay."""
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
         spark.conf.set(name, str(BATCH_ROWS))
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    parsed = spark.sparkContext._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get(name))
+    if not 0 < parsed <= BATCH_BYTES:
+        spark.conf.set(name, f"{BATCH_BYTES}b")
 
 
 def fresh(df: DataFrame, name: str) -> str:

@@ -117,10 +117,14 @@ class Model:
 
     def evidence(self, text: str | None) -> list[float]:
         """WIDTH log-likelihood ratios, each normalised by the number of words it covers."""
-        odds = np.fromiter(map(self.word_odds, words(text)), np.float64)
-        n = len(odds)
+        found, seen = words(text), self.seen
+        n = len(found)
         if not n:
             return [0.0] * WIDTH
+        try:
+            odds = np.array([seen[w] for w in found])
+        except KeyError:
+            odds = np.array([seen[w] if w in seen else self.word_odds(w) for w in found])
         most = max(max(FEW), n // min(SHARES))
         high = np.sort(np.partition(odds, n - most)[n - most :] if n > most else odds)[::-1]
         few = [float(high[:k].sum()) / k for k in FEW]
