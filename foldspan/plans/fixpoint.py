@@ -15,7 +15,7 @@ class NotSettled(RuntimeError):
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
     """Checkpoints go to the folder the cluster names in spark.checkpoint.dir; only where none is set, to a local one."""
     if spark.sparkContext.getCheckpointDir() is None:
-        named = spark.conf.get("spark.checkpoint.dir", None)
+        named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
         spark.sparkContext.setCheckpointDir(named or "file://" + tempfile.mkdtemp(prefix="foldspan-"))
 
 
