@@ -242,7 +242,7 @@ def _count_window(rows, spec, window, order_by, strategy, block) -> DataFrame:
     parts = {f"p_{f}": F.expr(sql) for f, (_, sql) in traits.combine.items()}
     if block is not None and not window.partition_by:
         ran = prefix.running(rows, order_by, block, parts | {"nth__": F.lit(1).cast("long")})
-        ran = prefix.last_before(ran, order_by, block, "nth__", list(parts), n)
+        ran = prefix.last_before(ran, "nth__", list(parts), n)
         back = {p: F.col(f"{p}_back") for p in parts}
     else:
         upto = w.rowsBetween(W.unboundedPreceding, 0)

@@ -18,32 +18,32 @@ MOST_BLOCKS = 1_000_000
 def running(df: DataFrame, order: list[str], block: Column, sums: dict[str, Column], keys: list[str] | None = None) -> DataFrame:
     """``df`` with, for each of ``sums``, its running sum in ``order`` up to and with the row (within ``keys`` if given).
 
-    The block aggregate is a partial aggregate, its result is small and is joined by hash; no row of ``df`` is sorted
-    outside its block.
+    What came before a block enters it as one more row in front of its own, so there is no join: the rows of ``df`` move
+    once, to the task of their block, beside a partial aggregate for each block.
     """
     keys = list(keys or [])
     parts = {f"p_{i}__": c for i, c in enumerate(sums.values())}
-    marked = df.withColumn("block__", block).withColumns(parts)
+    marked = df.withColumn("block__", block).withColumns(parts).withColumn("own__", F.lit(1))
     by = [*keys, "block__"]
-    totals = marked.groupBy(*by).agg(*[F.sum(p).alias(f"t{p}") for p in parts])
+    totals = marked.groupBy(*by).agg(*[F.sum(p).alias(p) for p in parts])
     before = W.partitionBy(*keys).orderBy("block__").rowsBetween(W.unboundedPreceding, -1)
-    starts = totals.select(*by, *[F.sum(f"t{p}").over(before).alias(f"s{p}") for p in parts])
-    for c in by:
-        starts = starts.withColumnRenamed(c, f"{c}_s")
-    same = None
-    for c in by:
-        e = F.col(c).eqNullSafe(F.col(f"{c}_s"))
-        same = e if same is None else same & e
-    inside = W.partitionBy(*by).orderBy(*order).rowsBetween(W.unboundedPreceding, 0)
-    joined = marked.join(starts, same)
-    out = {name: F.sum(p).over(inside) + F.coalesce(F.col(f"s{p}"), F.lit(0)) for name, p in zip(sums, parts, strict=True)}
-    return joined.withColumns(out).select(*df.columns, *sums)
-
-
-def last_before(df: DataFrame, order: list[str], block: Column, n: str, values: list[str], rows: int) -> DataFrame:
+    carried = totals.select(*by, *[F.sum(p).over(before).alias(p) for p in parts], F.lit(0).alias("own__"))
+    both = marked.unionByName(carried, allowMissingColumns=True)
+    inside = W.partitionBy(*by).orderBy("own__", *order).rowsBetween(W.unboundedPreceding, 0)
+    out = {name: F.sum(p).over(inside) for name, p in zip(sums, parts, strict=True)}
+    return both.withColumns(out).where("own__ = 1").select(*df.columns, *sums)
+
+
+def last_before(df: DataFrame, n: str, values: list[str], rows: int, block_rows: int = 100_000) -> DataFrame:
     """``df`` with, for each of ``values``, its value ``rows`` rows earlier (null near the start); ``n`` numbers the rows from 1.
 
-    An equi-join on the row number, so any distance costs one shuffle and crosses blocks freely.
+    Rows are dealt to blocks of consecutive numbers, each behind a halo of the last ``rows`` of the block before, so one
+    shuffle and a lag within blocks do.
     """
-    back = df.select((F.col(n) + rows).alias("n__"), *[F.col(v).alias(f"{v}_back") for v in values])
-    return df.join(back, F.col(n) == F.col("n__"), "left").drop("n__")
+    size = max(block_rows, 4 * rows)
+    place, own = (F.col(n) - 1) % size, F.floor((F.col(n) - 1) / size)
+    to = F.when(place >= size - rows, F.array(own, own + 1)).otherwise(F.array(own))
+    spread = df.withColumn("own__", own).withColumn("at__", F.explode(to))
+    w = W.partitionBy("at__").orderBy(n)
+    back = spread.withColumns({f"{v}_back": F.lag(v, rows).over(w) for v in values})
+    return back.where("at__ = own__").drop("at__", "own__")

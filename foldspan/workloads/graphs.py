@@ -30,7 +30,7 @@ def trade(spark, sf):
 def handoff(spark, sf):
     e = table(spark, sf, "events").select("event_id", "ts", "user_id")
     numbered = prefix.running(e, ["ts", "event_id"], by_day(), {"n": F.lit(1).cast("long")})
-    both = prefix.last_before(numbered, ["ts", "event_id"], by_day(), "n", ["user_id", "ts"], 1)
+    both = prefix.last_before(numbered, "n", ["user_id", "ts"], 1)
     near = both.where("user_id_back <> user_id and ts - ts_back <= interval 5 seconds")
     return near.select(F.col("user_id_back").alias("src"), F.col("user_id").alias("dst")).distinct()
 

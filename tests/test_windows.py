@@ -92,3 +92,12 @@ def test_nulls_keep_their_place(spark):
 
 def test_empty(spark):
     assert windowed(rows(spark, TWELVE).limit(0), lib.mean("x"), WindowSpec(rows=2, partition_by=("k",)), ["ts", "id"]).count() == 0
+
+
+def test_halo(spark):
+    from foldspan.plans.prefix import last_before
+
+    df = spark.range(1, 101).selectExpr("id as n", "id * 10 as v")
+    for rows in (1, 3, 7):
+        got = {r["n"]: r["v_back"] for r in last_before(df, "n", ["v"], rows, block_rows=9).collect()}
+        assert got == {n: (n - rows) * 10 if n > rows else None for n in range(1, 101)}
