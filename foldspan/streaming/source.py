@@ -76,3 +76,31 @@ def run_batches(stream: DataFrame, take: Callable[[DataFrame, int], None]) -> No
     """Run a stream to its end through ``take(batch, number)``."""
     log = work_dir(stream.sparkSession, "batches")
     stream.writeStream.foreachBatch(take).option("checkpointLocation", log).trigger(availableNow=True).start().awaitTermination()
+
+
+def run_until_stable(stream: DataFrame, order: str, value: str, rel_tol: float = 0.01, patience: int = 2) -> list[tuple]:
+    """Run a stream of emissions and stop it as soon as ``patience`` emissions one behind the other moved by at most ``rel_tol``
+    of themselves.  Returns the emissions seen, (order, value) in order; only emissions come to the driver."""
+    seen: list[tuple] = []
+
+    def steady() -> bool:
+        last = [v for _, v in seen[-patience - 1 :]]
+        return len(last) > patience and all(abs(b - a) <= rel_tol * abs(b) for a, b in zip(last, last[1:], strict=False))
+
+    def take(batch: DataFrame, number: int) -> None:
+        for row in batch.select(order, value).orderBy(order).collect():
+            if steady():
+                break
+            seen.append(tuple(row))
+
+    spark = stream.sparkSession
+    before = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", ROCKS)
+    try:
+        query = stream.writeStream.foreachBatch(take).option("checkpointLocation", work_dir(spark, "stable")).trigger(availableNow=True).start()
+        while query.isActive and not steady():
+            query.awaitTermination(0.2)
+        query.stop()
+    finally:
+        spark.conf.set("spark.sql.streaming.stateStore.providerClass", before)
+    return seen

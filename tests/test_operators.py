@@ -14,7 +14,7 @@ from foldspan.operators.spec import AggregateSpec, SpecError, WindowSpec
 from foldspan.plans.fixpoint import NotSettled, fixpoint
 from foldspan.plans.lower import apply_uda, windowed
 from foldspan.streaming.processors import StreamHub, stream_uda
-from foldspan.streaming.source import replay, run_to_table
+from foldspan.streaming.source import replay, run_to_table, run_until_stable
 
 T0 = dt.datetime(2024, 1, 1)
 
@@ -213,3 +213,21 @@ def test_argmin_ties(spark):
     df = spark.createDataFrame([("g", "b", 1.0), ("g", "a", 1.0), ("g", "c", 2.0)], "g string, key string, v double")
     assert apply_uda(df, argmin_pair("key", "v"), ["g"]).first()["key"] == "a"
     assert isinstance(argmin_pair("key", "v"), AggregateSpec)
+
+
+def test_a_stream_stops_once_stable(spark):
+    from foldspan.plans.lower import stop_when_stable
+
+    df = spark.createDataFrame([(i, T0 + dt.timedelta(minutes=i), "k", 10.0 + (50.0 if i < 10 else 0.0)) for i in range(200)], "id long, ts timestamp_ntz, k string, x double")
+    spec = lib.mean_every("x", 10)
+    emitted = apply_uda(df, spec, order_by=["ts", "id"])
+    want = stop_when_stable(emitted, "seen", "mean", 0.1, 2).first()["seen"]
+    seen = run_until_stable(stream_uda(replay(df, "ts", 4), spec, ["k"], "ts", "id", "seen long, mean double"), "seen", "mean", 0.1, 2)
+    assert seen[-1][0] == want < 200
+
+
+def test_replay_keeps_time_order(spark):
+    """A watermark of an hour drops nothing when files come in time order."""
+    df = stream_rows(spark).withColumn("ts", F.col("ts") + F.make_dt_interval(F.lit(0), F.col("id").cast("int")))
+    s = replay(df, "ts", 6).withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["id"])
+    assert run_to_table(s).count() == 60
