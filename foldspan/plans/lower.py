@@ -202,8 +202,9 @@ def windowed(df: DataFrame, spec: AggregateSpec, window: WindowSpec, order_by: l
     (rows the window holds) and the spec's outputs.
 
     ``order_by`` starts with the time column and should be a total order.  Time windows take rows equal in time together,
-    as SQL ranges do.  ``block`` is for windows without partitions: a unit of time, or for count windows an expression, that
-    cuts the order into blocks (see ``plans.prefix``); rows equal in time then enter one by one in ``order_by``.
+    as SQL ranges do.  ``block`` is for windows without partitions or with hot ones: a unit of time, or for count windows an
+    expression, that cuts the order into blocks (see ``plans.prefix``), so that no task holds a whole partition; rows
+    equal in time then enter one by one in ``order_by``.
     """
     traits, strategy = analyse(spec), strategy or choose(spec, window)
     keep = list(keep or df.columns)
@@ -240,9 +241,10 @@ def _count_window(rows, spec, window, order_by, strategy, block) -> DataFrame:
         fields = {f: F.expr(COMBINE[how].format(sql)).over(frame) for f, (how, sql) in traits.combine.items()}
         return rows.withColumns(fields | {"nth__": F.row_number().over(w), "in_window": F.count(F.lit(1)).over(frame)})
     parts = {f"p_{f}": F.expr(sql) for f, (_, sql) in traits.combine.items()}
-    if block is not None and not window.partition_by:
-        ran = prefix.running(rows, order_by, block, parts | {"nth__": F.lit(1).cast("long")})
-        ran = prefix.last_before(ran, "nth__", list(parts), n)
+    if block is not None:
+        by = list(window.partition_by)
+        ran = prefix.running(rows, order_by, block, parts | {"nth__": F.lit(1).cast("long")}, by)
+        ran = prefix.last_before(ran, "nth__", list(parts), n, by)
         back = {p: F.col(f"{p}_back") for p in parts}
     else:
         upto = w.rowsBetween(W.unboundedPreceding, 0)
@@ -274,11 +276,11 @@ def _span_window(rows, spec, window, order_by, strategy, block=None) -> DataFram
     come = rows.withColumns(parts | {"time__": F.col(at), "gone__": F.lit(0), "one__": F.lit(1).cast("long")})
     leave = come.withColumns({p: -F.col(p) for p in parts} | {"time__": F.col(at) + span, "gone__": F.lit(1), "one__": F.lit(-1).cast("long")})
     both = come.unionByName(leave)
-    if block is not None and not by:
+    if block is not None:
         if window.warmup != "partial":
-            raise SpecError("a span over the whole stream in blocks returns rows from the first")
+            raise SpecError("a span in blocks returns rows from the first")
         sums = {f: F.col(f"p_{f}") for f in traits.combine} | {"in_window": F.col("one__")}
-        return prefix.running(both, ["time__", "gone__", *order_by[1:]], block, sums).where("gone__ = 0")
+        return prefix.running(both, ["time__", "gone__", *order_by[1:]], block, sums, by).where("gone__ = 0")
     upto = W.partitionBy(*by).orderBy("time__", "gone__")
     held = {f: F.sum(f"p_{f}").over(upto) for f in traits.combine}
     return both.withColumns(held | {"in_window": F.sum("one__").over(upto)}).where("gone__ = 0").withColumns(first)

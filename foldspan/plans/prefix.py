@@ -34,8 +34,9 @@ def running(df: DataFrame, order: list[str], block: Column, sums: dict[str, Colu
     return both.withColumns(out).where("own__ = 1").select(*df.columns, *sums)
 
 
-def last_before(df: DataFrame, n: str, values: list[str], rows: int, block_rows: int = 100_000) -> DataFrame:
-    """``df`` with, for each of ``values``, its value ``rows`` rows earlier (null near the start); ``n`` numbers the rows from 1.
+def last_before(df: DataFrame, n: str, values: list[str], rows: int, keys: list[str] | None = None, block_rows: int = 100_000) -> DataFrame:
+    """``df`` with, for each of ``values``, its value ``rows`` rows earlier (null near the start); ``n`` numbers the rows from 1
+    (within ``keys`` if given).
 
     Rows are dealt to blocks of consecutive numbers, each behind a halo of the last ``rows`` of the block before, so one
     shuffle and a lag within blocks do.
@@ -44,6 +45,6 @@ def last_before(df: DataFrame, n: str, values: list[str], rows: int, block_rows:
     place, own = (F.col(n) - 1) % size, F.floor((F.col(n) - 1) / size)
     to = F.when(place >= size - rows, F.array(own, own + 1)).otherwise(F.array(own))
     spread = df.withColumn("own__", own).withColumn("at__", F.explode(to))
-    w = W.partitionBy("at__").orderBy(n)
+    w = W.partitionBy(*(keys or []), "at__").orderBy(n)
     back = spread.withColumns({f"{v}_back": F.lag(v, rows).over(w) for v in values})
     return back.where("at__ = own__").drop("at__", "own__")

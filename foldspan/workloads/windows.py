@@ -58,6 +58,12 @@ def _(spark, sf):
     return ten(spark, sf, WindowSpec(rows=10, where="event_type = 'purchase'"), block=by_day())
 
 
+@query("win_rows10_hot_keys", ROWS10)
+def _(spark, sf):
+    """Partitions cut into blocks of time, for keys that hold a large share of all rows."""
+    return ten(spark, sf, block="week")
+
+
 SPAN1D = f"""SELECT event_id, user_id, count(*) OVER w AS in_window, round({SUMS}, 6) AS mean FROM events
     WINDOW w AS (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW)"""
 DAY = WindowSpec(span="1 day", partition_by=("user_id",))
@@ -68,6 +74,11 @@ def _(spark, sf):
     return ten(spark, sf, DAY)
 
 
+@query("win_span_1d_hot_keys", SPAN1D)
+def _(spark, sf):
+    return ten(spark, sf, DAY, block="week")
+
+
 @query("win_span_1d_frame", SPAN1D)
 def _(spark, sf):
     return ten(spark, sf, DAY, "frame")

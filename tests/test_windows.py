@@ -68,6 +68,9 @@ def test_whole_stream_in_blocks(spark):
     data = [("a", i, (i * 31) % 13, "") for i in range(60)]
     one = answers(windowed(rows(spark, data), lib.mean("x"), WindowSpec(rows=7), ["ts", "id"], "frame"))
     assert answers(windowed(rows(spark, data), lib.mean("x"), WindowSpec(rows=7), ["ts", "id"], block="day")) == one
+    w = WindowSpec(rows=7, partition_by=("k",))
+    two = [("ab"[i % 3 == 0], h, x, t) for i, (_, h, x, t) in enumerate(data)]
+    assert answers(windowed(rows(spark, two), lib.mean("x"), w, ["ts", "id"], block="day")) == answers(windowed(rows(spark, two), lib.mean("x"), w, ["ts", "id"], "frame"))
     one = answers(windowed(rows(spark, data), lib.mean("x"), WindowSpec(span="5 hours"), ["ts", "id"], "frame"))
     assert answers(windowed(rows(spark, data), lib.mean("x"), WindowSpec(span="5 hours"), ["ts", "id"], block="day")) == one
 
