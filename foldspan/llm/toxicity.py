@@ -36,7 +36,7 @@ WORD = re.compile(r"[^\W\d_]+")
 FEW, SHARES = (1, 3), (50, 20)
 WIDTH = 2 + len(FEW) + len(SHARES)
 #: Entries of a worker's caches; a full one starts anew.
-MOST_CACHED = 120_000
+MOST_CACHED = 300_000
 
 
 def words(text: str | None) -> list[str]:
@@ -121,14 +121,12 @@ class Model:
         n = len(found)
         if not n:
             return [0.0] * WIDTH
-        try:
-            odds = np.array([seen[w] for w in found])
-        except KeyError:
-            odds = np.array([seen[w] if w in seen else self.word_odds(w) for w in found])
-        most = max(max(FEW), n // min(SHARES))
-        high = np.sort(np.partition(odds, n - most)[n - most :] if n > most else odds)[::-1]
-        few = [float(high[:k].sum()) / k for k in FEW]
-        return [float(odds.mean()), float(np.maximum(odds, 0).mean()), *few, *(float(high[: max(1, n // s)].mean()) for s in SHARES)]
+        rising = np.sort([seen[w] if w in seen else self.word_odds(w) for w in found])
+        best = np.cumsum(rising[::-1]).tolist()  # sums of the 1, 2, .. most suspicious words
+        speaking = n - int(np.searchsorted(rising, 0.0, "right"))
+        few = [best[min(k, n) - 1] / k for k in FEW]
+        shares = [best[k - 1] / k for k in (max(1, n // s) for s in SHARES)]
+        return [best[-1] / n, best[speaking - 1] / n if speaking else 0.0, *few, *shares]
 
     def probability(self, x: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(np.c_[np.ones(len(x)), x] @ self.weights, -30, 30)))
