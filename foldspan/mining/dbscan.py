@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from itertools import product
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -13,34 +15,83 @@ from foldspan.plans.fixpoint import cut
 
 #: Dimensions up to which 3^d neighbour cells are worth it, and dimensions used for cells beyond.
 GRID_DIMENSIONS, HIGH_CELL_DIMENSIONS = 4, 3
+#: Coordinates up to which a distance is written out as an expression, and points of a cell that a task holds at once.
+UNROLLED, GROUP = 8, 1024
 
 
-def _near(a: str, b: str, eps: float) -> Column:
-    gap = F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, v: s + v)
+def _near(a: str, b: str, eps: float, d: int) -> Column:
+    """Within ``eps``; short vectors are written out by coordinates, so that it compiles into the join."""
+    if d > UNROLLED:
+        return F.aggregate(F.zip_with(a, b, lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, v: s + v) <= eps * eps
+    gap = F.lit(0.0)
+    for i in range(d):
+        step = F.get(a, F.lit(i)) - F.get(b, F.lit(i))
+        gap = gap + step * step
     return gap <= eps * eps
 
 
 def neighbour_pairs(points: DataFrame, eps: float, index: str = "grid") -> DataFrame:
-    """``points`` (id, xs array<double>) -> (a, b) ids within ``eps``, each with itself and both ways.
+    """``points`` (id, xs array<double>, all of one length) -> (a, b) ids within ``eps``, each with itself and both ways.
 
     'grid': the space is cut into cells of side eps; a point meets the points of its own and the neighbouring cells by
     an equi-join.  Above four dimensions cells use the first three coordinates only: still exact, since points within
     eps are within eps in each coordinate.  'brute' compares all (a reference for small data).
     """
     p = points.select("id", F.col("xs").cast("array<double>").alias("xs"))
+    first = p.select(F.size("xs").alias("d")).first()
+    if first is None:
+        return p.select(F.col("id").alias("a"), F.col("id").alias("b"))
+    d = first["d"]
     if index == "brute":
         other = p.select(F.col("id").alias("b"), F.col("xs").alias("ys"))
-        return p.withColumnRenamed("id", "a").crossJoin(other).where(_near("xs", "ys", eps)).select("a", "b")
+        return p.withColumnRenamed("id", "a").crossJoin(other).where(_near("xs", "ys", eps, d)).select("a", "b")
     if index != "grid":
         raise SpecError(f"no index {index!r}")
-    first = p.select(F.size("xs").alias("d")).first()
-    if first is None:
-        return p.select(F.col("id").alias("a"), F.col("id").alias("b"))
-    use = first["d"] if first["d"] <= GRID_DIMENSIONS else HIGH_CELL_DIMENSIONS
+    use = d if d <= GRID_DIMENSIONS else HIGH_CELL_DIMENSIONS
     cells = p.withColumn("cell", F.array(*[F.floor(F.col("xs")[i] / eps) for i in range(use)]))
     around = F.array(*[F.array(*[F.col("cell")[i] + o for i, o in enumerate(move)]) for move in product((-1, 0, 1), repeat=use)])
     spread = cells.select(F.col("id").alias("b"), F.col("xs").alias("ys"), F.explode(around).alias("cell"))
-    return cells.withColumnRenamed("id", "a").join(spread, "cell").where(_near("xs", "ys", eps)).select("a", "b")
+    if d > UNROLLED:
+        return _matrix_pairs(cells, spread, eps)
+    return cells.withColumnRenamed("id", "a").join(spread, "cell").where(_near("xs", "ys", eps, d)).select("a", "b")
+
+
+def _matrix_pairs(cells: DataFrame, spread: DataFrame, eps: float) -> DataFrame:
+    """The same join for long vectors, by matrix products: the points of a cell in groups of about GROUP meet the batches
+    of points around it as they stream by, so a task holds one group whatever the cell holds."""
+    sizes = cells.groupBy("cell").agg(F.ceil(F.count(F.lit(1)) / GROUP).cast("int").alias("groups"))
+    dealt = cells.join(sizes, "cell")
+    left = dealt.select("cell", F.pmod(F.xxhash64("id"), F.col("groups")).cast("int").alias("part"), F.lit(0).alias("side"), "id", "xs")
+    right = spread.join(sizes, "cell").select("cell", F.explode(F.sequence(F.lit(0), F.col("groups") - 1)).alias("part"), F.lit(1).alias("side"), F.col("b").alias("id"), F.col("ys").alias("xs"))
+
+    def meet(batches):
+        key, ids, rows, matrix = None, [], [], None
+        for f in batches:
+            at = list(zip(map(tuple, f["cell"].tolist()), f["part"].tolist(), f["side"].tolist(), strict=True))
+            start = 0
+            while start < len(at):
+                end = start
+                while end < len(at) and at[end] == at[start]:
+                    end += 1
+                part, (cell, group, side) = f.iloc[start:end], at[start]
+                if (cell, group) != key:
+                    key, ids, rows, matrix = (cell, group), [], [], None
+                if side == 0:
+                    ids += part["id"].tolist()
+                    rows += part["xs"].tolist()
+                elif rows:
+                    matrix = np.stack(rows) if matrix is None else matrix
+                    other = np.stack(part["xs"].to_numpy())
+                    # Differences, not the shortcut by products, decide near the limit.
+                    rough = (matrix**2).sum(axis=1)[:, None] + (other**2).sum(axis=1)[None, :] - 2 * matrix @ other.T
+                    i, j = np.nonzero(rough <= eps * eps + 1e-6)
+                    ok = ((matrix[i] - other[j]) ** 2).sum(axis=1) <= eps * eps
+                    yield pd.DataFrame({"a": np.array(ids)[i[ok]], "b": part["id"].to_numpy()[j[ok]]})
+                start = end
+
+    kind = cells.schema["id"].dataType.simpleString()
+    both = left.unionByName(right).repartition("cell", "part").sortWithinPartitions("cell", "part", "side")
+    return both.mapInPandas(meet, f"a {kind}, b {kind}")
 
 
 def dbscan(points: DataFrame, eps: float, min_pts: int, index: str = "grid") -> DataFrame:

@@ -68,9 +68,9 @@ def apply_uda(df: DataFrame, spec: AggregateSpec, group_by: list[str] | None = N
         parts = []
         if spec.finish:
             aggs = [F.expr(COMBINE[how].format(sql)).cast(spec.fields[f]).alias(f) for f, (how, sql) in traits.combine.items()]
-            done = (df.groupBy(*group_by) if group_by else df).agg(*aggs, F.count(F.lit(1)).alias("rows__"))
-            if not group_by and empty == "none":
-                done = done.where("rows__ > 0")
+            bare = not group_by and empty == "none"
+            done = (df.groupBy(*group_by) if group_by else df).agg(*aggs, *[F.count(F.lit(1)).alias("rows__")] * bare)
+            done = done.where("rows__ > 0") if bare else done
             parts.append(done.select(*group_by, *_outputs(spec.finish)))
         if spec.emit:
             parts.append(_running(df, spec, group_by, order_by, block, also or []))

@@ -168,6 +168,20 @@ def test_dbscan_grid_equals_brute(spark):
     assert dbscan(df, 0.5, 4).select("cluster").where("cluster >= 0").distinct().count() >= 2
 
 
+def test_long_vectors_in_groups(spark, monkeypatch):
+    import numpy as np
+
+    from foldspan.mining import dbscan as module
+
+    rng = np.random.default_rng(8)
+    rows = [(i, (rng.normal(size=12) + 3 * (i % 3)).tolist()) for i in range(90)]
+    df = spark.createDataFrame(rows, "id long, xs array<double>")
+    want = sorted((i, j) for i, x in rows for j, y in rows if np.linalg.norm(np.subtract(x, y)) <= 4.0)
+    for group in (7, 1024):
+        monkeypatch.setattr(module, "GROUP", group)
+        assert pairs(module.neighbour_pairs(df, 4.0)) == want
+
+
 def stream_rows(spark):
     data = [(i, T0 + dt.timedelta(minutes=7 * i), "ab"[i % 2], float(i * 13 % 29)) for i in range(60)]
     return spark.createDataFrame(data, "id long, ts timestamp_ntz, k string, x double")
