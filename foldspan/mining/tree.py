@@ -82,7 +82,7 @@ def _step(features: list[str]) -> Column:
 def _recursive(df: DataFrame, features: list[str], label: str) -> DataFrame:
     out = []
 
-    def classify(rows: DataFrame, path: list[tuple[str, str]]) -> None:
+    def part(rows: DataFrame, path: list[tuple[str, str]]) -> None:
         pairs = to_pairs(rows, ["one__"], features, "y")
         best = best_column(half_gini(class_histogram(pairs, ["one__"]), ["one__"]), ["one__"]).collect()
         if not best:
@@ -90,10 +90,10 @@ def _recursive(df: DataFrame, features: list[str], label: str) -> DataFrame:
         col = best[0]["col"]
         out.append(([{"col": c, "val": v} for c, v in path], len(path), col, best[0]["half_gini"], best[0]["rows"]))
         for (value,) in sorted(map(tuple, rows.select(col).distinct().collect())):
-            classify(rows.where(F.col(col) == value), [*path, (col, value)])
+            part(rows.where(F.col(col) == value), [*path, (col, value)])
 
     rows = df.where(F.col(label).isNotNull()).select(*[F.coalesce(F.col(f).cast("string"), F.lit("(null)")).alias(f) for f in features], F.col(label).cast("long").alias("y"), F.lit(1).alias("one__"))
-    classify(rows, [])
+    part(rows, [])
     return df.sparkSession.createDataFrame(out, f"path {PATH}, depth int, col string, half_gini double, rows long")
 
 
