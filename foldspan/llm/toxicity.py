@@ -4,7 +4,7 @@ Two interpolated Kneser-Ney models of the letters of words, one of toxic and one
 their own counts for the two longest orders.  Below, both back off to the same continuation counts, taken from the
 words of all documents, so an expression rare in either class is smoothed alike and its odds come from what the class
 models do know.  A text is judged by log-likelihood ratios normalised by its length in words: of the whole text, of what
-speaks for toxic in it, and of its most suspicious words, a few or a share of all; a logistic curve fitted on labelled documents that the models have not seen turns them
+speaks for toxic in it, of its most suspicious words, a few or a share of all, and of its most suspicious stretches of consecutive words; a logistic curve fitted on labelled documents that the models have not seen turns them
 into a score.  Each class gives at most MOST_PER_CLASS documents to the fit; everything else covers all rows.
 
 Null and empty texts have the score of a text with no evidence.  With one class or no labelled row every score is the
@@ -15,26 +15,30 @@ from __future__ import annotations
 
 import math
 import re
+from array import array
+from bisect import bisect_left
 from collections import Counter, defaultdict
 from dataclasses import dataclass, field
 
 import numpy as np
 import pandas as pd
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from foldspan.llm.common import fresh, id_crc, pin, small_batches, table
 from foldspan.llm.labelled import training_rows
 
-MOST_PER_CLASS = 2_500
+MOST_PER_CLASS = 5_000
 FOLDS, HELD_OUT, THRESHOLD = 4, 2, 0.3
 ORDER, OWN = 5, 2  # letters in an n-gram; the longest orders with counts of their own
 DISCOUNT = 0.75
 START, END = "\x02", "\x03"
 WORD = re.compile(r"[^\W\d_]+")
-#: Evidence of a text: two means over its words, over its most suspicious FEW words, and over the SHARES of them.
-FEW, SHARES = (1, 3), (50, 20)
-WIDTH = 2 + len(FEW) + len(SHARES)
+#: Evidence of a text: two means over its words, over its most suspicious FEW words, over the SHARES of them, and over its
+#: most suspicious STRETCHES of so many consecutive words.
+FEW, SHARES, STRETCHES = (1, 3), (50, 20), (4, 16)
+WIDTH = 2 + len(FEW) + len(SHARES) + len(STRETCHES)
 #: Entries of a worker's caches; a full one starts anew.
 MOST_CACHED = 300_000
 
@@ -49,6 +53,27 @@ def grams(word: str, n: int) -> list[str]:
     return [padded[i : i + n] for i in range(len(word) + 1)]
 
 
+class Packed:
+    """A mapping from strings to numbers in two flat arrays, sorted by XXH64 of the key: 16 bytes an entry."""
+
+    def __init__(self, held: dict):
+        keys = np.fromiter((xxhash.xxh64_intdigest(k.encode("utf-8", "surrogatepass")) for k in held), np.uint64, len(held))
+        order = np.argsort(keys)
+        self.keys = array("Q", keys[order].tobytes())
+        self.values = array("q", np.fromiter(held.values(), np.int64, len(held))[order].tobytes())
+
+    def get(self, key: str, default=None):
+        h = xxhash.xxh64_intdigest(key.encode("utf-8", "surrogatepass"))
+        at = bisect_left(self.keys, h)
+        return self.values[at] if at < len(self.keys) and self.keys[at] == h else default
+
+    def __getitem__(self, key: str) -> int:
+        got = self.get(key)
+        if got is None:
+            raise KeyError(key)
+        return got
+
+
 @dataclass
 class Level:
     """Counts of one order: of each n-gram, and of each context their sum and the number of different ones."""
@@ -66,6 +91,9 @@ class Level:
         out.total, out.kinds = dict(out.total), dict(out.kinds)
         return out
 
+    def packed(self) -> Level:
+        return Level(Packed(self.count), Packed(self.total), Packed(self.kinds))
+
     def mixed(self, gram: str, lower: float) -> float:
         """Interpolated probability of the last letter; an unseen context leaves it to the lower order."""
         total = self.total.get(gram[:-1])
@@ -121,12 +149,14 @@ class Model:
         n = len(found)
         if not n:
             return [0.0] * WIDTH
-        rising = np.sort([seen[w] if w in seen else self.word_odds(w) for w in found])
+        odds = np.array([seen[w] if w in seen else self.word_odds(w) for w in found])
+        rising, run = np.sort(odds), np.r_[0.0, np.cumsum(odds)]
         best = np.cumsum(rising[::-1]).tolist()  # sums of the 1, 2, .. most suspicious words
         speaking = n - int(np.searchsorted(rising, 0.0, "right"))
         few = [best[min(k, n) - 1] / k for k in FEW]
         shares = [best[k - 1] / k for k in (max(1, n // s) for s in SHARES)]
-        return [best[-1] / n, best[speaking - 1] / n if speaking else 0.0, *few, *shares]
+        stretches = [float((run[k:] - run[:-k]).max() if n > k else run[-1]) / k for k in STRETCHES]
+        return [best[-1] / n, best[speaking - 1] / n if speaking else 0.0, *few, *shares, *stretches]
 
     def probability(self, x: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(np.c_[np.ones(len(x)), x] @ self.weights, -30, 30)))
@@ -223,20 +253,19 @@ def train(docs: DataFrame, labels: DataFrame, most_per_class: int = MOST_PER_CLA
                         c[x] += n
                 yield pd.DataFrame({"y": int(y), "gram": pd.Series(list(c), dtype=object), "n": list(c.values())})
 
-    counts = [{}, {}]
-    counted = sample.where(~F.col("curve")).select("y", "text").mapInPandas(count, "y int, gram string, n long").groupBy("y", "gram").agg(F.sum("n").alias("n"))
-    got = counted.toPandas()
-    for y in (0, 1):
-        part = got[got["y"] == y]
-        counts[y] = dict(zip(part["gram"].tolist(), part["n"].tolist(), strict=True))
-    del got
-    own = [own_levels(c) for c in counts]
-    seen = {g for levels in own for g in levels[-1].count}
+    counted = pin(sample.where(~F.col("curve")).select("y", "text").mapInPandas(count, "y int, gram string, n long").groupBy("y", "gram").agg(F.sum("n").alias("n")))
+    own, seen = [], set()
+    for y in (0, 1):  # one class at a time is held as strings
+        got = counted.where(F.col("y") == y).select("gram", "n").toPandas()
+        levels = own_levels(dict(zip(got["gram"].tolist(), got["n"].tolist(), strict=True)))
+        seen.update(levels[-1].count)
+        own.append([level.packed() for level in levels])
+        del got, levels
     needed = []
     for _ in range(ORDER - OWN):
         seen = {g[1:] for g in seen}
         needed.append(seen)
-    model = Model(own, shared_levels(docs, needed), max(1, len(needed[-1])))
+    model = Model(own, [level.packed() for level in shared_levels(docs, needed)], max(1, len(needed[-1])))
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def gather(batches):

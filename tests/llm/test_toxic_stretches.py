@@ -1,0 +1,28 @@
+"""Evidence of consecutive words, the bound of the sample, and packed counts."""
+
+import pytest
+
+from foldspan.llm import toxicity
+
+
+def test_neighbours_count():
+    odds = {"bad": 1.0} | {w: -0.5 for w in ("a", "b", "c", "d")}
+    model = toxicity.Model([], [], 1, seen=odds)
+    together = model.evidence("bad bad bad bad " + "a b c d " * 10)
+    apart = model.evidence("a b c d bad a b c d " * 4 + "a b c d " * 2)
+    assert len(together) == len(apart) == toxicity.WIDTH
+    assert together[: -len(toxicity.STRETCHES)] == pytest.approx(apart[: -len(toxicity.STRETCHES)])
+    assert together != pytest.approx(apart)
+    assert model.evidence("bad a")[-2:] == pytest.approx([0.5 / 4, 0.5 / 16])
+
+
+def test_sample_bound():
+    assert toxicity.MOST_PER_CLASS == 5_000
+
+
+def test_packed_counts():
+    held = {f"g{i}": i for i in range(1000)} | {"": 7, "é\ud800": 3}
+    packed = toxicity.Packed(held)
+    assert all(packed[k] == v == packed.get(k) for k, v in held.items())
+    assert packed.get("other") is None and packed.get("other", 0) == 0
+    assert toxicity.Packed({}).get("x") is None
