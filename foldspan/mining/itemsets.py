@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from foldspan.plans.fixpoint import cut
 
 
-def frequent_itemsets(pairs: DataFrame, min_support: float, max_len: int = 5) -> DataFrame:
+def frequent_itemsets(pairs: DataFrame, min_support: float, max_len: int | None = None) -> DataFrame:
     """``pairs`` (basket, item) -> (items, size, support, count) with count >= min_support * baskets; items are sorted.
+    Without ``max_len`` the sizes go on until none is frequent.
 
     A basket's frequent items grow into its candidates of the next size by join: an itemset of a basket is extended by a
     later item of the same basket if the extension's own subsets are frequent.  Only (basket, itemset) pairs that are still
@@ -22,7 +25,7 @@ def frequent_itemsets(pairs: DataFrame, min_support: float, max_len: int = 5) ->
     kept = cut(p.join(single.select("item"), "item", "left_semi"))
     out = single.select(F.array("item").alias("items"), F.lit(1).alias("size"), "count")
     frequent, holds = out.select("items"), kept.select("basket", F.array("item").alias("items"))
-    for size in range(2, max_len + 1):
+    for size in count(2) if max_len is None else range(2, max_len + 1):
         # Candidates: two frequent sets equal but for the last item, all of whose subsets are frequent.
         a = frequent.select(F.slice("items", 1, size - 2).alias("head"), F.element_at("items", -1).alias("x"))
         b = frequent.select(F.slice("items", 1, size - 2).alias("head"), F.element_at("items", -1).alias("y"))
