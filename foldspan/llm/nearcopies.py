@@ -1,13 +1,22 @@
 """Near copies by the similarity of their five-word shingles, for the pipeline.
 
-Two rows are linked if the Jaccard similarity of their sets of shingles is at least LEAST; of each component of links one
-row stays.  Fingerprints of 64 bits cannot search for that: pairs at 0.8 lie about ten bits apart, beyond what a trie can
-prune.  Candidates therefore share one of BANDS keys of ROWS least hashes each (a pair at 0.8 has none in common with a
-probability of 5e-5, one at 0.9 of less than 1e-9), and every link is checked on the whole sets.
-
-Equal sets are one node.  The members of a bucket are compared with one of them, then with about STEP, STEP ** 2, ... of
-them until all have been, each time without the pairs that links already connect; so a large group of copies costs a few
-comparisons a row, and only rows that stay apart are compared with all.
+Two rows are linked if the Jaccard similarity of their sets of shingles is at least LEAST_TENTHS tenths; of each component
+of links one row stays.  Equal sets are one node.  Links are searched in two steps, and every link is checked on whole sets:
+
+1. The binary trie of the nodes' SimHash fingerprints (over five-word shingles) is joined with itself within TRIE_BITS
+   differing bits; a spanning forest comes back, never all pairs, so copies and most near copies meet here.
+2. Pairs at 0.8 lie about ten bits apart, beyond what a trie of 64 bits can prune.  So nodes that share one of BANDS keys of
+   ROWS least hashes are candidates too (a pair at 0.8 has no key in common with a probability of 5e-5, one at 0.9 of
+   less than 1e-9).  The members of a bucket are compared with one of them, then with about STEP, STEP ** 2, ... of them until
+   all have been, each time without the pairs that links already connect.  From the second time on the shingles that only
+   one member of the open buckets has are counted: they bound the similarity of a member to any other from above, and
+   pairs whose bound is below the limit are left out, which loses no link.
+
+So a large group of copies costs a few comparisons a row.  Only rows that stay apart from the rest of a bucket though
+nearly all their shingles occur elsewhere are compared with all of it.
+
+Null and empty texts are one node without shingles, and copies of each other.  Null ids come last, of equal ids the row
+with the least hash of its text stays, and one of equal rows.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -18,11 +27,11 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from foldspan.llm.common import fresh, pin, small_batches
+from foldspan.llm import simhash
+from foldspan.llm.common import pin, small_batches
 from foldspan.llm.components import connected
-from foldspan.llm.simhash import hashes
 
-WORDS, LEAST_TENTHS = 5, 8
+WORDS, LEAST_TENTHS, TRIE_BITS = 5, 8, 3
 BANDS, ROWS, STEP = 25, 5, 8
 _RNG = np.random.default_rng(42)
 _MASK, _FACTOR = (_RNG.integers(0, 1 << 63, (BANDS * ROWS, 1), dtype=np.uint64) for _ in range(2))
@@ -32,7 +41,7 @@ SPREAD = 1 << 31
 
 def shingles(text: str | None) -> np.ndarray:
     """The different shingles of a text, sorted hashes."""
-    return np.unique(np.array(hashes(text, WORDS), np.uint64))
+    return np.unique(np.array(simhash.hashes(text, WORDS), np.uint64))
 
 
 def set_key(found: np.ndarray) -> int:
@@ -51,40 +60,84 @@ def buckets(found: np.ndarray) -> list[int]:
 
 
 def _described(text: pd.Series) -> pd.DataFrame:
+    """Fingerprints are those of the sets, so nodes of equal sets agree."""
     sets = [shingles(t) for t in text.tolist()]
-    return pd.DataFrame({"key": [set_key(s) for s in sets], "n": [len(s) for s in sets], "buckets": [buckets(s) for s in sets]})
+    prints = np.array([simhash.fold_bits(s) if len(s) else 0 for s in sets], np.uint64).view(np.int64)
+    return pd.DataFrame({"key": [set_key(s) for s in sets], "n": [len(s) for s in sets], "fp": prints, "buckets": [buckets(s) for s in sets]})
 
 
 def _sets(text: pd.Series) -> pd.Series:
     return pd.Series([shingles(t).view(np.int64) for t in text.tolist()])
 
 
-def links(members: DataFrame, sets: DataFrame) -> DataFrame | None:
-    """members (bucket, key, n), sets (key, items) -> labels (node, label) of the components of checked links, None if
-    there is no link."""
-    place = F.pmod(F.xxhash64("bucket", "key"), F.lit(SPREAD)) / F.lit(float(SPREAD))
+def _alike(shared, n, n2):
+    """Whether sets of n and n2 shingles, ``shared`` of them in both, are similar enough."""
+    return 10 * shared >= LEAST_TENTHS * (n + n2 - shared)
+
+
+def checked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs (u, v) of node keys whose whole sets, (key, items), are similar enough."""
+    left = pairs.join(sets.select(F.col("key").alias("u"), F.col("items").alias("x")), "u")
+    both = left.join(sets.select(F.col("key").alias("v"), F.col("items").alias("y")), "v")
+    return both.where(_alike(F.size(F.array_intersect("x", "y")), F.size("x"), F.size("y"))).select("u", "v")
+
+
+def trie_candidates(nodes: DataFrame) -> DataFrame:
+    """(u, v): nodes of equal fingerprints with one of them, and a forest of fingerprints within TRIE_BITS."""
+    known = nodes.where("n > 0").select("key", "fp")
+    first = pin(known.groupBy("fp").agg(F.min("key").alias("first")))
+    forest = simhash.links(first.select("fp"), budget=TRIE_BITS)
+    to = lambda c: first.select(F.col("fp").alias(c), F.col("first").alias(f"{c}_key"))
+    near = forest.join(to("u"), "u").join(to("v"), "v").select(F.col("u_key").alias("u"), F.col("v_key").alias("v"))
+    equal = known.join(first, "fp").where(F.col("key") != F.col("first")).select(F.col("key").alias("u"), F.col("first").alias("v"))
+    return near.unionByName(equal)
+
+
+def _own_shingles(members: DataFrame, sets: DataFrame) -> DataFrame:
+    """(key, own): the number of shingles that no other member has."""
+    seen = sets.join(members.select("key").distinct(), "key", "left_semi").select("key", F.explode("items").alias("item"))
+    single = seen.groupBy("item").agg(F.count(F.lit(1)).alias("c"), F.min("key").alias("key")).where("c = 1")
+    return single.groupBy("key").agg(F.count(F.lit(1)).alias("own"))
+
+
+def links(members: DataFrame, sets: DataFrame, found: DataFrame | None = None) -> DataFrame | None:
+    """members (bucket, key, n, buckets), sets (key, items), checked links (u, v) so far -> labels (node, label) of the
+    components of checked links, None if there is no link.
+
+    A member's place in the order of comparison follows from its key and the power of STEP above the size of the bucket,
+    and a pair is compared in the least bucket that it shares (but for the first time); so no pair is checked again
+    and again.
+    """
+    place = lambda *c: F.pmod(F.xxhash64(*c), F.lit(SPREAD)) / F.lit(float(SPREAD))
     sizes = members.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-    members = pin(members.join(sizes, "bucket").withColumn("place", place))
-    found, labels, reach = None, None, 0
+    sizes = sizes.withColumn("size", F.pow(F.lit(STEP), F.ceil(F.round(F.log("size") / F.log(F.lit(STEP)), 9))).cast("long"))
+    members = pin(members.join(sizes, "bucket").withColumn("own", F.lit(0).cast("long")))
+    labels = None if found is None else pin(connected(found))
+    reach = 0
     while not members.isEmpty():
         now = members.withColumn("comp", F.col("key"))
         if labels is not None:
             now = members.join(labels, F.col("key") == F.col("node"), "left").withColumn("comp", F.coalesce("label", "key")).drop("node", "label")
         still = now.groupBy("bucket").agg(F.min("comp").alias("a"), F.max("comp").alias("b")).where("a < b").select("bucket")
-        now = pin(now.join(still, "bucket", "left_semi"))
+        now = now.join(still, "bucket", "left_semi")
+        if reach:
+            now = pin(now.drop("own"))
+            now = now.join(_own_shingles(now, sets), "key", "left").withColumn("own", F.coalesce("own", F.lit(0).cast("long")))
+        now = pin(now)
         members = now.drop("comp")
+        about = ["key", "n", "own", "comp", "buckets"]
         if reach == 0:
-            chosen = now.groupBy("bucket").agg(F.min(F.struct("place", "key", "n", "comp")).alias("r")).select("bucket", "r.*").drop("place")
+            chosen = now.groupBy("bucket").agg(F.min_by(F.struct(*about), F.struct(place("bucket", "key"), "key")).alias("r")).select("bucket", "r.*")
         else:
-            at = F.col("place") * F.col("size")
-            chosen = now.where((at < reach) & (at >= (reach // STEP if reach > STEP else 0))).select("bucket", "key", "n", "comp")
-        chosen = chosen.select("bucket", F.col("key").alias("key2"), F.col("n").alias("n2"), F.col("comp").alias("comp2"))
-        close = (10 * F.least("n", "n2") >= LEAST_TENTHS * F.greatest("n", "n2")) & (F.col("comp") != F.col("comp2"))
-        pairs = pin(now.join(chosen, "bucket").where(close).select(F.greatest("key", "key2").alias("u"), F.least("key", "key2").alias("v")).distinct())
-        left = pairs.join(sets.select(F.col("key").alias("u"), F.col("items").alias("x")), "u")
-        both = left.join(sets.select(F.col("key").alias("v"), F.col("items").alias("y")), "v")
-        shared = F.size(F.array_intersect("x", "y"))
-        good = pin(both.where(10 * shared >= LEAST_TENTHS * (F.size("x") + F.size("y") - shared)).select("u", "v"))
+            at = place("key") * F.col("size")
+            chosen = now.where((at < reach) & (at >= (reach // STEP if reach > STEP else 0))).select("bucket", *about)
+        chosen = chosen.select(*[F.col(c).alias(f"{c}2") for c in ("bucket", *about)])
+        most = F.least(F.col("n") - F.col("own"), F.col("n2") - F.col("own2"))
+        close = (F.col("comp") != F.col("comp2")) & _alike(most, F.col("n"), F.col("n2"))
+        if reach:
+            close &= F.col("bucket") == F.array_min(F.array_intersect("buckets", "buckets2"))
+        pairs = now.join(chosen, (F.col("bucket") == F.col("bucket2")) & close).select(F.greatest("key", "key2").alias("u"), F.least("key", "key2").alias("v"))
+        good = pin(checked(pin(pairs.distinct()), sets))
         if not good.isEmpty():
             found = good if found is None else found.unionByName(good)
             labels = pin(connected(found))
@@ -97,24 +150,23 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` (any columns; doc_id and text are read) that stay: of each component the row with the least id
     (null ids last; of equal ids the one with the least hash of its text, and one of equal rows)."""
     small_batches(docs.sparkSession)
-    no, id_, h, group = (fresh(docs, x) for x in ("no__", "id__", "h__", "class__"))
-    rank = [F.col("doc_id").isNull().alias(no), F.col("doc_id").alias(id_), F.xxhash64("text").alias(h)]
-    described = F.pandas_udf(_described, "key long, n int, buckets array<long>")
+    rank, names = simhash.rank_columns(docs)
+    no, id_, h = names
+    described = F.pandas_udf(_described, "key long, n int, fp long, buckets array<long>")
     nodes = docs.select(F.struct(*rank).alias("rank"), described("text").alias("d")).groupBy("d.key").agg(F.min("rank").alias("first"), F.first("d").alias("d"))
-    nodes = pin(nodes.select("key", "first", F.col("d.n").alias("n"), F.col("d.buckets").alias("buckets")))
-    rows = nodes.select(F.explode("buckets").alias("bucket"), "key", "n")
+    nodes = pin(nodes.select("key", "first", F.col("d.n").alias("n"), F.col("d.fp").alias("fp"), F.col("d.buckets").alias("buckets")))
+    near = pin(trie_candidates(nodes))
+    rows = nodes.select(F.explode("buckets").alias("bucket"), "key", "n", "buckets")
     shared = pin(rows.groupBy("bucket").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("bucket"))
     members = pin(rows.join(shared, "bucket"))
-    wanted = nodes.join(members.select("key").distinct(), "key", "left_semi").select("key", F.col(f"first.{no}").alias("no"), F.col(f"first.{id_}").alias("id"), F.col(f"first.{h}").alias("h"))
+    asked = members.select("key").unionByName(near.select(F.col("u").alias("key"))).unionByName(near.select(F.col("v").alias("key"))).distinct()
+    wanted = nodes.join(asked, "key", "left_semi").select("key", F.col(f"first.{no}").alias("no"), F.col(f"first.{id_}").alias("id"), F.col(f"first.{h}").alias("h"))
     texts = docs.select(*rank, "text").join(wanted, F.col(id_).eqNullSafe(F.col("id")) & (F.col(h) == F.col("h")))
     sets = pin(texts.dropDuplicates(["key"]).select("key", F.pandas_udf(_sets, "array<long>")("text").alias("items")))
-    labels = links(members, sets)
+    sure = pin(checked(near, sets))
+    labels = links(members, sets, None if sure.isEmpty() else sure)
     stay = nodes.select("key", "first")
     if labels is not None:
         stay = stay.join(labels, F.col("key") == F.col("node"), "left").select(F.coalesce("label", "key").alias("key"), "first")
-    stay = pin(stay.groupBy("key").agg(F.min("first").alias("first")).select(F.col("key").alias(group), "first.*"))
-    k = [fresh(docs, x) for x in ("keep_id__", "keep_h__")]
-    stay = stay.select(group, F.col(id_).alias(k[0]), F.col(h).alias(k[1]))
-    marked = docs.withColumn(h, F.xxhash64("text"))
-    same = F.col("doc_id").eqNullSafe(F.col(k[0])) & (F.col(h) == F.col(k[1]))
-    return marked.join(stay, same).dropDuplicates([group]).select(*[marked[c] for c in docs.columns])
+    stay = pin(stay.groupBy("key").agg(F.min("first").alias("first")).select("first.*"))
+    return simhash.rows_named(docs, stay, names)

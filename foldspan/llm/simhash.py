@@ -1,8 +1,8 @@
 """SimHash fingerprints, linked by a self-join of their binary trie.
 
-Fingerprints are brought to one row each.  The trie is walked in three bit orders, each led by another 21-bit block:
-two fingerprints that differ in at most two bits agree in at least one block, so below the node of that block the walk
-over node pairs starts with no bit spent.  A pair of nodes goes to its child pairs, children that part spend one bit of
+Fingerprints are brought to one row each.  For a budget of b bits the trie is walked in b + 1 bit orders, each led by
+another block of 64 // (b + 1) bits: two fingerprints that differ in at most b bits agree in at least one block, so below
+the node of that block the walk over node pairs starts with no bit spent.  A pair of nodes goes to its child pairs, children that part spend one bit of
 the budget, and a pair beyond the budget is pruned.  Subtries are dealt to tasks by their leading node; a subtrie with
 more than ``leaf_rows`` fingerprints is first split in DataFrame steps into pairs of deeper nodes within the budget.
 Each task returns a spanning forest of its links, never all pairs.
@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from foldspan.llm.common import fresh, pin, small_batches, table
 from foldspan.llm.components import connected
 
-SHINGLE, SEED, MOST_BITS, BLOCK = 3, 42, 2, 21
+SHINGLE, SEED, MOST_BITS = 3, 42, 2
 LEAF_ROWS, BUCKET_ROWS, SPLIT_BITS = 100_000, 50_000, 4
 
 
@@ -163,19 +163,20 @@ def _rotate(fp, n: int):
 
 
 def links(prints: DataFrame, leaf_rows: int = LEAF_ROWS, bucket_rows: int = BUCKET_ROWS, budget: int = MOST_BITS) -> DataFrame:
-    """``prints``: one long column fp, distinct.  -> (u, v), enough links of at most two differing bits to connect all that
-    such links connect."""
-    if budget > 2:
-        raise ValueError("three blocks find at most two differing bits")
+    """``prints``: one long column fp, distinct.  -> (u, v), enough links of at most ``budget`` (0 to 15) differing bits to
+    connect all that such links connect.  Each bit more shortens the leading blocks, so more is walked."""
+    if not 0 <= budget <= 15:
+        raise ValueError("the budget is not in 0 .. 15 bits")
     spark = prints.sparkSession
-    views = F.array(*[F.struct(F.lit(i).alias("view"), _rotate(F.col("fp"), BLOCK * i).alias("bits")) for i in range(3)])
-    lead = F.shiftrightunsigned("bits", 64 - BLOCK)
+    block = min(48, 64 // (budget + 1))
+    views = F.array(*[F.struct(F.lit(i).alias("view"), _rotate(F.col("fp"), block * i).alias("bits")) for i in range(budget + 1)])
+    lead = F.shiftrightunsigned("bits", 64 - block)
     start = prints.select("fp", F.explode(views).alias("x")).select("fp", "x.*")
-    start = start.select("fp", "view", "bits", lead.alias("a"), lead.alias("b"), F.lit(BLOCK).alias("depth"), F.lit(0).alias("spent"), F.lit(0).alias("side"))
+    start = start.select("fp", "view", "bits", lead.alias("a"), lead.alias("b"), F.lit(block).alias("depth"), F.lit(0).alias("spent"), F.lit(0).alias("side"))
     unit = ["view", "a", "b", "depth"]
     # Only units with something to compare go on.
     sizes = pin(start.groupBy(*unit).agg(F.count(F.lit(1)).alias("n"), F.lit(0).alias("sides")).where("n > 1"))
-    ready, now, depth = None, start, BLOCK  # all units still open have the same depth
+    ready, now, depth = None, start, block  # all units still open have the same depth
     while True:
         marked = now.join(sizes, unit)
         last = depth > 64 - SPLIT_BITS
@@ -223,18 +224,32 @@ def classes(docs: DataFrame, budget: int = MOST_BITS, **how) -> DataFrame:
     return marked.join(known, "fp").select("doc_id", "fp", "class_fp", "component_id")
 
 
+def rank_columns(docs: DataFrame) -> tuple[list, list[str]]:
+    """(columns, their names) that rank and name a row: id is null, id, hash of the text."""
+    names = [fresh(docs, x) for x in ("no__", "id__", "h__")]
+    return [c.alias(n) for c, n in zip((F.col("doc_id").isNull(), F.col("doc_id"), F.xxhash64("text")), names, strict=True)], names
+
+
+def rows_named(docs: DataFrame, firsts: DataFrame, names: list[str]) -> DataFrame:
+    """One row of ``docs`` for each row of ``firsts``, which names it by the columns ``names`` of ``rank_columns``."""
+    _, id_, h = names
+    nth = fresh(docs, "nth__")
+    wanted = firsts.select(F.monotonically_increasing_id().alias(nth), F.col(id_).alias("keep_id"), F.col(h).alias("keep_h"))
+    marked = docs.withColumn(h, F.xxhash64("text"))
+    same = marked["doc_id"].eqNullSafe(wanted["keep_id"]) & (marked[h] == wanted["keep_h"])
+    return marked.join(wanted, same).dropDuplicates([nth]).select(*[marked[c] for c in docs.columns])
+
+
 def deduplicated(docs: DataFrame, budget: int = MOST_BITS) -> DataFrame:
     """The rows of ``docs`` (any columns; doc_id and text are read) that stay: of each class the row with the least id
     (null ids last; of equal ids the one with the least hash of its text, and one of equal rows)."""
     small_batches(docs.sparkSession)
-    fp, rank, group, first = (fresh(docs, x) for x in ("fp__", "rank__", "class__", "first__"))
-    marked = docs.withColumn(fp, simhash64("text")).withColumn(rank, F.struct(F.col("doc_id").isNull().alias("no"), F.col("doc_id").alias("id"), F.xxhash64("text").alias("h")))
-    firsts = pin(marked.groupBy(fp).agg(F.min(rank).alias(first)))
-    labels = connected(pin(links(firsts.select(F.col(fp).alias("fp")), budget=budget)))
-    joined = firsts.join(labels, F.col(fp) == F.col("node"), "left").withColumn(group, F.coalesce("label", fp))
-    stay = joined.groupBy(group).agg(F.min_by(fp, first).alias("keep_fp"), F.min(first).alias("keep"))
-    same = (F.col(fp) == F.col("keep_fp")) & (F.col(rank) == F.col("keep"))
-    return marked.join(stay, same).dropDuplicates([group]).select(*[marked[c] for c in docs.columns])
+    rank, names = rank_columns(docs)
+    firsts = pin(docs.select(F.struct(*rank).alias("rank"), simhash64("text").alias("fp")).groupBy("fp").agg(F.min("rank").alias("first")))
+    labels = connected(pin(links(firsts.select("fp"), budget=budget)))
+    joined = firsts.join(labels, F.col("fp") == F.col("node"), "left").withColumn("class", F.coalesce("label", "fp"))
+    stay = pin(joined.groupBy("class").agg(F.min("first").alias("first")).select("first.*"))
+    return rows_named(docs, stay, names)
 
 
 def op10_simhash_classes(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,8 +7,9 @@ import numpy as np
 import pytest
 
 import corpus_pipeline
-from foldspan.llm import digest, flac, media, simhash, tokens, toxicity, quality, warc
+from foldspan.llm import digest, flac, media, tokens, toxicity, quality, warc
 from foldspan.llm.common import remove_path, scratch_path
+from tests.llm import test_near_copies
 
 ODD = [(1, None), (2, ""), (3, "abc"), (3, "abc"), (None, "no id"), (4, "ü" * 30_000), (9, "line\r\n\r\nline\r\n" * 40)]
 SCHEMA = "doc_id long, text string, block int, media binary, level int"
@@ -215,10 +216,8 @@ def test_pipeline_by_brute_force(spark):
     assert {r["doc_id"] for r in second.select("doc_id").collect()} == want
     third = corpus_pipeline.one_of_each(spark, second, sf)
     ids = sorted(want)
-    prints = [simhash.fingerprint(rows[i]["text"]) for i in ids]
-    stay = [i for n, i in enumerate(ids) if not any((prints[n] ^ p).bit_count() <= 2 for p in prints[:n])]
     got = {r["doc_id"] for r in third.select("doc_id").collect()}
-    assert got <= set(ids) and third.columns == d.columns and abs(len(got) - len(stay)) <= 2
+    assert got == test_near_copies.brute([(i, rows[i]["text"]) for i in ids]) and third.columns == d.columns
     path = scratch_path(spark, "stage")
     third.write.parquet(path)
     third = spark.read.parquet(path)

@@ -197,11 +197,11 @@ def brute_prints(texts):
     return out
 
 
-def brute_classes(prints):
+def brute_classes(prints, budget=2):
     label = list(range(len(prints)))
     for i in range(len(prints)):
         for j in range(i):
-            if (prints[i] ^ prints[j]).bit_count() <= 2 and label[i] != label[j]:
+            if (prints[i] ^ prints[j]).bit_count() <= budget and label[i] != label[j]:
                 a, b = label[i], label[j]
                 label = [min(a, b) if x in (a, b) else x for x in label]
     return label
@@ -212,8 +212,8 @@ def test_fingerprints(spark):
     assert [r["f"] % (1 << 64) for r in got] == brute_prints([t for _, t in ODD])
 
 
-@pytest.mark.parametrize("leaf_rows", [3, 10**6])
-def test_classes_by_brute_force(spark, leaf_rows):
+@pytest.mark.parametrize("leaf_rows,budget", [(3, 2), (10**6, 2), (3, 3), (10**6, 5), (10**6, 0)])
+def test_classes_by_brute_force(spark, leaf_rows, budget):
     rng = np.random.default_rng(9)
     base = [int(x) for x in rng.integers(0, 1 << 63, 12)]
     prints = {0}
@@ -227,9 +227,9 @@ def test_classes_by_brute_force(spark, leaf_rows):
     signed = [v - (1 << 64) if v >> 63 else v for v in values]
     from foldspan.llm.components import connected
 
-    edges = pin(simhash.links(spark.createDataFrame([(v,) for v in signed], "fp long"), leaf_rows=leaf_rows, bucket_rows=50))
+    edges = pin(simhash.links(spark.createDataFrame([(v,) for v in signed], "fp long"), leaf_rows=leaf_rows, bucket_rows=50, budget=budget))
     got = {r["node"]: r["label"] for r in connected(edges).collect()}
-    want = brute_classes(values)
+    want = brute_classes(values, budget)
     mine = [got.get(v, v) for v in signed]
     assert len(set(zip(mine, want, strict=True))) == len(set(mine)) == len(set(want))
 
