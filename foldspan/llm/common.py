@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
@@ -68,6 +69,15 @@ def small_batches(spark: SparkSession) -> None:
         spark.conf.set(name, f"{BATCH_BYTES}b")
 
 
+def whole(values) -> pd.array:
+    """Integers and nulls for a frame that goes back to Spark, exact for all of 64 bits.  (pandas by itself makes doubles of
+    integers beside nulls; for the same reason nullable ids go to Python as text or beside a flag.)"""
+    known = [v is not None for v in values]
+    filled = pd.array([0 if v is None else v for v in values], dtype="Int64")
+    filled[[not k for k in known]] = pd.NA
+    return filled
+
+
 def fresh(df: DataFrame, name: str) -> str:
     """``name``, or a variant of it that no column of ``df`` has in any case."""
     taken = {c.lower() for c in df.columns}

@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from foldspan.llm.common import small_batches, table
+from foldspan.llm.common import small_batches, table, whole
 
 #: Window and run in bytes, points that make a feature, and the size below which a text uses the scale.
 SCALES = [(32, 32, 8, 1 << 62), (8, 8, 3, 768), (4, 2, 1, 96), (2, 1, 1, 24)]
@@ -221,8 +221,8 @@ def _describe(rows: list[tuple], following: list[str], ranks: list[np.ndarray])
     for (doc_id, t), f, e in zip(rows, following, made, strict=True):
         p, q, r = prints[t], prints[e], prints[f]
         out.append((doc_id, len(t), hashlib.sha256(utf(e)).hexdigest(), p.hex(), q.hex(), likeness(p, q), likeness(p, r)))
-    frame = pd.DataFrame(out, columns=[c.split()[0] for c in OUT.split(", ")])
-    frame["doc_id"] = frame["doc_id"].astype("Int64")
+    frame = pd.DataFrame([r[1:] for r in out], columns=[c.split()[0] for c in OUT.split(", ")][1:])
+    frame.insert(0, "doc_id", whole([r[0] for r in out]))
     return frame
 
 
@@ -245,17 +245,17 @@ def with_next(docs: DataFrame, block_rows: int = BLOCK_ROWS) -> DataFrame:
 
     def block_of(doc_id: pd.Series) -> pd.Series:
         # Block 0 has the largest ids; null ids come last, in the last block.
-        known = doc_id.fillna(-(1 << 62)).astype(np.int64)
-        return pd.Series(len(held.value) - np.searchsorted(held.value, known, side="left"), dtype=np.int32)
+        return pd.Series(len(held.value) - np.searchsorted(held.value, doc_id.to_numpy(), side="left"), dtype=np.int32)
 
-    number = F.pandas_udf(block_of, "int")(F.col("doc_id").cast("long"))
-    order = F.struct(F.col("doc_id").isNull().alias("no"), (-F.col("doc_id")).alias("down"), F.col("h").alias("h"))
+    number = F.pandas_udf(block_of, "int")(F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))))
+    down = F.bitwise_not(F.col("doc_id").cast("long"))  # falls as the id rises, for all of 64 bits
+    order = F.struct(F.col("doc_id").isNull().alias("no"), down.alias("down"), F.col("h").alias("h"))
     heads = ids.withColumn("block", number).groupBy("block").agg(F.min(order).alias("head"), F.count(F.lit(1)).alias("n")).orderBy("block").collect()
     used = [r["block"] for r in heads]
     before = {r["block"]: used[i - 1] for i, r in enumerate(heads)}
     marks = [(r["head"]["no"], r["head"]["down"], r["head"]["h"], before[r["block"]]) for r in heads]
     first = F.broadcast(spark.createDataFrame(marks, "no boolean, down long, h long, previous int"))
-    full = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), F.xxhash64("text").alias("h"), F.col("doc_id").isNull().alias("no"), (-F.col("doc_id")).alias("down")).withColumn("block", number)
+    full = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), F.xxhash64("text").alias("h"), F.col("doc_id").isNull().alias("no"), down.alias("down")).withColumn("block", number)
     same = full["h"].eqNullSafe(first["h"]) & full["no"].eqNullSafe(first["no"]) & full["down"].eqNullSafe(first["down"])
     placed = full.join(first, same, "left").select(full["doc_id"], "text", full["h"], full["no"], "block", "previous")
     own = F.struct(F.col("block").alias("block"), F.lit(0).alias("follower"))
@@ -281,7 +281,7 @@ def digests(docs: DataFrame, block_rows: int = BLOCK_ROWS) -> DataFrame:
             return _describe(use, texts, held.value) if use else None
 
         for b in batches:
-            ids = [None if v is None or v != v else int(v) for v in b["doc_id"].tolist()]
+            ids = [None if none else v for none, v in zip(b["no"].tolist(), b["known"].tolist(), strict=True)]
             for at, follower, doc_id, text in zip(b["block"].tolist(), b["follower"].tolist(), ids, b["text"].tolist(), strict=True):
                 if at != block:
                     block, closed, rows, size = at, False, [], 0
@@ -298,7 +298,8 @@ def digests(docs: DataFrame, block_rows: int = BLOCK_ROWS) -> DataFrame:
                     yield flush(None, False)
                     rows, size = rows[-1:], len(rows[-1][1])
 
-    return with_next(docs, block_rows).mapInPandas(run, OUT)
+    rows = with_next(docs, block_rows).select("block", "follower", "no", F.coalesce(F.col("doc_id").cast("long"), F.lit(0)).alias("known"), "text")
+    return rows.mapInPandas(run, OUT)
 
 
 def op9_rare_feature_digest(spark: SparkSession, sf_dir: str) -> DataFrame:

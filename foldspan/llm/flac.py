@@ -14,7 +14,7 @@ import hashlib
 
 import numpy as np
 
-BLOCK, RATE, CHUNK = 4608, 8000, 1 << 19
+BLOCK, RATE, CHUNK = 4608, 8000, 1 << 20
 MOST_K, PRECISION, GAIN = 14, 10, 0.92
 
 
@@ -349,15 +349,46 @@ def _integrate(y: np.ndarray, warm: np.ndarray, order: int, start: np.ndarray, l
     return y
 
 
+def _predict(out, rest, raw, data, start, n, order, coefficients, shift) -> None:
+    """Undo linear predictors of frames, longest first, into ``out``: all frames take a sample a step, each in its column."""
+    column, deep = np.repeat(np.arange(len(n)), n), int(order.max())
+    row = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+    at = start[column] + row
+    error, x = np.zeros((int(n[0]), len(n)), np.int64), np.zeros((int(n[0]), len(n)), np.int64)
+    error[row, column] = rest[at]
+    for j in range(deep):
+        some = np.flatnonzero(order > j)
+        x[j, some] = (raw[data[some] + j] ^ 0x80).astype(np.int64) - 128
+    newest_last = np.ascontiguousarray(coefficients[:, :deep][:, ::-1].T)
+    active = np.searchsorted(-n, -np.arange(1, int(n[0]) + 1), side="right").tolist()
+    for t in range(int(order.min()), deep):  # frames whose predictor is shorter than the longest begin earlier
+        some = np.flatnonzero((order <= t) & (n > t))
+        guess = (newest_last[deep - t :, some] * x[:t, some]).sum(axis=0) if t else np.zeros(len(some), np.int64)
+        x[t, some] = error[t, some] + (guess >> shift[some])
+    for t in range(deep, len(active)):
+        m = active[t]
+        guess = np.einsum("jm,jm->m", newest_last[:, :m], x[t - deep : t, :m])
+        x[t, :m] = error[t, :m] + (guess >> shift[:m])
+    out[at] = x[row, column]
+
+
 def decode(streams: list[bytes]) -> list[bytes]:
     """The payloads, each checked against all its sums."""
     return [b"".join(p for _, p in blocks) for blocks in decode_blocks(streams)]
 
 
 def decode_blocks(streams: list[bytes]) -> list[list[tuple[int, bytes]]]:
-    """For each stream its PCM blocks: (first sample, samples as unsigned bytes), in order."""
+    """For each stream its PCM blocks: (first sample, samples as unsigned bytes), in order.  Damage of any kind is a
+    FlacError."""
     if not streams:
         return []
+    try:
+        return _decode_blocks(streams)
+    except (IndexError, ValueError, OverflowError, MemoryError) as e:  # damaged sizes lead beyond the stream
+        raise e if isinstance(e, FlacError) else FlacError("the stream is damaged") from e
+
+
+def _decode_blocks(streams: list[bytes]) -> list[list[tuple[int, bytes]]]:
     heads, at, samples, ends, owner, where = [], [], [], [], [], 0
     infos = []
     for s, data in enumerate(streams):
@@ -499,21 +530,7 @@ def _decode_frames(raw: np.ndarray, at: np.ndarray, heads: np.ndarray, n: np.nda
         if len(lin):
             f = coded[lin]
             turn = np.argsort(-n[f], kind="stable")
-            f, c, sh = f[turn], coefficients[lin][turn], shift[lin][turn]
-            for j in range(32):
-                some = order[f] > j
-                out[start[f[some]] + j] = signed(raw[data[f[some]] + j])
-            deep = int(order[f].max())
-            active = np.searchsorted(-n[f], -np.arange(1, int(n[f].max()) + 1), side="right")
-            for t, m in enumerate(active.tolist()):
-                ready = t >= order[f[:m]]
-                if not ready.any():
-                    continue
-                guess = np.zeros(m, np.int64)
-                for j in range(min(deep, t)):
-                    guess += c[:m, j] * out[start[f[:m]] + t - 1 - j]
-                now = start[f[:m]] + t
-                out[now] = np.where(ready, rest[now] + (guess >> sh[:m]), out[now])
+            _predict(out, rest, raw, data[f[turn]], start[f[turn]], n[f[turn]], order[f[turn]], coefficients[lin][turn], shift[lin][turn])
     if (np.abs(out + 0.5) > 128).any():
         raise FlacError("a sample is out of range")
     return (out + 128).astype(np.uint8)

@@ -11,6 +11,7 @@ import zlib
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -18,8 +19,8 @@ from foldspan.llm import flac
 from foldspan.llm.common import small_batches, table
 
 UNIT, FILL = 192, b" "
-#: Order of linear predictors in the streams written by the query; 0 keeps to the fixed ones.
-LPC_ORDER = 0
+#: Order of linear predictors in the streams written by the query; frames on which fixed ones do as well take those.
+LPC_ORDER = 8
 
 
 def padded(text: str | None) -> tuple[bytes, int]:
@@ -50,25 +51,30 @@ def features(pcm: bytes) -> str:
 
 
 def pcm_blocks(streams: DataFrame, column: str = "media") -> DataFrame:
-    """A row for each PCM block of each stream: the other columns, block, first_sample, samples (unsigned bytes)."""
+    """A row for each PCM block of each stream: the other columns, block, first_sample, samples (unsigned bytes).  A null
+    stream has no blocks."""
     small_batches(streams.sparkSession)
     kept = [c for c in streams.columns if c != column]
     plain = streams.select(*kept).schema.simpleString()[len("struct<") : -1]
 
     def run(batches):
         for b in batches:
-            rows = list(zip(*(b[c].tolist() for c in kept), b[column].tolist(), strict=True))
-            for group in by_size(rows, lambda r: len(r[-1])):
-                out = []
-                for row, blocks in zip(group, flac.decode_blocks([bytes(r[-1]) for r in group]), strict=True):
-                    out += [(*row[:-1], i, first, samples) for i, (first, samples) in enumerate(blocks)]
-                yield pd.DataFrame(out, columns=[*kept, "block", "first_sample", "samples"])
+            stored = b.column(column).to_pylist()
+            for part in by_size(list(range(len(stored))), lambda i: len(stored[i])):
+                rows, block, first, samples = [], [], [], []
+                for row, blocks in zip(part, flac.decode_blocks([stored[i] for i in part]), strict=True):
+                    for i, (at, data) in enumerate(blocks):
+                        for values, value in ((rows, row), (block, i), (first, at), (samples, data)):
+                            values.append(value)
+                same = b.select(kept).take(pa.array(rows, pa.int64()))  # other columns stay in Arrow, as they are
+                made = [pa.array(block, pa.int32()), pa.array(first, pa.int64()), pa.array(samples, pa.binary())]
+                yield pa.RecordBatch.from_arrays([*same.columns, *made], [*kept, "block", "first_sample", "samples"])
 
-    return streams.mapInPandas(run, f"{plain}, block int, first_sample long, samples binary")
+    return streams.where(F.col(column).isNotNull()).select(*kept, column).mapInArrow(run, f"{plain}, block int, first_sample long, samples binary")
 
 
 def encoded(docs: DataFrame, lpc_order: int = LPC_ORDER) -> DataFrame:
-    """doc_id, media: the FLAC stream of each text."""
+    """doc_id, n_bytes (of the text), media: the FLAC stream of each text."""
 
     small_batches(docs.sparkSession)
 
@@ -78,24 +84,24 @@ def encoded(docs: DataFrame, lpc_order: int = LPC_ORDER) -> DataFrame:
             out += flac.encode(group, lpc_order=lpc_order)
         return pd.Series(out, dtype=object)
 
-    return docs.select("doc_id", F.pandas_udf(run, "binary")("text").alias("media"))
+    size = F.octet_length(F.coalesce("text", F.lit(""))).cast("long")
+    return docs.select("doc_id", size.alias("n_bytes"), F.pandas_udf(run, "binary")("text").alias("media"))
 
 
-DIGEST = "n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+DESCRIBED = "payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
 
-def digests(texts: pd.Series) -> pd.DataFrame:
-    """Encode each text, decode the stored bytes again, and describe what came back."""
+def described(streams: pd.Series) -> pd.DataFrame:
+    """Read stored streams block by block and describe what they hold."""
     out = []
     sha = lambda b: hashlib.sha256(b).hexdigest()
-    for group in by_size([padded(t) for t in texts.tolist()], lambda p: len(p[0])):
-        stored = flac.encode([p for p, _ in group], lpc_order=LPC_ORDER)
-        for (_, n), media, pcm in zip(group, stored, flac.decode(stored), strict=True):
-            out.append((n, len(pcm), sha(pcm), zlib.crc32(pcm[-16:]), len(media), sha(media), features(pcm)))
-    return pd.DataFrame(out, columns=[c.split()[0] for c in DIGEST.split(", ")])
+    for group in by_size([bytes(m) for m in streams.tolist()], len):
+        for media, blocks in zip(group, flac.decode_blocks(group), strict=True):
+            pcm = b"".join(samples for _, samples in blocks)
+            out.append((len(pcm), sha(pcm), zlib.crc32(pcm[-16:]), len(media), sha(media), features(pcm)))
+    return pd.DataFrame(out, columns=[c.split()[0] for c in DESCRIBED.split(", ")])
 
 
 def op8_flac_media(spark: SparkSession, sf_dir: str) -> DataFrame:
-    small_batches(spark)
-    docs = table(spark, sf_dir, "documents")
-    return docs.select("doc_id", F.pandas_udf(digests, DIGEST)("text").alias("d")).select("doc_id", "d.*")
+    streams = encoded(table(spark, sf_dir, "documents"))
+    return streams.select("doc_id", "n_bytes", F.pandas_udf(described, DESCRIBED)("media").alias("d")).select("doc_id", "n_bytes", "d.*")

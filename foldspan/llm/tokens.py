@@ -16,6 +16,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegralType
 
 from foldspan.llm.common import pin, remove_path, scratch_path, small_batches
 
@@ -73,23 +74,30 @@ def pieces(docs: DataFrame, most: int, with_ids: bool = False, vocabulary: str =
     rows like others.
     """
     small_batches(docs.sparkSession)
-    key = docs.schema["doc_id"].dataType.simpleString()
-    names = ["doc_id", "piece", "start", "length", "ids_crc32", *["ids"] * with_ids]
+    key = docs.schema["doc_id"].dataType
+    integral = isinstance(key, IntegralType)
+    # Ids go as text unless they are integers; integers go beside a flag for null, and stay exact.
+    given = F.coalesce("doc_id", F.lit(0)).cast("long") if integral else F.col("doc_id").cast("string")
 
     def run(batches):
         for batch in batches:
-            out = []
-            for doc_id, text in zip(batch["doc_id"].tolist(), batch["text"].tolist(), strict=True):
+            at, part, start, length, crc, held = [], [], [], [], [], []
+            for row, text in enumerate(batch["text"].tolist()):
                 ids = np.append(encode(text, vocabulary), np.uint32(eos)).astype("<u4")
                 for i, (s, n) in enumerate(cut(len(ids), most)):
-                    part = ids[s : s + n]
-                    out.append((doc_id, i, s, n, zlib.crc32(part.tobytes()), *[part.astype("<u2").tobytes()] * with_ids))
-            frame = pd.DataFrame(out, columns=names)
-            frame["doc_id"] = frame["doc_id"].astype("Int64" if key in ("bigint", "int") else object)
-            yield frame
+                    one = ids[s : s + n]
+                    for column, value in zip((at, part, start, length, crc), (row, i, s, n, zlib.crc32(one.tobytes())), strict=True):
+                        column.append(value)
+                    if with_ids:
+                        held.append(one.astype("<u2").tobytes())
+            doc = batch["doc_id"].iloc[at].reset_index(drop=True)
+            if integral:
+                doc = doc.astype("Int64").mask(batch["missing"].iloc[at].to_numpy())
+            yield pd.DataFrame({"doc_id": doc, "piece": part, "start": start, "length": length, "ids_crc32": crc} | ({"ids": held} if with_ids else {}))
 
-    schema = f"doc_id {key}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids
-    return docs.select("doc_id", "text").mapInPandas(run, schema)
+    schema = f"doc_id {'long' if integral else 'string'}, piece int, start long, length long, ids_crc32 long" + ", ids binary" * with_ids
+    out = docs.select(given.alias("doc_id"), F.col("doc_id").isNull().alias("missing"), "text").mapInPandas(run, schema)
+    return out.withColumn("doc_id", F.col("doc_id").cast(key))
 
 
 # ---------------------------------------------------------------------------------------------- training order
@@ -128,11 +136,13 @@ def feistel(index, n: int, key: int, inverse: bool = False) -> np.ndarray:
     return x.astype(np.int64)
 
 
-#: Key, document id (-1: null), start (8 bytes each); length, crc32, piece (4 each).
-HEAD = 36
+#: Slot, document id, start (8 bytes each); length, crc32, piece (4 each).  The top bit of piece marks a null id.
+HEAD, NO_ID = 36, 1 << 31
 MARK = b"\n"
 #: Bytes of text for each id, about; only the number of shards depends on it.
 BYTES_PER_ID = 2.5
+#: Records of a file, and shards at most: beyond, shards grow and are written as several files.
+FILE_RECORDS, MOST_SHARDS = 65_536, 100_000
 
 
 def record_bytes(length: int) -> int:
@@ -141,58 +151,53 @@ def record_bytes(length: int) -> int:
 
 
 def write_shards(sequences: DataFrame, path: str, length: int, width: int, shards: int) -> None:
-    """``sequences`` (key, doc_id, piece, start, length, ids_crc32, ids) -> a file for each range of ``width`` keys, in order
-    of keys.
+    """``sequences`` (slot, doc_id, missing, piece, start, length, ids_crc32, ids) -> files for each range of ``width`` slots,
+    in order of slots.
 
-    Every record has the same size, so a reader finds the n-th record by one seek and can resume anywhere.  Spark's own
-    text writer stores the bytes, so any file system Spark knows will do.
+    Every record has the same size, so a reader gets to a slot by seeks alone and can resume anywhere: slot // width is its
+    shard, and records are searched by halving.  Spark's own text writer stores the bytes, so any file system Spark knows
+    will do.
     """
-    columns = ["key", "doc_id", "start", "length", "ids_crc32", "piece", "ids"]
+    columns = ["slot", "doc_id", "start", "length", "ids_crc32", "piece", "missing", "ids"]
 
     def run(batches):
         for b in batches:
             out = []
-            for key, doc, start, n, crc, piece, ids in zip(*(b[c].tolist() for c in columns), strict=True):
-                head = np.array([key, doc, start], "<i8").tobytes() + np.array([n, crc, piece], "<u4").tobytes()
+            for slot, doc, start, n, crc, piece, missing, ids in zip(*(b[c].tolist() for c in columns), strict=True):
+                head = np.array([slot, doc, start], "<i8").tobytes() + np.array([n, crc, piece | NO_ID * missing], "<u4").tobytes()
                 out.append(head + bytes(ids).ljust(2 * length, b"\0"))
-            yield pd.DataFrame({"shard": b["key"] // width, "value": out})
+            yield pd.DataFrame({"shard": b["slot"] // width, "value": out})
 
-    shard = F.floor(F.col("key") / F.lit(width)).cast("int") if width < 1 << 52 else F.expr(f"cast(key div {width} as int)")
-    dealt = sequences.repartitionById(shards, shard).sortWithinPartitions("key")
+    dealt = sequences.repartitionById(shards, F.expr(f"cast(slot div {width} as int)")).sortWithinPartitions("slot")
     rows = dealt.mapInPandas(run, "shard long, value binary").select("shard", F.col("value").cast("string").alias("value"))
-    rows.write.partitionBy("shard").option("maxRecordsPerFile", 0).text(path, lineSep=MARK.decode())
+    rows.write.partitionBy("shard").option("maxRecordsPerFile", FILE_RECORDS).text(path, lineSep=MARK.decode())
 
 
-def read_shards(spark: SparkSession, path: str, length: int) -> DataFrame:
-    """A row for each record: shard, slot, byte_offset in its file, what its head says, crc32 of the ids as read, in_order
-    (its key is above the one before), ids (uint16 bytes).
+def read_shards(spark: SparkSession, path: str, length: int, first_slot: int = 0) -> DataFrame:
+    """A row for each record from ``first_slot`` on: shard, slot, byte_offset in its file, what its head says, crc32 of the ids as
+    read, in_order (its slot is above the one before), ids (uint16 bytes).
 
-    The slot of a record is its place in its shard behind all records of earlier shards; sizes of files, one a shard, say
-    how many those are.
+    Shards before that of ``first_slot`` are not opened, and in its own shard the place is found by halving.
     """
     small_batches(spark)
     stride = record_bytes(length)
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt").load(path)
-    before, at = {}, 0
-    for shard, size in sorted((int(r[0]), r[1]) for r in files.select("shard", "length").collect()):
-        before[shard] = at
-        at += size // stride
-    held = spark.sparkContext.broadcast(before)
+    width = spark.read.parquet(f"{path}/_order").first()["width"]
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt").load(path).where(F.col("shard") >= first_slot // width)
 
     def run(batches):
         for b in batches:
             for shard, content in zip(b["shard"].tolist(), b["content"].tolist(), strict=True):
                 data, last = np.frombuffer(content, np.uint8).reshape(-1, stride), -1
-                for at in range(0, len(data), 4096):
+                slots = np.ndarray(len(data), "<i8", content, 0, stride)
+                for at in range(int(np.searchsorted(slots, first_slot)), len(data), 4096):
                     d = data[at : at + 4096]
                     wide = np.ascontiguousarray(d[:, :24]).view("<i8")
                     head = np.ascontiguousarray(d[:, 24:HEAD]).view("<u4")
                     ids = [d[i, HEAD : HEAD + 2 * int(n)].tobytes() for i, n in enumerate(head[:, 0])]
-                    place = np.arange(at, at + len(d))
                     yield pd.DataFrame({
-                        "shard": shard, "slot": held.value[shard] + place, "byte_offset": place * stride, "in_order": wide[:, 0] > np.r_[last, wide[:-1, 0]],
-                        "doc_id": pd.Series(wide[:, 1]).astype("Int64").mask(wide[:, 1] < 0), "start": wide[:, 2],
-                        "length": head[:, 0].astype(np.int64), "ids_crc32": head[:, 1].astype(np.int64), "piece": head[:, 2].astype(np.int32),
+                        "shard": shard, "slot": wide[:, 0], "byte_offset": np.arange(at, at + len(d)) * stride, "in_order": wide[:, 0] > np.r_[last, wide[:-1, 0]],
+                        "doc_id": pd.Series(wide[:, 1]).astype("Int64").mask(head[:, 2] >= NO_ID), "start": wide[:, 2],
+                        "length": head[:, 0].astype(np.int64), "ids_crc32": head[:, 1].astype(np.int64), "piece": (head[:, 2] & np.uint32(NO_ID - 1)).astype(np.int32),
                         "crc32": [zlib.crc32(np.frombuffer(x, "<u2").astype("<u4").tobytes()) for x in ids], "ids": ids,
                     })
                     last = wide[-1, 0]
@@ -207,13 +212,15 @@ def training_order(spark: SparkSession, table_path: str, length: int = 512, key:
 
     A row's number is that of the rows in earlier files and its place in its own file; a sequence's number is
     row * most pieces of a row + piece, unique and known before any text is cut, since a text has no more ids than
-    bytes.  The Feistel network permutes these numbers; ranges of the outcome are the shards, and the global slot of a
-    sequence is its rank.  So texts are cut once and ids move once, and no count of sequences is needed beforehand.  One
-    row for each file comes to the driver.  Empty input writes nothing.
+    bytes.  The Feistel network permutes these numbers, and the outcome is the sequence's global slot.  Numbers that no piece has
+    leave their slots empty: shards are equal ranges of slots, hold nearly as many records each, and are read in order
+    of slots.  So texts are cut once, ids move once, and the shard of any slot is known without a look at others.  One
+    row for each input file comes to the driver.  Null ids stay null, repeated rows have slots of their own.  Empty input
+    writes nothing.
     """
     small_batches(spark)
     docs = spark.read.parquet(table_path).select("doc_id", "text", F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("row"))
-    if docs.schema["doc_id"].dataType.simpleString() not in ("bigint", "int"):
+    if not isinstance(docs.schema["doc_id"].dataType, IntegralType):
         raise TypeError("doc_id must be an integer column")
     size = F.coalesce(F.octet_length("text"), F.lit(0))
     offsets, rows, longest, total = {}, 0, 0, 0
@@ -225,26 +232,27 @@ def training_order(spark: SparkSession, table_path: str, length: int = 512, key:
         return path, 0
     pieces_of_row = -(-(longest + 1) // length)
     domain = rows * pieces_of_row
-    shards = max(1, round((total / BYTES_PER_ID / length + rows / 2) / per_shard))
+    shards = min(MOST_SHARDS, max(1, round((total / BYTES_PER_ID / length + rows / 2) / per_shard)))
     width = -(-domain // shards)
     held = spark.sparkContext.broadcast(offsets)
 
     def cut_up(batches):
         for b in batches:
             out = []
-            for doc_id, text, file, row in zip(b["doc_id"].tolist(), b["text"].tolist(), b["file"].tolist(), b["row"].tolist(), strict=True):
+            for doc, missing, text, file, row in zip(*(b[c].tolist() for c in ("doc_id", "missing", "text", "file", "row")), strict=True):
                 number = (held.value[file] + row) * pieces_of_row
                 ids = ids_of(text, vocabulary)
                 ids.append(EOS)
                 wide, narrow = np.array(ids, "<u4"), np.array(ids, "<u2")
-                doc = -1 if doc_id is None or doc_id != doc_id else int(doc_id)
-                out += [(number + i, doc, i, s, n, zlib.crc32(wide[s : s + n]), narrow[s : s + n].tobytes()) for i, (s, n) in enumerate(cut(len(ids), length))]
-            frame = pd.DataFrame(out, columns=["key", "doc_id", "piece", "start", "length", "ids_crc32", "ids"])
-            frame["key"] = feistel(frame["key"].to_numpy(), domain, key)
+                out += [(number + i, doc, missing, i, s, n, zlib.crc32(wide[s : s + n]), narrow[s : s + n].tobytes()) for i, (s, n) in enumerate(cut(len(ids), length))]
+            frame = pd.DataFrame(out, columns=["slot", "doc_id", "missing", "piece", "start", "length", "ids_crc32", "ids"])
+            frame["slot"] = feistel(frame["slot"].to_numpy(), domain, key)
             yield frame
 
-    sequences = docs.mapInPandas(cut_up, "key long, doc_id long, piece int, start long, length long, ids_crc32 long, ids binary")
+    given = docs.select(F.coalesce("doc_id", F.lit(0)).cast("long").alias("doc_id"), F.col("doc_id").isNull().alias("missing"), "text", "file", "row")
+    sequences = given.mapInPandas(cut_up, "slot long, doc_id long, missing boolean, piece int, start long, length long, ids_crc32 long, ids binary")
     write_shards(sequences, path, length, width, shards)
+    spark.range(1).select(F.lit(width).cast("long").alias("width"), F.lit(shards).alias("shards"), F.lit(domain).cast("long").alias("slots")).coalesce(1).write.parquet(f"{path}/_order")
     sizes = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt").load(path).agg(F.sum("length")).first()[0]
     return path, sizes // record_bytes(length)
 
@@ -255,8 +263,9 @@ def op5_training_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     path, total = training_order(spark, f"{sf_dir}/documents.parquet", length)
     if not total:
         return spark.createDataFrame([], "doc_id long, piece int, start long, length long, ids_crc32 long, slot long, shard long, byte_offset long, intact boolean")
-    intact = F.col("in_order") & (F.col("crc32") == F.col("ids_crc32"))
-    read = read_shards(spark, path, length)
-    out = pin(read.select("doc_id", "piece", "start", "length", "ids_crc32", "slot", "shard", "byte_offset", intact.alias("intact")))
-    remove_path(spark, path)
-    return out
+    try:
+        intact = F.col("in_order") & (F.col("crc32") == F.col("ids_crc32"))
+        read = read_shards(spark, path, length)
+        return pin(read.select("doc_id", "piece", "start", "length", "ids_crc32", "slot", "shard", "byte_offset", intact.alias("intact")))
+    finally:
+        remove_path(spark, path)

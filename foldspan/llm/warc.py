@@ -21,7 +21,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from foldspan.llm.common import pin, remove_path, scratch_path, small_batches, table
+from foldspan.llm.common import pin, remove_path, scratch_path, small_batches, table, whole
 
 LEAST = 1000
 SEGMENT_BYTES, CHUNK_BYTES, RECORDS_PER_FILE = 32 * 1024, 8 * 1024, 20_000
@@ -52,8 +52,8 @@ def urn(page_id, digest: str) -> str:
     return f"<urn:page:{'null' if page_id is None else page_id}:{digest[:16]}>"
 
 
-def records(page_id, url: str | None, payload: bytes, digest: str, refers_to=None, segment_bytes: int = SEGMENT_BYTES) -> list[bytes]:
-    """The records of one page."""
+def records(page_id, url: str | None, payload: bytes | None, digest: str, refers_to=None, segment_bytes: int = SEGMENT_BYTES, size: int | None = None) -> list[bytes]:
+    """The records of one page.  A revisit (``refers_to`` is not None) holds the ``size`` of its payload only."""
     own = urn(page_id, digest)
     about = [("WARC-Record-ID", own), ("WARC-Date", "1970-01-01T00:00:00Z")]
     about += [("WARC-Target-URI", UNSAFE.sub(lambda m: f"%{ord(m[0]):02X}", url))] if url else []
@@ -61,7 +61,7 @@ def records(page_id, url: str | None, payload: bytes, digest: str, refers_to=Non
     head = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n"
     if refers_to is not None:
         more = [("WARC-Profile", "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"), ("WARC-Refers-To", urn(refers_to, digest))]
-        return [_record([("WARC-Type", "revisit"), *about, *more], head + b"Content-Length: %d" % len(payload) + GAP)]
+        return [_record([("WARC-Type", "revisit"), *about, *more], head + b"Content-Length: %d" % (len(payload) if size is None else size) + GAP)]
     block = head + b"Transfer-Encoding: chunked" + GAP + chunked(payload)
     if len(block) <= segment_bytes:
         return [_record([("WARC-Type", "response"), *about], block)]
@@ -86,15 +86,18 @@ def write(pages: DataFrame, path: str, segment_bytes: int = SEGMENT_BYTES, least
     )
     known = marked.join(copies, F.col("digest") == F.col("d"), "left").drop("d")
     other = F.col("page_id").isNull() | (F.col("page_id") < F.col("last_id"))
-    rows = known.withColumn("refers_to", F.when(other, F.col("last_id")))
-    # A revisit needs the length of its payload, not the payload.
+    known = known.withColumn("refers_to", F.when(other, F.col("last_id")))
+    # A revisit needs the length of its payload, not the payload.  Ids go as text: pandas would make doubles of them beside nulls.
+    rows = known.select(
+        F.col("page_id").cast("string").alias("page_id"), "url", F.when(F.col("refers_to").isNull(), F.col("payload")).alias("payload"),
+        F.length("payload").alias("size"), "digest", F.col("refers_to").cast("string").alias("refers_to"),
+    )
 
     def run(batches):
-        whole = lambda v: None if v is None or v != v else int(v)
         for b in batches:
             out = []
-            for page_id, url, payload, digest, ref in zip(*(b[c].tolist() for c in ("page_id", "url", "payload", "digest", "refers_to")), strict=True):
-                out += records(whole(page_id), url, bytes(payload), digest, whole(ref), segment_bytes)
+            for page_id, url, payload, size, digest, ref in zip(*(b[c].tolist() for c in ("page_id", "url", "payload", "size", "digest", "refers_to")), strict=True):
+                out += records(page_id, url, None if payload is None else bytes(payload), digest, ref, segment_bytes, size)
             yield pd.DataFrame({"value": out})
 
     lines = rows.mapInPandas(run, "value binary").select(F.col("value").cast("string").alias("value"))
@@ -210,10 +213,9 @@ def read(spark: SparkSession, path: str, with_payload: bool = False) -> DataFram
     columns = [*names, "origin", "digest", "type", "number", "total", "block"]
 
     def frame(out, cols):
-        f = pd.DataFrame(out, columns=cols)
-        for c in {"page_id", "payload_bytes", "refers_to", "number", "total"} & set(cols):
-            f[c] = f[c].astype("Int64")
-        return f
+        numbers = {"page_id", "payload_bytes", "refers_to", "number", "total"}
+        columns_ = list(zip(*out, strict=True)) if out else [[]] * len(cols)
+        return pd.DataFrame({c: whole(v) if c in numbers else pd.Series(list(v), dtype=object) for c, v in zip(cols, columns_, strict=True)})
 
     def take(batches):
         out, held = [], 0
@@ -249,7 +251,7 @@ def read(spark: SparkSession, path: str, with_payload: bool = False) -> DataFram
             out = []
             for origin, parts in zip(b["origin"].tolist(), b["parts"].tolist(), strict=True):
                 digest = next(p["digest"] for p in parts if p["type"] == "response")
-                whole, copies = joined([(p["number"], None if p["total"] is None or p["total"] != p["total"] else int(p["total"]), bytes(p["block"])) for p in parts])
+                whole, copies = joined([(p["number"], p["total"], bytes(p["block"])) for p in parts])
                 out += [_finish({"id": origin, "type": "response", "digest": digest, "refers": None}, whole, with_payload)] * copies
             yield frame(out, names)
 
@@ -261,10 +263,11 @@ def read(spark: SparkSession, path: str, with_payload: bool = False) -> DataFram
 
 def op3_warc_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = scratch_path(spark, "warc")
-    write(table(spark, sf_dir, "pages"), path)
-    out = pin(read(spark, path))
-    remove_path(spark, path)
-    return out
+    try:
+        write(table(spark, sf_dir, "pages"), path)
+        return pin(read(spark, path))
+    finally:
+        remove_path(spark, path)
 
 
 ORACLE_SQL = f"""SELECT page_id, n AS payload_bytes, digest AS payload_digest, CASE WHEN n >= {LEAST} AND page_id < last THEN 'revisit' ELSE 'response' END AS record_type,

@@ -7,7 +7,8 @@ import numpy as np
 import pytest
 
 import corpus_pipeline
-from foldspan.llm import digest, flac, media, tokens, toxicity, quality, warc
+from pyspark.sql import functions as F
+from foldspan.llm import digest, flac, media, packing, quality, tokens, toxicity, warc
 from foldspan.llm.common import remove_path, scratch_path
 from tests.llm import test_near_copies
 
@@ -80,12 +81,29 @@ def test_feistel_is_a_permutation(n):
         assert tokens.feistel(np.arange(n), n, 98).tolist() != out.tolist() and abs(np.corrcoef(out, np.arange(n))[0, 1]) < 0.15
 
 
+def test_slots_are_those_of_the_permutation(spark):
+    path = scratch_path(spark, "docs")
+    docs(spark, [(i, "word " * (i % 7)) for i in range(60)]).coalesce(1).write.parquet(path)
+    out, total = tokens.training_order(spark, path, length=16, key=5, per_shard=10)
+    order = spark.read.parquet(f"{out}/_order").first()
+    most = order["slots"] // 60
+    for r in tokens.read_shards(spark, out, 16).collect():
+        assert tokens.feistel([r["slot"]], order["slots"], 5, inverse=True)[0] == r["doc_id"] * most + r["piece"]
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.txt").load(out)
+    assert files.where(F.col("length") % tokens.record_bytes(16) != 0).count() == 0
+
+
 def test_training_order(spark):
     path = scratch_path(spark, "docs")
     docs(spark).write.parquet(path)
     out, total = tokens.training_order(spark, path, length=64, per_shard=50)
     got = tokens.read_shards(spark, out, 64).collect()
-    assert sorted(r["slot"] for r in got) == list(range(total)) and all(r["in_order"] and r["byte_offset"] % tokens.record_bytes(64) == 0 for r in got) and len({r["shard"] for r in got}) > 1
+    order = spark.read.parquet(f"{out}/_order").first()
+    assert len({r["slot"] for r in got}) == len(got) == total and all(0 <= r["slot"] < order["slots"] and r["shard"] == r["slot"] // order["width"] for r in got)
+    assert all(r["in_order"] and r["byte_offset"] % tokens.record_bytes(64) == 0 for r in got) and len({r["shard"] for r in got}) > 1
+    middle = sorted(r["slot"] for r in got)[total // 2 + 3]  # within a shard
+    rest = tokens.read_shards(spark, out, 64, first_slot=middle).collect()
+    assert {(r["slot"], bytes(r["ids"]), r["byte_offset"]) for r in rest} == {(r["slot"], bytes(r["ids"]), r["byte_offset"]) for r in got if r["slot"] >= middle}
     assert all(r["crc32"] == r["ids_crc32"] for r in got)
     seen: dict = {}
     for r in got:
@@ -134,19 +152,88 @@ def test_flac_damage_is_found():
     for at in (45, 130, len(s) // 2, len(s) - 1):
         bad = bytearray(s)
         bad[at] ^= 8
-        with pytest.raises((flac.FlacError, IndexError)):
+        with pytest.raises(flac.FlacError):
             flac.decode([bytes(bad)])
 
 
+def test_any_damage_is_one_error():
+    rng = np.random.default_rng(8)
+    s = flac.encode([PAYLOADS[8]], lpc_order=8, gain=1.0)[0]
+    for _ in range(150):
+        bad = bytearray(s)
+        bad[int(rng.integers(4, len(s)))] ^= 1 << int(rng.integers(8))
+        bad = bytes(bad)[: int(rng.integers(1, len(s)))] if rng.random() < 0.3 else bytes(bad)
+        try:  # what no sum covers (a byte of STREAMINFO that is not read, say) may pass, with the samples unchanged
+            assert flac.decode([bad]) == [PAYLOADS[8]]
+        except flac.FlacError:
+            pass
+
+
+def test_linear_predictors_of_several_orders():
+    wave = [bytes((128 + 50 * np.sin(np.arange(n) / d) + RNG.integers(-2, 3, n)).astype(np.uint8)) for n, d in ((4700, 5), (300, 11), (9300, 7))]
+    streams = [flac.encode([w], lpc_order=o, gain=9.0)[0] for w, o in zip(wave, (2, 5, 12), strict=True)]
+    assert flac.decode(streams) == wave
+    for w, s in zip(wave, streams, strict=True):  # a plain recursion over the first frame gives the same samples
+        info, p = flac._metadata(s)
+        assert (s[flac._header(s, p)[2]] >> 1) >= 32 and info["total"] == len(w)
+
+
 def test_media_columns(spark):
     streams = media.encoded(docs(spark))
     blocks = media.pcm_blocks(streams).orderBy("doc_id", "first_sample").collect()
     text = b"".join(bytes(b["samples"]) for b in blocks if b["doc_id"] == 4)
     assert text.rstrip() == ("ü" * 30_000).encode() and len(text) % 192 == 0
-    d = media.digests(docs(spark).toPandas()["text"])
-    assert d["payload_bytes"].tolist()[:2] == [192, 192] and d["tail_crc32"][0] == zlib.crc32(b" " * 16)
-    assert d.iloc[2].tolist() == d.iloc[3].tolist()
     assert media.pcm_blocks(streams.limit(0)).count() == 0
+    nulls = spark.createDataFrame([(2**60 + 1, None), (None, flac.encode([b"ab"])[0]), (2**60 + 2, flac.encode([b"cd"])[0])], "vec_id long, media binary")
+    assert {(r["vec_id"], bytes(r["samples"])) for r in media.pcm_blocks(nulls).collect()} == {(None, b"ab"), (2**60 + 2, b"cd")}
+
+
+def brute_features(payload):
+    x = [b - 128 for b in payload]
+    steps = [abs(b - a) for a, b in zip(x, x[1:], strict=False)]
+    crossings = sum((a >= 0) != (b >= 0) for a, b in zip(x, x[1:], strict=False))
+    return f"n={len(x)};peak={max(map(abs, x))};power={sum(v * v for v in x) * 100 // len(x)};crossings={crossings};slope={sum(steps) * 100 // max(1, len(steps))}"
+
+
+def test_media_query_by_brute_force(spark, tmp_path):
+    docs(spark, [*ODD, (2**60 + 1, "wide id")]).write.parquet(f"{tmp_path}/documents.parquet")
+    got = media.op8_flac_media(spark, str(tmp_path)).collect()
+    want = {}
+    for i, t in [*ODD, (2**60 + 1, "wide id")]:
+        raw = (t or "").encode()
+        payload = raw + b" " * (-len(raw) % 192 or (0 if raw else 192))
+        want.setdefault(i, set()).add((len(raw), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-16:]), brute_features(payload)))
+    assert len(got) == len(ODD) + 1
+    for r in got:
+        assert (r["n_bytes"], r["payload_bytes"], r["payload_sha256"], r["tail_crc32"], r["feature"]) in want[r["doc_id"]]
+    assert len({(r["media_sha256"], r["media_bytes"]) for r in got if r["doc_id"] == 3}) == 1
+
+
+WIDE = [2**60 + 1, 2**60 + 2, -5, None, 2**63 - 1, -(2**63)]
+
+
+def test_wide_ids_beside_null(spark, tmp_path):
+    """Ids of all 64 bits stay what they are in every operator that passes them through Python."""
+    body = "same payload " * 100
+    pages = spark.createDataFrame([(i, "u", body) for i in WIDE], "page_id long, url string, html string")
+    path = scratch_path(spark, "warc")
+    warc.write(pages, path)
+    got = warc.read(spark, path).collect()
+    assert sorted((r["page_id"] is None, r["page_id"] or 0, r["refers_to"]) for r in got if r["record_type"] == "revisit") == sorted((i is None, i or 0, 2**63 - 1) for i in WIDE if i != 2**63 - 1)
+    assert [r["page_id"] for r in got if r["record_type"] == "response"] == [2**63 - 1]
+    d = docs(spark, [(i, f"text {n} " * 30) for n, i in enumerate(WIDE)])
+    same = lambda rows: sorted(repr(r["doc_id"]) for r in rows) == sorted(map(repr, WIDE))
+    assert same(packing.pack(d).collect())
+    assert same(digest.digests(d).collect())
+    d.write.parquet(f"{tmp_path}/wide")
+    out, _ = tokens.training_order(spark, f"{tmp_path}/wide", length=512)
+    assert same(tokens.read_shards(spark, out, 512).collect())
+    order = digest.digests(d).collect()
+    text = {i: f"text {n} " * 30 for n, i in enumerate(WIDE)}
+    falling = [2**63 - 1, 2**60 + 2, 2**60 + 1, -5, -(2**63), None]
+    for i, n in zip(falling, falling[1:] + falling[:1], strict=True):
+        made = digest.edited(text[i], text[n])
+        assert next(r for r in order if r["doc_id"] == i)["edited_sha256"] == hashlib.sha256(made.encode()).hexdigest()
 
 
 # ------------------------------------------------------------------------------------------------------- digests
