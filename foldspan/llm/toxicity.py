@@ -1,11 +1,15 @@
 """Toxicity by class-conditional Kneser-Ney models.
 
-Two interpolated Kneser-Ney models of the letters of words, one of toxic and one of ordinary labelled documents, keep
-their own counts for the two longest orders.  Below, both back off to the same continuation counts, taken from the
-words of all documents, so an expression rare in either class is smoothed alike and its odds come from what the class
-models do know.  A text is judged by log-likelihood ratios normalised by its length in words: of the whole text, of what
-speaks for toxic in it, of its most suspicious words, a few or a share of all, and of its most suspicious stretches of consecutive words; a logistic curve fitted on labelled documents that the models have not seen turns them
-into a score.  Each class gives at most MOST_PER_CLASS documents to the fit; everything else covers all rows.
+A text is read as its words, one space between them, and modelled letter by letter.  Two interpolated Kneser-Ney models, one
+of toxic and one of ordinary labelled documents, keep their own counts for the two longest orders; their n-grams run
+across words.  Below, both back off to the same continuation counts, taken from all documents, so an expression rare in either
+class is smoothed alike and its odds come from what the class models do know.  A text is judged by the difference of its two
+log-likelihoods, normalised by length: of the whole text, of what speaks for toxic in it, of its most suspicious words, a few
+or a share of all, and of its most suspicious stretches of consecutive words.  A logistic curve fitted on labelled documents
+that the models have not seen turns these into a score.  Each class gives at most MOST_PER_CLASS documents to the fit; everything else covers
+all rows.
+
+n-grams are 64-bit hashes, tables are sorted arrays, and a batch of texts is scored by the different n-grams it holds.
 
 Null and empty texts have the score of a text with no evidence.  With one class or no labelled row every score is the
 prior of the toxic class.
@@ -13,16 +17,11 @@ prior of the toxic class.
 
 from __future__ import annotations
 
-import math
 import re
-from array import array
-from bisect import bisect_left
-from collections import Counter, defaultdict
-from dataclasses import dataclass, field
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -35,71 +34,88 @@ ORDER, OWN = 5, 2  # letters in an n-gram; the longest orders with counts of the
 DISCOUNT = 0.75
 START, END = "\x02", "\x03"
 WORD = re.compile(r"[^\W\d_]+")
-#: Evidence of a text: two means over its words, over its most suspicious FEW words, over the SHARES of them, and over its
-#: most suspicious STRETCHES of so many consecutive words.
+#: Evidence of a text: two means over its words, over its most suspicious FEW words, over the SHARES of them (one in so many),
+#: and over its most suspicious STRETCHES of so many consecutive words.
 FEW, SHARES, STRETCHES = (1, 3), (50, 20), (4, 16)
 WIDTH = 2 + len(FEW) + len(SHARES) + len(STRETCHES)
-#: Entries of a worker's caches; a full one starts anew.
-MOST_CACHED = 300_000
+#: Letters that are worked on at once, and n-grams that a task remembers to have sent.
+CHUNK, MOST_KNOWN = 1 << 20, 1 << 20
 
 
 def words(text: str | None) -> list[str]:
     return WORD.findall((text or "").lower())
 
 
-def grams(word: str, n: int) -> list[str]:
-    """The n-grams of a word, one ending at each letter and at its end."""
-    padded = START * (n - 1) + word + END
-    return [padded[i : i + n] for i in range(len(word) + 1)]
+# -------------------------------------------------------------------------------------------------------- n-grams
+
+
+def letters(texts: list) -> tuple[np.ndarray, np.ndarray]:
+    """(letters of all texts, sizes): each text is its words with one space between, behind ORDER - 1 starts and before an end;
+    a text without words is nothing."""
+    found = [" ".join(words(t)) for t in texts]
+    parts = [START * (ORDER - 1) + t + END if t else "" for t in found]
+    return np.frombuffer("".join(parts).encode("utf-32-le", "surrogatepass"), "<u4"), np.array([len(p) for p in parts], np.int64)
+
+
+def grams(codes: np.ndarray, most: int = ORDER) -> list[np.ndarray]:
+    """Entry k: hashes of the k letters up to each place, k = 0 .. most (hashes that reach over the front are of no use)."""
+    with np.errstate(over="ignore"):
+        m = (codes.astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15)
+        m = (m ^ (m >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+        m ^= m >> np.uint64(29)
+        out, weight = [np.zeros(len(m), np.uint64)], np.uint64(1)
+        for k in range(1, most + 1):
+            h = out[-1].copy()
+            h[k - 1 :] += m[: len(m) - k + 1] * weight
+            out.append(h)
+            weight *= np.uint64(0xBF58476D1CE4E5B9)
+    return out
+
+
+def places(sizes: np.ndarray) -> np.ndarray:
+    """Where a letter or an end is predicted: all but the starts."""
+    begin = np.cumsum(sizes) - sizes
+    inside = np.arange(int(sizes.sum())) - np.repeat(begin, sizes)
+    return np.flatnonzero(inside >= ORDER - 1)
+
+
+def hash_of(gram: str) -> int:
+    """The hash of one n-gram."""
+    return int(grams(np.frombuffer(gram.encode("utf-32-le"), "<u4"), len(gram))[len(gram)][-1]) if gram else 0
 
 
-class Packed:
-    """A mapping from strings to numbers in two flat arrays, sorted by XXH64 of the key: 16 bytes an entry."""
+# ---------------------------------------------------------------------------------------------------------- models
 
-    def __init__(self, held: dict):
-        keys = np.fromiter((xxhash.xxh64_intdigest(k.encode("utf-8", "surrogatepass")) for k in held), np.uint64, len(held))
-        order = np.argsort(keys)
-        self.keys = array("Q", keys[order].tobytes())
-        self.values = array("q", np.fromiter(held.values(), np.int64, len(held))[order].tobytes())
 
-    def get(self, key: str, default=None):
-        h = xxhash.xxh64_intdigest(key.encode("utf-8", "surrogatepass"))
-        at = bisect_left(self.keys, h)
-        return self.values[at] if at < len(self.keys) and self.keys[at] == h else default
+class Table:
+    """Numbers by 64-bit key, in sorted arrays."""
 
-    def __getitem__(self, key: str) -> int:
-        got = self.get(key)
-        if got is None:
-            raise KeyError(key)
-        return got
+    def __init__(self, keys: np.ndarray, *values: np.ndarray):
+        keys = np.asarray(keys, np.int64).view(np.uint64)
+        order = np.argsort(keys, kind="stable")
+        self.keys, self.values = keys[order], [np.asarray(v, np.int64)[order].astype(np.float64 if len(values) > 1 else np.int64) for v in values]
+
+    def get(self, keys: np.ndarray) -> list[np.ndarray]:
+        """The values of each key, 0 where there are none."""
+        if not len(self.keys):
+            return [np.zeros(len(keys)) for _ in self.values]
+        at = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
+        hit = self.keys[at] == keys
+        return [np.where(hit, v[at], 0) for v in self.values]
 
 
 @dataclass
 class Level:
-    """Counts of one order: of each n-gram, and of each context their sum and the number of different ones."""
-
-    count: dict = field(default_factory=dict)
-    total: dict = field(default_factory=dict)
-    kinds: dict = field(default_factory=dict)
-
-    @classmethod
-    def of(cls, count: dict) -> Level:
-        out = cls(dict(count), defaultdict(int), defaultdict(int))
-        for g, n in count.items():
-            out.total[g[:-1]] += n
-            out.kinds[g[:-1]] += 1
-        out.total, out.kinds = dict(out.total), dict(out.kinds)
-        return out
+    """One order: the count of each n-gram; for each context the sum of counts and the number of different n-grams."""
 
-    def packed(self) -> Level:
-        return Level(Packed(self.count), Packed(self.total), Packed(self.kinds))
+    count: Table
+    context: Table
 
-    def mixed(self, gram: str, lower: float) -> float:
-        """Interpolated probability of the last letter; an unseen context leaves it to the lower order."""
-        total = self.total.get(gram[:-1])
-        if not total:
-            return lower
-        return (max(self.count.get(gram, 0) - DISCOUNT, 0.0) + DISCOUNT * self.kinds[gram[:-1]] * lower) / total
+    def mixed(self, gram: np.ndarray, context: np.ndarray, lower: np.ndarray) -> np.ndarray:
+        """Interpolated probability of the last letters; an unseen context leaves it to the lower order."""
+        (n,), (total, kinds) = self.count.get(gram), self.context.get(context)
+        with np.errstate(divide="ignore", invalid="ignore"):
+            return np.where(total > 0, (np.maximum(n - DISCOUNT, 0.0) + DISCOUNT * kinds * lower) / total, lower)
 
 
 @dataclass
@@ -108,115 +124,132 @@ class Model:
     shared: list  # Levels of the lower orders, longest first
     letters: int
     weights: np.ndarray | None = None
-    memo: dict = field(default_factory=dict)
-    seen: dict = field(default_factory=dict)
 
-    def __getstate__(self):
-        return self.__dict__ | {"memo": {}, "seen": {}}
-
-    def letter_odds(self, gram: str) -> float:
-        p = 1.0 / (self.letters + 1)
-        for k, level in zip(range(1, len(self.shared) + 1), reversed(self.shared), strict=True):
-            p = level.mixed(gram[-k:], p)
-        out = []
+    def odds(self, codes: np.ndarray, at: np.ndarray) -> np.ndarray:
+        """Log-likelihood ratio, toxic to ordinary, of the letter at each place given those before it."""
+        if not len(at):
+            return np.zeros(0)
+        h = grams(codes)
+        _, one, back = np.unique(h[ORDER][at], return_index=True, return_inverse=True)
+        here = at[one]
+        p = np.full(len(here), 1.0 / (self.letters + 1))
+        for k, level in enumerate(reversed(self.shared), 1):
+            p = level.mixed(h[k][here], h[k - 1][here - 1], p)
+        logs = []
         for levels in self.own:
             q = p
-            for k, level in zip(range(ORDER - len(levels) + 1, ORDER + 1), reversed(levels), strict=True):
-                q = level.mixed(gram[-k:], q)
-            out.append(q)
-        return math.log(out[1]) - math.log(out[0])
-
-    def word_odds(self, word: str) -> float:
-        """Log-likelihood ratio of a word."""
-        got = self.seen.get(word)
-        if got is None:
-            total = 0.0
-            for g in grams(word, ORDER):
-                v = self.memo.get(g)
-                if v is None:
-                    if len(self.memo) > MOST_CACHED:
-                        self.memo.clear()
-                    v = self.memo[g] = self.letter_odds(g)
-                total += v
-            if len(self.seen) > MOST_CACHED:
-                self.seen.clear()
-            got = self.seen[word] = total
-        return got
-
-    def evidence(self, text: str | None) -> list[float]:
-        """WIDTH log-likelihood ratios, each normalised by the number of words it covers."""
-        found, seen = words(text), self.seen
-        n = len(found)
-        if not n:
-            return [0.0] * WIDTH
-        odds = np.array([seen[w] if w in seen else self.word_odds(w) for w in found])
-        rising, run = np.sort(odds), np.r_[0.0, np.cumsum(odds)]
-        best = np.cumsum(rising[::-1]).tolist()  # sums of the 1, 2, .. most suspicious words
-        speaking = n - int(np.searchsorted(rising, 0.0, "right"))
-        few = [best[min(k, n) - 1] / k for k in FEW]
-        shares = [best[k - 1] / k for k in (max(1, n // s) for s in SHARES)]
-        stretches = [float((run[k:] - run[:-k]).max() if n > k else run[-1]) / k for k in STRETCHES]
-        return [best[-1] / n, best[speaking - 1] / n if speaking else 0.0, *few, *shares, *stretches]
+            for k, level in enumerate(reversed(levels), ORDER - len(levels) + 1):
+                q = level.mixed(h[k][here], h[k - 1][here - 1], q)
+            logs.append(np.log(q))
+        return (logs[1] - logs[0])[back]
+
+    def evidence(self, texts: list) -> np.ndarray:
+        """WIDTH log-likelihood ratios of each text, each normalised by the number of words it covers."""
+        out = np.zeros((len(texts), WIDTH))
+        at, held = 0, 0
+        for i, t in enumerate([*texts, None]):
+            if i == len(texts) or (held and held + len(t or "") > CHUNK):
+                out[at:i] = self._evidence(texts[at:i])
+                at, held = i, 0
+            held += len(t or "")
+        return out
+
+    def _evidence(self, texts: list) -> np.ndarray:
+        codes, sizes = letters(texts)
+        at = places(sizes)
+        out = np.zeros((len(texts), WIDTH))
+        if not len(at):
+            return out
+        odds = self.odds(codes, at)
+        # A word's odds are those of its letters and of the space or end behind it.
+        last = np.flatnonzero((codes[at] == ord(" ")) | (codes[at] == ord(END)))
+        by_word = np.add.reduceat(odds, np.r_[0, last[:-1] + 1])
+        ends = np.searchsorted(last, np.cumsum(np.maximum(sizes - (ORDER - 1), 0)))  # words up to the end of each text
+        for i, (a, b) in enumerate(zip(np.r_[0, ends[:-1]].tolist(), ends.tolist(), strict=True)):
+            if a < b:
+                out[i] = summary(by_word[a:b])
+        return out
 
     def probability(self, x: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-np.clip(np.c_[np.ones(len(x)), x] @ self.weights, -30, 30)))
 
 
-def continuation(kinds) -> dict:
-    """Different n-grams -> for each (n-1)-gram at their end, the number of different letters before it."""
-    return Counter(g[1:] for g in kinds)
+def summary(odds: np.ndarray) -> list[float]:
+    """The evidence in the log-likelihood ratios of the words of a text."""
+    n = len(odds)
+    rising, run = np.sort(odds), np.r_[0.0, np.cumsum(odds)]
+    best = np.cumsum(rising[::-1])  # sums of the 1, 2, .. most suspicious words
+    speaking = n - int(np.searchsorted(rising, 0.0, "right"))
+    few = [best[min(k, n) - 1] / k for k in FEW]
+    shares = [best[k - 1] / k for k in (max(1, n // s) for s in SHARES)]
+    stretches = [float((run[k:] - run[:-k]).max() if n > k else run[-1]) / k for k in STRETCHES]
+    return [run[-1] / n, best[speaking - 1] / n if speaking else 0.0, *few, *shares, *stretches]
+
+
+# -------------------------------------------------------------------------------------------------------- counting
 
+def _described(h: list[np.ndarray], at: np.ndarray, most: int) -> dict:
+    """For n-grams at some places, from order ``most`` down: gramK, the hash of the last K letters, and ctxK, that of its context."""
+    return {f"{what}{k}": (h[k][at] if what == "gram" else h[k - 1][at - 1]).view(np.int64) for k in range(most, 0, -1) for what in ("gram", "ctx")}
 
-def own_levels(top: dict) -> list[Level]:
-    """Counts of the longest n-grams of one class -> its levels: those, then continuation counts."""
-    levels, kinds = [Level.of(top)], set(top)
-    for _ in range(OWN - 1):
-        levels.append(Level.of(continuation(kinds)))
-        kinds = {g[1:] for g in kinds}
-    return levels
 
+def _columns(most: int) -> str:
+    return ", ".join(f"gram{k} long, ctx{k} long" for k in range(most, 0, -1))
 
-def corpus_kinds(docs: DataFrame, n: int) -> DataFrame:
-    """The different n-grams of letters in the words of all documents, one row each (gram)."""
+
+def class_counts(sample: DataFrame) -> DataFrame:
+    """(y, text) -> y, the columns of each n-gram of ORDER letters, n."""
+
+    def run(batches):
+        for b in batches:
+            for y, g in b.groupby("y"):
+                codes, sizes = letters(g["text"].tolist())
+                at = places(sizes)
+                if len(at):
+                    h = grams(codes)
+                    _, one, n = np.unique(h[ORDER][at], return_index=True, return_counts=True)
+                    yield pd.DataFrame({"y": int(y), **_described(h, at[one], ORDER), "n": n})
+
+    names = [c.split()[0] for c in _columns(ORDER).split(", ")]
+    return sample.select("y", "text").mapInPandas(run, f"y int, {_columns(ORDER)}, n long").groupBy("y", *names).agg(F.sum("n").alias("n"))
+
+
+def corpus_kinds(docs: DataFrame) -> DataFrame:
+    """The different n-grams one letter longer than the shared orders in all documents, one row each."""
+    longest = ORDER - OWN + 1
 
     def run(batches):
-        known, found = set(), set()
+        known = np.zeros(0, np.uint64)
         for b in batches:
-            for t in b["text"].tolist():
-                new = set(words(t)) - known
-                known |= new
-                for w in new:
-                    found.update(grams(w, n))
-            if len(known) > MOST_CACHED:
-                known.clear()
-            if len(found) > MOST_CACHED:
-                yield pd.DataFrame({"gram": pd.Series(list(found), dtype=object)})
-                found = set()
-        yield pd.DataFrame({"gram": pd.Series(list(found), dtype=object)})
-
-    return docs.select("text").mapInPandas(run, "gram string").distinct()
-
-
-def shared_levels(docs: DataFrame, needed: list[set]) -> list[Level]:
-    """Continuation counts of the lower orders over all documents, longest first.
-
-    ``needed`` holds, for each order, the n-grams of the labelled sample; only their counts and those of their contexts
-    come to the driver, so what is collected is bounded by the sample while the counts cover the corpus.
-    """
-    longest = ORDER - OWN
-    spark = docs.sparkSession
-    kinds = pin(corpus_kinds(docs, longest + 1))
-    levels = []
-    for k, want in zip(range(longest, 0, -1), needed, strict=True):
-        counted = kinds.select(F.expr(f"right(gram, {k + 1})").alias("gram")).distinct().groupBy(F.expr(f"right(gram, {k})").alias("gram")).agg(F.count(F.lit(1)).alias("n"))
-        by_context = counted.groupBy(F.expr(f"left(gram, {k - 1})").alias("context")).agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("kinds"))
-        asked = F.broadcast(spark.createDataFrame([(g,) for g in sorted(want)] or [("",)], "gram string"))
-        contexts = F.broadcast(spark.createDataFrame([(c,) for c in sorted({g[:-1] for g in want})] or [("",)], "context string"))
-        level = Level({r[0]: r[1] for r in counted.join(asked, "gram").collect()})
-        for c, total, n in by_context.join(contexts, "context").collect():
-            level.total[c], level.kinds[c] = total, n
-        levels.append(level)
-    return levels
+            codes, sizes = letters(b["text"].tolist())
+            at = places(sizes)
+            if not len(at):
+                continue
+            h = grams(codes, longest)
+            kinds, one = np.unique(h[longest][at], return_index=True)
+            new = ~np.isin(kinds, known, assume_unique=True)
+            if new.any():
+                yield pd.DataFrame(_described(h, at[one[new]], longest))
+                known = np.union1d(known, kinds) if len(known) < MOST_KNOWN else kinds
+
+    return docs.select("text").mapInPandas(run, _columns(longest)).dropDuplicates([f"gram{longest}"])
+
+
+def _level(counted: DataFrame, k: int, asked: DataFrame | None = None) -> Level:
+    """``counted``: (gramK, ctxK, n) one row for each n-gram of K letters."""
+    contexts = counted.groupBy(f"ctx{k}").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("kinds"))
+    if asked is not None:
+        contexts = contexts.join(F.broadcast(asked.select(f"ctx{k}").distinct()), f"ctx{k}")
+        counted = counted.join(F.broadcast(asked.select(f"gram{k}").distinct()), f"gram{k}")
+    g, c = counted.select(f"gram{k}", "n").toPandas(), contexts.select(f"ctx{k}", "total", "kinds").toPandas()
+    return Level(Table(g[f"gram{k}"], g["n"]), Table(c[f"ctx{k}"], c["total"], c["kinds"]))
+
+
+def continuation(kinds: DataFrame, k: int) -> DataFrame:
+    """Different n-grams of K + 1 letters -> (gramK, ctxK, n): for each n-gram at their end the number of letters before it, and what
+    lower orders need."""
+    lower = [f"{w}{j}" for j in range(k, 0, -1) for w in ("gram", "ctx")]
+    return kinds.groupBy(*lower).agg(F.count(F.lit(1)).alias("n"))
 
 
 def fit_curve(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1e-2) -> np.ndarray:
@@ -236,41 +269,32 @@ def fit_curve(x: np.ndarray, y: np.ndarray, steps: int = 60, ridge: float = 1e-2
 
 
 def train(docs: DataFrame, labels: DataFrame, most_per_class: int = MOST_PER_CLASS) -> Model:
+    """What comes to the driver is bounded by the sample: its own n-grams, and of the counts over all documents those of n-grams
+    and contexts that the sample holds."""
     small_batches(docs.sparkSession)
     rows = training_rows(docs, labels, "toxic", FOLDS, HELD_OUT, most_per_class)
     # A third of the sample is kept back from the models and fits the curve.
     part = (F.xxhash64("doc_id", F.lit("part")) % 3 == 0).alias("curve")
     sample = pin(rows.select("doc_id", "y", part, "text"))
-
-    def count(batches):
-        for b in batches:
-            for y, g in b.groupby("y"):
-                seen, c = Counter(), Counter()
-                for t in g["text"].tolist():
-                    seen.update(words(t))
-                for w, n in seen.items():
-                    for x in grams(w, ORDER):
-                        c[x] += n
-                yield pd.DataFrame({"y": int(y), "gram": pd.Series(list(c), dtype=object), "n": list(c.values())})
-
-    counted = pin(sample.where(~F.col("curve")).select("y", "text").mapInPandas(count, "y int, gram string, n long").groupBy("y", "gram").agg(F.sum("n").alias("n")))
-    own, seen = [], set()
-    for y in (0, 1):  # one class at a time is held as strings
-        got = counted.where(F.col("y") == y).select("gram", "n").toPandas()
-        levels = own_levels(dict(zip(got["gram"].tolist(), got["n"].tolist(), strict=True)))
-        seen.update(levels[-1].count)
-        own.append([level.packed() for level in levels])
-        del got, levels
-    needed = []
-    for _ in range(ORDER - OWN):
-        seen = {g[1:] for g in seen}
-        needed.append(seen)
-    model = Model(own, [level.packed() for level in shared_levels(docs, needed)], max(1, len(needed[-1])))
+    counted = pin(class_counts(sample.where(~F.col("curve"))))
+    own: list[list[Level]] = []
+    for y in (0, 1):
+        mine, levels = counted.where(F.col("y") == y).drop("y"), []
+        for k in range(ORDER, ORDER - OWN, -1):
+            mine = mine if k == ORDER else continuation(mine, k)
+            levels.append(_level(mine, k))
+        own.append(levels)
+    shared, kinds = [], pin(corpus_kinds(docs))
+    asked = pin(counted.select(*[f"{w}{k}" for k in range(ORDER - OWN, 0, -1) for w in ("gram", "ctx")]).distinct())
+    for k in range(ORDER - OWN, 0, -1):
+        kinds = continuation(kinds, k)
+        shared.append(_level(kinds, k, asked))
+    model = Model(own, shared, max(1, len(shared[-1].count.keys)))
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def gather(batches):
         for b in batches:
-            yield pd.DataFrame({"y": b["y"], "x": [held.value.evidence(t) for t in b["text"].tolist()]})
+            yield pd.DataFrame({"y": b["y"], "x": held.value.evidence(b["text"].tolist()).tolist()})
 
     got = sample.where("curve").select("y", "text").mapInPandas(gather, "y int, x array<double>").toPandas()
     x = np.array(got["x"].tolist(), dtype=np.float64).reshape(-1, WIDTH)
@@ -285,9 +309,7 @@ def score(spark: SparkSession, model: Model, text: Column) -> Column:
     held = spark.sparkContext.broadcast(model)
 
     def run(texts: pd.Series) -> pd.Series:
-        m = held.value
-        x = np.array([m.evidence(t) for t in texts.tolist()], dtype=np.float64).reshape(-1, WIDTH)
-        return pd.Series(m.probability(x))
+        return pd.Series(held.value.probability(held.value.evidence(texts.tolist())))
 
     return F.pandas_udf(run, "double")(text)
 

@@ -288,7 +288,7 @@ def test_pipeline_by_brute_force(spark):
     first = corpus_pipeline.not_toxic(spark, d, sf)
     assert first.columns == d.columns
     model = toxicity.train(d, lab)
-    want = {i for i, r in rows.items() if model.probability(np.array([model.evidence(r["text"])]))[0] < 0.3}
+    want = {i for i, r in rows.items() if model.probability(model.evidence([r["text"]]))[0] < 0.3}
     assert {r["doc_id"] for r in first.select("doc_id").collect()} == want
     path = scratch_path(spark, "stage")
     first.write.parquet(path)

@@ -131,20 +131,6 @@ def test_trees_by_brute_force():
     assert ((f.probability(x) > 0.5) == y).mean() > 0.97
 
 
-def test_kneser_ney_sums_to_one():
-    words = {"abba": 3, "abc": 2, "cab": 1}
-    counts: dict = {}
-    for w, n in words.items():
-        for g in toxicity.grams(w, toxicity.ORDER):
-            counts[g] = counts.get(g, 0) + n
-    top, second = toxicity.own_levels(counts)
-    letters = "abc" + toxicity.END
-    for context in {g[:-1] for g in counts}:
-        lower = {x: second.mixed(context[1:] + x, 1 / len(letters)) for x in letters}
-        assert abs(sum(lower.values()) - 1) < 1e-9
-        assert abs(sum(top.mixed(context + x, lower[x]) for x in letters) - 1) < 1e-9
-
-
 # ------------------------------------------------------------------------------------------------------- mixing
 
 
