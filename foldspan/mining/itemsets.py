@@ -47,10 +47,17 @@ def frequent_itemsets(pairs: DataFrame, min_support: float, max_len: int | None
     return out.withColumn("support", F.col("count") / F.lit(float(total or 1)))
 
 
-def rules(itemsets: DataFrame, min_confidence: float) -> DataFrame:
-    """(antecedent, consequent, support, confidence, lift) with one item on the right."""
+def rules(itemsets: DataFrame, min_confidence: float, wide: bool = False) -> DataFrame:
+    """(antecedent, consequent, support, confidence, lift): one item on the right, or any part of the set if ``wide``, which
+    is 2^size - 2 rules of a set before the confidence is looked at."""
     s = itemsets.select("items", "support", "size")
-    split = s.where("size > 1").select("items", "support", F.explode("items").alias("right")).withColumn("antecedent", F.array_remove("items", F.col("right"))).withColumn("consequent", F.array("right"))
+    split = s.where("size > 1")
+    if wide:
+        parts = split.select("items", "support", F.explode(F.expr("sequence(1L, shiftleft(1L, size) - 2)")).alias("mask"))
+        side = "filter(items, (v, i) -> (shiftright(mask, i) & 1) = {})"
+        split = parts.select("items", "support", F.expr(side.format(1)).alias("antecedent"), F.expr(side.format(0)).alias("consequent"))
+    else:
+        split = split.select("items", "support", F.explode("items").alias("right")).withColumn("antecedent", F.array_remove("items", F.col("right"))).withColumn("consequent", F.array("right"))
     left = s.select(F.col("items").alias("antecedent"), F.col("support").alias("sl"))
     right = s.select(F.col("items").alias("consequent"), F.col("support").alias("sr"))
     out = split.join(left, "antecedent").join(right, "consequent")

@@ -14,7 +14,9 @@ from dataclasses import dataclass, field
 from enum import Enum
 
 WORD = r"[A-Za-z_][A-Za-z0-9_]*"
-TOKEN = re.compile(rf"'(?:[^']|'')*'|{WORD}(?=\s*\()|{WORD}(?:\.(?:{WORD}|\*))?|\d+(?:\.\d+)?|<=|>=|<>|!=|==|\|\||.", re.S)
+QUOTED = r"""'(?:[^'\\]|\\.|'')*'|"(?:[^"\\]|\\.|"")*"|`[^`]*`"""
+NUMBER = r"\d+(?:\.\d*)?(?:[eE][+-]?\d+)?(?:BD|bd|[LSYDFlsydf])?\b"
+TOKEN = re.compile(rf"{QUOTED}|{WORD}(?=\s*\()|{WORD}(?:\.(?:{WORD}|\*))?|{NUMBER}|<=>|<=|>=|<>|!=|==|\|\||->|\s+|.", re.S)
 
 
 class SpecError(ValueError):
@@ -50,7 +52,8 @@ def rename(sql: str, to: dict[str, str]) -> str:
 
 
 def squeeze(sql: str) -> str:
-    return re.sub(r"\s+", "", sql).lower()
+    """One spelling of an expression: its tokens, letter case and blanks aside.  Quoted text stays as it is."""
+    return " ".join(t if t[0] in "'\"`" else t.lower() for t in TOKEN.findall(sql) if not t.isspace())
 
 
 @dataclass(frozen=True)
@@ -118,6 +121,10 @@ class Traits:
     combine: dict[str, tuple[str, str]] = field(default_factory=dict)
     mergeable: bool = False
     invertible: bool = False
+    #: Whether the revise phase, if there is one, says no more than that expired rows are taken out of sums again.
+    plain_revise: bool = True
+    #: Whether sums are exact (whole numbers, decimals), so that what was taken out leaves nothing behind.
+    exact: bool = True
 
 
 def analyse(spec: AggregateSpec) -> Traits:
@@ -138,7 +145,11 @@ def analyse(spec: AggregateSpec) -> Traits:
                 combine[f] = (how, part)
             break
     every = set(combine) == set(spec.fields)
-    return Traits(kind, combine, every, every and all(h == "sum" for h, _ in combine.values()))
+    sums = every and all(h == "sum" for h, _ in combine.values())
+    revise = {f: squeeze(sql) for f, sql in (spec.revise or {}).items()}
+    plain = not revise or sums and all(revise[f] in {squeeze(f"{f} + {g} - coalesce(sum(expired.{f}), {zero})") for zero in ("0", "0L", "0D")} for f, (_, g) in combine.items())
+    exact = all(re.match(r"(big|small|tiny)?int|long|decimal", kind_, re.I) for kind_ in spec.fields.values())
+    return Traits(kind, combine, every, sums, plain, exact)
 
 
 def _one_argument(sql: str) -> bool:

@@ -3,13 +3,14 @@
 native   grouped partial aggregates, or window functions; for specifications that merge
 delta    running sums and their difference at the window's edge; for those that invert
 frame    a moving window frame (re-aggregates the frame for each row)
+revise   the revise phase itself, row by row in Python over sorted partitions; for those that say something of their own
 fold     a higher-order fold over the ordered rows of a group or frame, held in one array
 udtf     an ordered table function in Python, one row at a time
 state    a stateful processor (see foldspan.streaming)
 recompute a self-join that aggregates every window from scratch
 
-native, delta and the block prefix are meant for any size; fold and udtf hold or walk one group in one task and refuse
-groups above ``max_group_rows``.
+native, delta and the block prefix are meant for any size.  fold holds a group in one task, so with a group above
+``max_group_rows`` the ordered rows go to udtf instead, which holds one state whatever the size of a group.
 """
 
 from __future__ import annotations
@@ -24,15 +25,21 @@ from foldspan.plans import prefix
 from foldspan.plans.pyeval import compile_sql
 
 MAX_GROUP_ROWS = 1_000_000
+#: Rows up to which a moving frame is cheaper than a difference of running sums, and rows of an array that a fold copies.
+SMALL_WINDOW, FOLD_ROWS = 32, 256
 COMBINE = {"sum": "sum({})", "min": "min({})", "max": "max({})", "every": "bool_and({})", "any": "bool_or({})"}
 
 
 def choose(spec: AggregateSpec, windows: WindowSpec | None = None) -> str:
-    """The cheapest lowering that keeps the meaning."""
+    """The cheapest lowering that keeps the meaning.  A revise phase that does more than take expired rows out is run as it
+    stands.  Sums of doubles move by frames, since what is taken out of them leaves a residue."""
     t = analyse(spec)
     if windows is None:
         return "native" if t.mergeable else "fold"
-    return "delta" if t.invertible else "frame" if t.mergeable else "fold"
+    if not t.plain_revise:
+        return "revise"
+    few = windows.rows is not None and windows.rows <= SMALL_WINDOW
+    return "delta" if t.invertible and t.exact and not few else "frame" if t.mergeable else "fold"
 
 
 def _outputs(results: dict[str, str]) -> list[Column]:
@@ -41,10 +48,9 @@ def _outputs(results: dict[str, str]) -> list[Column]:
     return [F.expr(sql).alias(name) for name, sql in results.items()]
 
 
-def _guard(df: DataFrame, keys: list[str], most: int) -> None:
-    big = df.groupBy(*keys).agg(F.count(F.lit(1)).alias("n__")).where(F.col("n__") > most).limit(1).collect()
-    if big:
-        raise SpecError(f"a group has {big[0]['n__']} rows, above {most}; state the steps as f + g(x), least, greatest, and, or to have them merge")
+def _fits(df: DataFrame, keys: list[str], most: int) -> bool:
+    """Whether no group has more than ``most`` rows."""
+    return df.groupBy(*keys).agg(F.count(F.lit(1)).alias("n__")).where(F.col("n__") > most).isEmpty()
 
 
 # ------------------------------------------------------------------------------------------------ whole groups
@@ -77,8 +83,9 @@ def apply_uda(df: DataFrame, spec: AggregateSpec, group_by: list[str] | None = N
         return parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1], allowMissingColumns=True)
     if lowering not in ("fold", "udtf"):
         raise SpecError(f"no lowering {lowering!r} for whole groups")
-    _guard(df, group_by, max_group_rows)
-    return (_fold if lowering == "fold" else _udtf)(df, spec, group_by, order_by)
+    if lowering == "fold" and _fits(df, group_by, max_group_rows):
+        return _fold(df, spec, group_by, order_by)
+    return _udtf(df, spec, group_by, order_by)
 
 
 def _running(df, spec, group_by, order_by, block, also) -> DataFrame:
@@ -116,7 +123,13 @@ def _fold_sql(spec: AggregateSpec, rows: str) -> str:
     given = f"if({rename(condition, new)}, {one}, slice({one}, 1, 0))"
     grow = lambda made, before: f"transform(array({made}), n -> named_struct({keep}, 'out', {before}))[0]"
     start = grow(_struct(spec, spec.init, first), given if spec.emit_on_init else f"slice({one}, 1, 0)")
-    return f"aggregate(slice({rows}, 2, size({rows})), {start}, (s, r) -> {grow(_struct(spec, spec.step, step), f'concat(s.out, {given})')})"
+    # What is emitted grows by copies, so rows are folded FOLD_ROWS at a time and the pieces are put together at the end.
+    state = ", ".join(f"'{f}', a.{f}" for f in spec.fields)
+    some = f"aggregate(c, named_struct({state}, 'out', slice(a.outs[0], 1, 0)), (s, r) -> {grow(_struct(spec, spec.step, step), f'concat(s.out, {given})')})"
+    opened = f"transform(array({start}), n -> named_struct({keep}, 'outs', array(n.out)))[0]"
+    rest = f"transform(sequence(2, size({rows}) + 1, {FOLD_ROWS}), i -> slice({rows}, i, {FOLD_ROWS}))"
+    done = f"aggregate({rest}, {opened}, (a, c) -> transform(array({some}), n -> named_struct({keep}, 'outs', concat(a.outs, array(n.out))))[0])"
+    return f"transform(array({done}), n -> named_struct({keep}, 'out', flatten(n.outs)))[0]"
 
 
 def _fold(df, spec, group_by, order_by) -> DataFrame:
@@ -163,11 +176,7 @@ def _udtf(df, spec, group_by, order_by) -> DataFrame:
     from pyspark.sql.functions import udtf
 
     sample = df.limit(0)
-    finish = sample.groupBy().agg(*[F.max(F.lit(None).cast(k)).alias(f) for f, k in spec.fields.items()])
-    out = {}
-    for results in (spec.finish, spec.emit[1] if spec.emit else None):
-        for field in finish.select(*_outputs(results)).schema if results else []:
-            out[field.name] = field.dataType
+    out = {field.name: field.dataType for results in (spec.finish, spec.emit[1] if spec.emit else None) for field in (_result_fields(df, spec, results) if results else [])}
     schema = T.StructType([sample.schema[k] for k in group_by] + [T.StructField(k, v) for k, v in out.items()])
     columns, keys, names = list(spec.columns), list(group_by), list(out)
 
@@ -204,9 +213,12 @@ def windowed(df: DataFrame, spec: AggregateSpec, window: WindowSpec, order_by: l
     ``order_by`` starts with the time column and should be a total order.  Time windows take rows equal in time together,
     as SQL ranges do.  ``block`` is for windows without partitions or with hot ones: a unit of time, or for count windows an
     expression, that cuts the order into blocks (see ``plans.prefix``), so that no task holds a whole partition; rows
-    equal in time then enter one by one in ``order_by``.
+    equal in time then enter one by one in ``order_by``.  'revise' is what streams do: rows enter one by one, those equal in
+    time too, and the revise phase sees the rows that leave.
     """
-    traits, strategy = analyse(spec), strategy or choose(spec, window)
+    traits, strategy = analyse(spec), strategy or ("delta" if block is not None and analyse(spec).invertible and analyse(spec).plain_revise else choose(spec, window))
+    if strategy in ("delta", "frame", "recompute") and not traits.plain_revise:
+        raise SpecError(f"{spec.name} has a revise phase of its own, which only the revise strategy runs")
     keep = list(keep or df.columns)
     if isinstance(block, str):
         unit = block
@@ -216,6 +228,8 @@ def windowed(df: DataFrame, spec: AggregateSpec, window: WindowSpec, order_by: l
         raise SpecError(f"{spec.name} cannot take expired rows out again")
     if strategy in ("delta", "frame", "recompute") and not traits.mergeable:
         raise SpecError(f"{spec.name} does not merge; use the fold strategy")
+    if strategy == "revise":
+        return _revised(rows, spec, window, order_by, keep)
     if window.rows:
         done = _count_window(rows, spec, window, order_by, strategy, block)
         full = F.col("in_window") >= window.rows
@@ -286,6 +300,54 @@ def _span_window(rows, spec, window, order_by, strategy, block=None) -> DataFram
     return both.withColumns(held | {"in_window": F.sum("one__").over(upto)}).where("gone__ = 0").withColumns(first)
 
 
+def _revised(rows, spec, window, order_by, keep) -> DataFrame:
+    """The phases themselves over each partition in order: a task keeps one window of rows and a state, as a stream does."""
+    from foldspan.streaming.processors import WindowRun, _plain
+
+    by, at = list(window.partition_by), order_by[0]
+    outputs = _result_fields(rows, spec, spec.window_result)
+    columns = list(dict.fromkeys([*keep, *by, *spec.columns]))
+    schema = T.StructType([rows.schema[c] for c in keep] + [T.StructField("in_window", T.LongType())] + outputs)
+    names = [f.name for f in outputs]
+
+    def run(batches):
+        import pyarrow as pa
+
+        run_, key, base, buffer, state = WindowRun(spec, window), None, 0, [], {}
+        for b in batches:
+            kept, inside, results = [], [], []
+            values = {c: b.column(c).to_pylist() for c in dict.fromkeys([*by, *spec.columns, at])}
+            for i in range(b.num_rows):
+                now = tuple(values[c][i] for c in by)
+                if now != key:
+                    key, base, buffer, state = now, 0, [], {}
+                buffer.append({c.lower(): _plain(values[c][i]) for c in spec.columns} | {"__at": values[at][i]})
+                got = run_.push(state, buffer, base)
+                if state["start"] > base:
+                    del buffer[: state["start"] - base]
+                    base = state["start"]
+                if got is not None:
+                    kept.append(i)
+                    inside.append(got["in_window"])
+                    results.append(got)
+            same = b.select(keep).take(pa.array(kept, pa.int64()))
+            made = [pa.array(inside, pa.int64()), *[pa.array([r[n] for r in results], t) for n, t in zip(names, kinds, strict=True)]]
+            yield pa.RecordBatch.from_arrays([*same.columns, *made], [*keep, "in_window", *names])
+
+    from pyspark.sql.pandas.types import to_arrow_type
+
+    kinds = [to_arrow_type(f.dataType) for f in outputs]
+    dealt = rows.select(*dict.fromkeys([*columns, *order_by]))
+    dealt = dealt.repartition(*by) if by else dealt.coalesce(1)
+    return dealt.sortWithinPartitions(*by, *order_by).mapInArrow(run, schema)
+
+
+def _result_fields(df: DataFrame, spec: AggregateSpec, results: dict[str, str]) -> list:
+    """The types that outputs over the state have."""
+    state = df.limit(0).groupBy().agg(*[F.max(F.lit(None).cast(k)).alias(f) for f, k in spec.fields.items()] or [F.count(F.lit(1))])
+    return list(state.select(*_outputs(results)).schema)
+
+
 def _recompute(rows, spec, window, order_by) -> DataFrame:
     """Every window from scratch, by a self-join; the measure of what deltas save."""
     traits, by = analyse(spec), list(window.partition_by)

@@ -29,7 +29,7 @@ VALUE = "CAST(value AS DECIMAL(18,2))"
 
 @query("uda_mean", f"SELECT round(CAST(sum({VALUE}) AS DOUBLE) / count(value), 6) AS mean_value FROM events")
 def _(spark, sf):
-    return rounded(apply_uda(table(spark, sf, "events"), lib.mean("value", "mean_value")), "mean_value")
+    return rounded(apply_uda(table(spark, sf, "events"), lib.mean("value", "mean_value", exact=2)), "mean_value")
 
 
 BY_TYPE = f"SELECT event_type, round(CAST(sum({VALUE}) AS DOUBLE) / count(value), 6) AS mean_value FROM events GROUP BY event_type"
@@ -37,17 +37,17 @@ BY_TYPE = f"SELECT event_type, round(CAST(sum({VALUE}) AS DOUBLE) / count(value)
 
 @query("uda_mean_by_type", BY_TYPE)
 def _(spark, sf):
-    return rounded(apply_uda(table(spark, sf, "events"), lib.mean("value", "mean_value"), ["event_type"]), "mean_value")
+    return rounded(apply_uda(table(spark, sf, "events"), lib.mean("value", "mean_value", exact=2), ["event_type"]), "mean_value")
 
 
 @query("uda_mean_fold", BY_TYPE)
 def _(spark, sf):
-    return rounded(apply_uda(table(spark, sf, "events"), lib.mean("value", "mean_value"), ["event_type"], TIME, "fold"), "mean_value")
+    return rounded(apply_uda(table(spark, sf, "events"), lib.mean("value", "mean_value", exact=2), ["event_type"], TIME, "fold"), "mean_value")
 
 
 @query("uda_mean_udtf", BY_TYPE)
 def _(spark, sf):
-    return rounded(apply_uda(table(spark, sf, "events"), lib.mean("value", "mean_value"), ["event_type"], TIME, "udtf"), "mean_value")
+    return rounded(apply_uda(table(spark, sf, "events"), lib.mean("value", "mean_value", exact=2), ["event_type"], TIME, "udtf"), "mean_value")
 
 
 @query("base_builtin_avg", BY_TYPE)
@@ -81,13 +81,13 @@ EVERY = f"""WITH r AS (SELECT row_number() OVER w AS seen, CAST(sum({VALUE}) OVE
 
 @query("uda_mean_every_200", EVERY.format(k=200) + " SELECT seen, round(m, 6) AS mean FROM e")
 def _(spark, sf):
-    return rounded(apply_uda(table(spark, sf, "events"), lib.mean_every("value", 200), order_by=TIME, block=by_day()), "mean")
+    return rounded(apply_uda(table(spark, sf, "events"), lib.mean_every("value", 200, exact=2), order_by=TIME, block=by_day()), "mean")
 
 
 @query("uda_mean_every_200_by_type", f"""SELECT event_type, seen, round(s / seen, 6) AS mean FROM (SELECT event_type, row_number() OVER w AS seen, CAST(sum({VALUE}) OVER w AS DOUBLE) AS s FROM events
     WINDOW w AS (PARTITION BY event_type ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)) WHERE seen % 200 = 0""")
 def _(spark, sf):
-    return rounded(apply_uda(table(spark, sf, "events"), lib.mean_every("value", 200), ["event_type"], TIME), "mean")
+    return rounded(apply_uda(table(spark, sf, "events"), lib.mean_every("value", 200, exact=2), ["event_type"], TIME), "mean")
 
 
 STABLE = " , d AS (SELECT seen, m, CASE WHEN abs(m - lag(m) OVER (ORDER BY seen)) <= 0.01 * abs(m) THEN 1 ELSE 0 END AS ok FROM e), t AS (SELECT seen, m, sum(ok) OVER (ORDER BY seen ROWS BETWEEN 1 PRECEDING AND CURRENT ROW) AS oks FROM d)"
@@ -97,8 +97,8 @@ STABLE = " , d AS (SELECT seen, m, CASE WHEN abs(m - lag(m) OVER (ORDER BY seen)
     round(abs(m - (SELECT CAST(sum({VALUE}) AS DOUBLE) / count(*) FROM events)), 6) AS error FROM t WHERE oks = 2 ORDER BY seen LIMIT 1""")
 def _(spark, sf):
     e = table(spark, sf, "events")
-    got = stop_when_stable(apply_uda(e, lib.mean_every("value", 50), order_by=TIME, block=by_day()), "seen", "mean")
-    final = apply_uda(e, lib.mean("value", "final")).crossJoin(e.agg(F.count(F.lit(1)).alias("n")))  # one row by one row
+    got = stop_when_stable(apply_uda(e, lib.mean_every("value", 50, exact=2), order_by=TIME, block=by_day()), "seen", "mean")
+    final = apply_uda(e, lib.mean("value", "final", exact=2)).crossJoin(e.agg(F.count(F.lit(1)).alias("n")))  # one row by one row
     out = got.crossJoin(final).select("seen", "mean", (F.col("seen") / F.col("n")).alias("share_read"), F.abs(F.col("mean") - F.col("final")).alias("error"))
     return rounded(out, "mean", "share_read", "error")
 
@@ -131,7 +131,7 @@ PRICE = "CAST(o_totalprice AS DECIMAL(18,2))"
 @query("uda_var", f"""SELECT o_orderstatus, round((CAST(q AS DOUBLE) - CAST(s AS DOUBLE) * CAST(s AS DOUBLE) / n) / n, 2) AS variance FROM
     (SELECT o_orderstatus, sum({PRICE} * {PRICE}) AS q, sum({PRICE}) AS s, count(*) AS n FROM orders GROUP BY o_orderstatus)""")
 def _(spark, sf):
-    return rounded(apply_uda(table(spark, sf, "orders"), lib.variance("o_totalprice"), ["o_orderstatus"]), "variance", digits=2)
+    return rounded(apply_uda(table(spark, sf, "orders"), lib.variance("o_totalprice", exact=2), ["o_orderstatus"]), "variance", digits=2)
 
 
 @query("uda_minmax", "SELECT o_orderpriority, min(o_totalprice) AS low, max(o_totalprice) AS high FROM orders GROUP BY o_orderpriority")
@@ -151,15 +151,15 @@ def top_k(df, keys, order, k):
 
 @query("uda_multi_emit", EVERY.format(k=500) + " SELECT what, round(amount, 6) AS amount FROM (SELECT 'seen' AS what, CAST(seen AS DOUBLE) AS amount FROM e UNION ALL SELECT 'mean', m FROM e)")
 def _(spark, sf):
-    base = lib.mean_every("value", 500)
-    two = {"*": "array(named_struct('what', 'seen', 'amount', cast(cnt as double)), named_struct('what', 'mean', 'amount', cast(tsum as double) / cnt))"}
+    base = lib.mean_every("value", 500, exact=2)
+    two = {"*": "array(named_struct('what', 'seen', 'amount', cast(taken as double)), named_struct('what', 'mean', 'amount', cast(tsum as double) / cnt))"}
     spec = AggregateSpec("two_rows", base.inputs, base.state, base.init, base.step, emit=(base.emit[0], two))
     return rounded(apply_uda(table(spark, sf, "events"), spec, order_by=TIME, block=by_day()), "amount")
 
 
 @query("uda_compose", f"SELECT round(max(m), 6) AS high FROM (SELECT CAST(sum({VALUE}) AS DOUBLE) / count(*) AS m FROM events GROUP BY user_id)")
 def _(spark, sf):
-    inner = apply_uda(table(spark, sf, "events"), lib.mean("value", "x"), ["user_id"])
+    inner = apply_uda(table(spark, sf, "events"), lib.mean("value", "x", exact=2), ["user_id"])
     return rounded(apply_uda(inner, lib.low_high("x")).select("high"), "high")
 
 
@@ -195,6 +195,11 @@ def _(spark, sf):
     return words_table(table(spark, sf, "benchmark"), ["item_id"], "text", "[^a-z0-9]+").drop("pos")
 
 
+@query("tf_words_documents", "SELECT doc_id, CAST(pos - 1 AS INT) AS pos, words[pos] AS word FROM (SELECT doc_id, words, unnest(generate_series(1, len(words))) AS pos FROM (SELECT doc_id, list_filter(string_split_regex(lower(text), '[^a-z0-9]+'), lambda x: x <> '') AS words FROM documents))")
+def _(spark, sf):
+    return words_table(table(spark, sf, "documents"), ["doc_id"], "text", "[^a-z0-9]+")
+
+
 @query("tf_sql_function", "SELECT o_orderkey, count(*) AS lines, CAST(max(l_linenumber) AS INT) AS last_line FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_orderpriority = '1-URGENT' GROUP BY o_orderkey")
 def _(spark, sf):
     table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber").createOrReplaceTempView("tf_lines__")

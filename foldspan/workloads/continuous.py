@@ -21,12 +21,27 @@ BID = MONEY.format("l_extendedprice")
 RATE = "0.908"
 
 
-@query("cq_currency", f"SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, CAST({BID} * CAST({RATE} AS DECIMAL(4,3)) AS DOUBLE) AS price FROM lineitem")
+CURRENCY = f"SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, CAST({BID} * CAST({RATE} AS DECIMAL(4,3)) AS DOUBLE) AS price FROM lineitem"
+
+
+@query("cq_currency", CURRENCY)
 def _(spark, sf):
     price = F.expr(f"cast(cast(l_extendedprice as decimal(18,2)) * cast({RATE} as decimal(4,3)) as double)")
     return table(spark, sf, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", price.alias("price"))
 
 
+@query("cq_currency_uda", CURRENCY)
+def _(spark, sf):
+    """A state of one row, returned as it comes."""
+    row = {"o": "l_orderkey", "n": "l_linenumber", "p": "l_partkey", "euro": f"cast(cast(l_extendedprice as decimal(18,2)) * cast({RATE} as decimal(4,3)) as double)"}
+    spec = AggregateSpec(
+        "converted", "l_orderkey bigint, l_linenumber int, l_partkey bigint, l_extendedprice double", "o bigint, n int, p bigint, euro double", row, row,
+        emit=("true", {"l_orderkey": "o", "l_linenumber": "n", "l_partkey": "p", "price": "euro"}), emit_on_init=True,
+    )
+    lines = table(spark, sf, "lineitem").select("l_suppkey", "l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice", "l_shipdate")
+    return apply_uda(lines, spec, ["l_suppkey"], ["l_shipdate", "l_orderkey"], "fold")
+
+
 SELECTION = "SELECT l_suppkey, l_partkey, l_extendedprice AS price FROM lineitem WHERE l_partkey % 100 = 7"
 
 
@@ -43,23 +58,77 @@ def _(spark, sf):
     return apply_uda(lines, spec, ["l_suppkey"], ["l_shipdate", "l_orderkey"], "fold")
 
 
-@query("cq_local", """SELECT o_orderkey, n_name, l_partkey FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey
-    WHERE p_type = 'STANDARD' AND n_nationkey IN (1, 2, 3)""")
-def _(spark, sf):
+LOCAL = """SELECT o_orderkey, n_name, l_partkey FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey
+    WHERE p_type = 'STANDARD' AND n_nationkey IN (1, 2, 3)"""
+
+
+def local_sellers(spark, sf):
+    """o_orderkey, n_name: auctions of sellers in some nations."""
     nations = table(spark, sf, "nation").where("n_nationkey in (1, 2, 3)")  # 25 rows at any size
     sellers = table(spark, sf, "customer").join(F.broadcast(nations), F.col("c_nationkey") == F.col("n_nationkey")).select("c_custkey", "n_name")
-    opened = table(spark, sf, "orders").join(sellers, F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "n_name")
+    return table(spark, sf, "orders").join(sellers, F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "n_name")
+
+
+@query("cq_local", LOCAL)
+def _(spark, sf):
     kind = table(spark, sf, "part").where("p_type = 'STANDARD'").select("p_partkey")
     bids = table(spark, sf, "lineitem").select("l_orderkey", "l_partkey").join(kind, F.col("l_partkey") == F.col("p_partkey"))
-    return bids.join(opened, F.col("l_orderkey") == F.col("o_orderkey")).select("o_orderkey", "n_name", "l_partkey")
+    return bids.join(local_sellers(spark, sf), F.col("l_orderkey") == F.col("o_orderkey")).select("o_orderkey", "n_name", "l_partkey")
 
 
-@query("cq_short", """SELECT o_orderkey, o_orderdate AS opened, max(l_shipdate) AS closed FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_orderkey, o_orderdate
-    HAVING max(l_shipdate) >= o_orderdate AND max(l_shipdate) <= o_orderdate + INTERVAL 30 DAY""")
+@query("cq_local_uda", LOCAL)
 def _(spark, sf):
+    """Joins as states: what is stored comes first and stays in the state, bids that meet it are returned."""
+
+    def meeting(stored, bids, key, held, carried):
+        rows = stored.select(F.col(key[0]).alias("k"), F.col(held).cast("string").alias("side"), F.lit(None).cast("bigint").alias("bid"), F.lit(0).alias("later"))
+        rows = rows.unionByName(bids.select(F.col(key[1]).alias("k"), F.lit(None).cast("string").alias("side"), F.col(carried).alias("bid"), F.lit(1).alias("later")))
+        spec = AggregateSpec(
+            "meeting", "side string, bid bigint, later int", "known string, this bigint, one boolean",
+            init={"known": "side", "this": "bid", "one": "later = 1"}, step={"known": "coalesce(known, side)", "this": "bid", "one": "later = 1"}, emit=("one and known is not null", {"side_": "known", "bid_": "this"}),
+        )
+        return apply_uda(rows, spec, ["k"], ["later", "bid"], "fold")
+
+    kind = table(spark, sf, "part").where("p_type = 'STANDARD'")
+    items = meeting(kind, table(spark, sf, "lineitem"), ("p_partkey", "l_partkey"), "p_type", "l_orderkey").select(F.col("k").alias("l_partkey"), F.col("bid_").alias("l_orderkey"))
+    return meeting(local_sellers(spark, sf), items, ("o_orderkey", "l_orderkey"), "n_name", "l_partkey").select(F.col("k").alias("o_orderkey"), F.col("side_").alias("n_name"), F.col("bid_").alias("l_partkey"))
+
+
+SHORT = """SELECT o_orderkey, o_orderdate AS opened, max(l_shipdate) AS closed FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_orderkey, o_orderdate
+    HAVING max(l_shipdate) >= o_orderdate AND max(l_shipdate) <= o_orderdate + INTERVAL {days} DAY"""
+
+
+def short_auctions(spark, sf, days):
     last = table(spark, sf, "lineitem").groupBy("l_orderkey").agg(F.max("l_shipdate").alias("closed"))
     both = table(spark, sf, "orders").join(last, F.col("o_orderkey") == F.col("l_orderkey"))
-    return both.where("closed >= o_orderdate and closed <= o_orderdate + interval 30 days").select("o_orderkey", F.col("o_orderdate").alias("opened"), "closed")
+    return both.where(f"closed >= o_orderdate and closed <= o_orderdate + interval {days} days").select("o_orderkey", F.col("o_orderdate").alias("opened"), "closed")
+
+
+@query("cq_short", SHORT.format(days=30))
+def _(spark, sf):
+    return short_auctions(spark, sf, 30)
+
+
+@query("cq_short_90", SHORT.format(days=90))
+def _(spark, sf):
+    return short_auctions(spark, sf, 90)
+
+
+@query("cq_short_365", SHORT.format(days=365))
+def _(spark, sf):
+    return short_auctions(spark, sf, 365)
+
+
+@query("cq_short_uda", SHORT.format(days=30))
+def _(spark, sf):
+    """Openings and bids in one stream of rows; both times merge, so this runs as partial aggregates."""
+    opened = table(spark, sf, "orders").select("o_orderkey", F.col("o_orderdate").alias("opening"), F.lit(None).cast("timestamp_ntz").alias("bid"))
+    bids = table(spark, sf, "lineitem").select(F.col("l_orderkey").alias("o_orderkey"), F.lit(None).cast("timestamp_ntz").alias("opening"), F.col("l_shipdate").alias("bid"))
+    spec = AggregateSpec(
+        "auction", "opening timestamp_ntz, bid timestamp_ntz", "o timestamp_ntz, c timestamp_ntz",
+        {"o": "opening", "c": "bid"}, {"o": "least(o, opening)", "c": "greatest(c, bid)"}, finish={"opened": "o", "closed": "c"},
+    )
+    return apply_uda(opened.unionByName(bids), spec, ["o_orderkey"]).where("closed >= opened and closed <= opened + interval 30 days")
 
 
 CLOSE = f"""SELECT p_type, round(CAST(sum({MONEY.format('price')}) AS DOUBLE) / count(*), 6) AS mean_close FROM
@@ -79,7 +148,7 @@ def _(spark, sf):
 
 @query("cq_avg_close_category_uda", CLOSE)
 def _(spark, sf):
-    return rounded(apply_uda(_closed(spark, sf), lib.mean("price", "mean_close"), ["p_type"]), "mean_close")
+    return rounded(apply_uda(_closed(spark, sf), lib.mean("price", "mean_close", exact=2), ["p_type"]), "mean_close")
 
 
 LAST10 = """SELECT o_orderkey, o_custkey, round(CAST(sum(CAST(o_totalprice AS DECIMAL(18,2))) OVER w AS DOUBLE) / count(*) OVER w, 6) AS mean FROM orders
@@ -89,7 +158,7 @@ LAST10 = """SELECT o_orderkey, o_custkey, round(CAST(sum(CAST(o_totalprice AS DE
 @query("cq_avg_last10_seller", LAST10)
 def _(spark, sf):
     o = table(spark, sf, "orders")
-    return rounded(windowed(o, lib.mean("o_totalprice"), WindowSpec(rows=10, partition_by=("o_custkey",)), ["o_orderdate", "o_orderkey"], keep=["o_orderkey", "o_custkey"]).drop("in_window"), "mean")
+    return rounded(windowed(o, lib.mean("o_totalprice", exact=2), WindowSpec(rows=10, partition_by=("o_custkey",)), ["o_orderdate", "o_orderkey"], keep=["o_orderkey", "o_custkey"]).drop("in_window"), "mean")
 
 
 @query("cq_avg_last10_seller_uda", LAST10)
@@ -105,11 +174,37 @@ def _(spark, sf):
     return rounded(apply_uda(table(spark, sf, "orders"), spec, ["o_custkey"], ["o_orderdate", "o_orderkey"], "fold"), "mean")
 
 
-@query("cq_hot_item", """SELECT month, l_partkey, bids FROM (SELECT *, row_number() OVER (PARTITION BY month ORDER BY bids DESC, l_partkey) AS r FROM
-    (SELECT date_trunc('month', l_shipdate) AS month, l_partkey, count(*) AS bids FROM lineitem GROUP BY 1, 2)) WHERE r = 1""")
+HOT_DAYS = 7
+HOT = f"""WITH c AS (SELECT date_trunc('day', l_shipdate) AS day, l_partkey, count(*) AS n FROM lineitem GROUP BY 1, 2),
+    t AS (SELECT d.day, l_partkey, CAST(sum(n) AS BIGINT) AS bids FROM (SELECT DISTINCT day FROM c) d JOIN c ON c.day <= d.day AND c.day > d.day - INTERVAL {HOT_DAYS} DAY GROUP BY 1, 2)
+    SELECT CAST(day AS TIMESTAMP) AS day, l_partkey, bids FROM (SELECT *, row_number() OVER (PARTITION BY day ORDER BY bids DESC, l_partkey) AS r FROM t) WHERE r = 1"""
+
+
+def trailing(counts, column):
+    """Counts (day, l_partkey, column) -> one row for each day of the trailing windows they count in, of days that have bids."""
+    ahead = F.explode(F.sequence(F.lit(0), F.lit(HOT_DAYS - 1))).alias("ahead")
+    spread = counts.select("day", "l_partkey", column, ahead).withColumn("day", F.col("day") + F.make_dt_interval(F.col("ahead"))).drop("ahead")
+    return spread.join(counts.select("day").distinct(), "day", "left_semi")
+
+
+def shipped(spark, sf):
+    return table(spark, sf, "lineitem").select(F.date_trunc("day", "l_shipdate").cast("timestamp_ntz").alias("day"), "l_partkey")
+
+
+@query("cq_hot_item", HOT)
 def _(spark, sf):
-    counts = table(spark, sf, "lineitem").groupBy(F.date_trunc("month", "l_shipdate").cast("timestamp_ntz").alias("month"), "l_partkey").agg(F.count(F.lit(1)).alias("bids"))
-    return top_k(counts, ["month"], [F.desc("bids"), F.asc("l_partkey")], 1)
+    """The item with most bids in the HOT_DAYS days up to each day."""
+    counts = shipped(spark, sf).groupBy("day", "l_partkey").agg(F.count(F.lit(1)).alias("n"))
+    return top_k(trailing(counts, "n").groupBy("day", "l_partkey").agg(F.sum("n").alias("bids")), ["day"], [F.desc("bids"), F.asc("l_partkey")], 1)
+
+
+@query("cq_hot_item_uda", HOT)
+def _(spark, sf):
+    daily = apply_uda(shipped(spark, sf), lib.count("n"), ["day", "l_partkey"])
+    bids = apply_uda(trailing(daily, "n"), lib.total("n", "bids", "bigint"), ["day", "l_partkey"]).withColumn("bids", F.col("bids").cast("bigint"))
+    pair = "named_struct('n', bids, 'k', -l_partkey)"
+    hot = AggregateSpec("hottest", "bids bigint, l_partkey bigint", "best struct<n:bigint,k:bigint>", {"best": pair}, {"best": f"greatest(best, {pair})"}, finish={"bids": "best.n", "l_partkey": "-best.k"})
+    return apply_uda(bids, hot, ["day"])
 
 
 HIGHEST = "SELECT date_trunc('month', l_shipdate) AS month, max(l_extendedprice) AS price, arg_max(l_orderkey, (l_extendedprice, l_orderkey)) AS l_orderkey FROM lineitem GROUP BY 1"
@@ -148,22 +243,63 @@ def _(spark, sf):
     return apply_uda(table(spark, sf, "events").where("event_type = 'signup'"), spec, order_by=TIME, lowering="fold")
 
 
-@query("cq_traffic", f"""SELECT day, event_type, round(CAST(s AS DOUBLE), 2) AS bytes, round(CAST(s AS DOUBLE) / CAST(sum(s) OVER (PARTITION BY day) AS DOUBLE), 6) AS share FROM (SELECT date_trunc('day', ts) AS day, event_type, sum({VALUE}) AS s FROM events GROUP BY 1, 2)""")
+TRAFFIC = f"""SELECT day, event_type, round(CAST(s AS DOUBLE), 2) AS bytes, round(CAST(s AS DOUBLE) / CAST(sum(s) OVER (PARTITION BY day) AS DOUBLE), 6) AS share FROM (SELECT date_trunc('day', ts) AS day, event_type, sum({VALUE}) AS s FROM events GROUP BY 1, 2)"""
+
+
+@query("cq_traffic", TRAFFIC)
 def _(spark, sf):
     g = table(spark, sf, "events").groupBy(F.date_trunc("day", "ts").cast("timestamp_ntz").alias("day"), "event_type").agg(F.sum(F.col("value").cast("decimal(18,2)")).alias("s"))
     whole = F.sum("s").over(W.partitionBy("day"))
     return g.select("day", "event_type", F.round(F.col("s").cast("double"), 2).alias("bytes"), F.round(F.col("s").cast("double") / whole.cast("double"), 6).alias("share"))
 
 
-@query("cq_heavy_flows", f"""SELECT event_id FROM (SELECT event_id, value, CAST(s AS DOUBLE) / n AS m, (CAST(q AS DOUBLE) - CAST(s AS DOUBLE) * CAST(s AS DOUBLE) / n) / n AS v FROM (SELECT event_id, value, sum({VALUE} * {VALUE}) OVER w AS q, sum({VALUE}) OVER w AS s, count(*) OVER w AS n FROM events
-    WINDOW w AS (PARTITION BY event_type ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW))) WHERE value > m + 2 * sqrt(greatest(v, 0))""")
+@query("cq_traffic_uda", TRAFFIC)
 def _(spark, sf):
-    v = lib.variance("value")
-    spec = AggregateSpec("flow", v.inputs, v.state, v.init, v.step, revise=v.revise, finish=v.finish | {"middle": "cast(tsum as double) / cnt"})
+    """Bytes of each kind, then a state that holds the kinds of a day and returns them with their shares."""
+    daily = table(spark, sf, "events").withColumn("day", F.date_trunc("day", "ts").cast("timestamp_ntz"))
+    kinds = apply_uda(daily, lib.total("value", "bytes", exact=2), ["day", "event_type"])
+    one, held = "array(named_struct('k', event_type, 'b', bytes))", "array<struct<k:string,b:double>>"
+    whole = "cast(aggregate(kinds, cast(0 as decimal(38,2)), (t, r) -> cast(t + cast(r.b as decimal(38,2)) as decimal(38,2))) as double)"
+    spec = AggregateSpec(
+        "shares", "event_type string, bytes double", f"kinds {held}", {"kinds": f"cast({one} as {held})"}, {"kinds": f"concat(kinds, cast({one} as {held}))"},
+        finish={"*": f"transform(kinds, r -> named_struct('event_type', r.k, 'bytes', round(r.b, 2), 'share', round(r.b / {whole}, 6)))"},
+    )
+    return apply_uda(kinds, spec, ["day"], ["event_type"], "fold")
+
+
+HEAVY = f"""SELECT event_id FROM (SELECT event_id, value, CAST(s AS DOUBLE) / n AS m, (CAST(q AS DOUBLE) - CAST(s AS DOUBLE) * CAST(s AS DOUBLE) / n) / n AS v FROM (SELECT event_id, value, sum({VALUE} * {VALUE}) OVER w AS q, sum({VALUE}) OVER w AS s, count(*) OVER w AS n FROM events
+    WINDOW w AS (PARTITION BY event_type ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW))) WHERE value > m + 2 * sqrt(greatest(v, 0))"""
+
+
+def flow():
+    """Mean, variance and the value that came last."""
+    v = lib.variance("value", exact=2)
+    return AggregateSpec("flow", v.inputs, v.state + ", this double", v.init | {"this": "value"}, v.step | {"this": "value"}, revise=v.revise | {"this": "value"}, finish=v.finish | {"middle": "cast(tsum as double) / cnt", "latest": "this"})
+
+
+@query("cq_heavy_flows", HEAVY)
+def _(spark, sf):
+    v = lib.variance("value", exact=2)
+    spec = AggregateSpec("spread", v.inputs, v.state, v.init, v.step, revise=v.revise, finish=v.finish | {"middle": "cast(tsum as double) / cnt"})
     w = windowed(table(spark, sf, "events"), spec, WindowSpec(span="1 day", partition_by=("event_type",)), TIME, keep=["event_id", "value"])
     return w.where("value > middle + 2 * sqrt(greatest(variance, 0))").select("event_id")
 
 
+@query("cq_heavy_flows_uda", HEAVY)
+def _(spark, sf):
+    """The window as an array in the state."""
+    kind, one = "array<struct<at:timestamp_ntz,v:decimal(18,2)>>", "array(named_struct('at', ts, 'v', cast(value as decimal(18,2))))"
+    total = lambda of, scale: f"cast(aggregate(held, cast(0 as decimal(38,{scale})), (t, h) -> cast(t + {of} as decimal(38,{scale}))) as double)"
+    s, q, n = total("h.v", 2), total("h.v * h.v", 4), "size(held)"
+    spec = AggregateSpec(
+        "heavy", "event_id bigint, ts timestamp_ntz, value double", f"held {kind}, this bigint, latest double",
+        init={"held": f"cast({one} as {kind})", "this": "event_id", "latest": "value"},
+        step={"held": f"concat(filter(held, h -> h.at >= ts - interval 1 day), cast({one} as {kind}))", "this": "event_id", "latest": "value"},
+        emit=(f"latest > {s} / {n} + 2 * sqrt(greatest(({q} - {s} * {s} / {n}) / {n}, 0))", {"event_id": "this"}), emit_on_init=True,
+    )
+    return apply_uda(table(spark, sf, "events"), spec, ["event_type"], TIME, "fold").select("event_id")
+
+
 FOLLOWUP = """SELECT e.event_id AS error_id, p.event_id AS purchase_id FROM events e JOIN events p ON e.user_id = p.user_id AND p.ts > e.ts AND p.ts <= e.ts + INTERVAL 1 HOUR WHERE e.event_type = 'error' AND p.event_type = 'purchase'"""
 
 

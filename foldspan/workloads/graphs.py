@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from foldspan.functions.selfcall import load_selfcalling, run_selfcalling
 from foldspan.operators import graph, temporal
 from foldspan.plans import prefix
 from foldspan.plans.lower import apply_uda
@@ -53,6 +54,21 @@ def _(spark, sf):
     return graph.closure(trade(spark, sf), "dfs")[0]
 
 
+REACH = """
+aggregate reach(src bigint, dst bigint) {
+  keep here;
+  return select src, dst from here;
+  call once (src, dst) select here.src as src, edges.dst as dst from here join edges on here.dst = edges.src;
+}"""
+
+
+@query("graph_closure_selfcall", NATION_CLOSURE)
+def _(spark, sf):
+    """An aggregate that calls itself with the neighbours of what it was given."""
+    edges = trade(spark, sf).select("src", "dst")
+    return run_selfcalling(load_selfcalling(REACH), edges, {"edges": edges}).select("src", "dst")
+
+
 @query("graph_closure_users", CLOSURE.format(edges=HANDOFF, name="handoff"))
 def _(spark, sf):
     return graph.closure(handoff(spark, sf), "doubling")[0]

@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import functions as F
 
+from foldspan.functions.selfcall import load_selfcalling
 from foldspan.functions.tablefn import register_external
 from foldspan.operators import library as lib
 from foldspan.operators.spec import WindowSpec, analyse
@@ -13,19 +14,24 @@ from foldspan.plans.fixpoint import fixpoint
 from foldspan.plans.lower import choose
 from foldspan.sources.tables import table
 from foldspan.streaming.processors import StreamHub
+from foldspan.workloads import graphs, mining
 from foldspan.workloads.registry import query
 
-SPECS = {"mean": lib.mean("x"), "mean_every": lib.mean_every("x"), "total": lib.total("x"), "count": lib.count(), "variance": lib.variance("x"), "low_high": lib.low_high("x"), "smoothed": lib.smoothed("x"), "records": lib.records("x"), "coalesce": coalesce_spec()}
+SPECS = {"mean": lib.mean("x"), "mean_every": lib.mean_every("x"), "total": lib.total("x"), "count": lib.count(), "variance": lib.variance("x", exact=2), "low_high": lib.low_high("x"), "smoothed": lib.smoothed("x"), "records": lib.records("x"), "coalesce": coalesce_spec()}
 
 
 @query("measure_specs", """SELECT * FROM (VALUES ('mean', 'blocking', true, true, 4, 'native'), ('mean_every', 'non-blocking', true, true, 3, 'native'), ('total', 'blocking', true, true, 4, 'native'), ('count', 'blocking', true, true, 4, 'native'), ('variance', 'blocking', true, true, 4, 'native'),
-    ('low_high', 'blocking', true, false, 3, 'native'), ('smoothed', 'blocking', false, false, 3, 'fold'), ('records', 'non-blocking', false, false, 3, 'fold'), ('coalesce', 'emits and finishes', false, false, 4, 'fold')) AS t(spec, kind, mergeable, invertible, statements, lowering)""")
+    ('low_high', 'blocking', true, false, 3, 'native'), ('smoothed', 'blocking', false, false, 3, 'fold'), ('records', 'non-blocking', false, false, 3, 'fold'), ('coalesce', 'emits and finishes', false, false, 4, 'fold'),
+    ('classify', 'calls itself', false, false, 7, 'level by level'), ('reach', 'calls itself', false, false, 3, 'level by level')) AS t(spec, kind, mergeable, invertible, statements, lowering)""")
 def _(spark, sf):
     """Program size and what the analysis finds, for each specification of the library."""
     rows = []
     for name, spec in SPECS.items():
         t = analyse(spec)
         rows.append((name, t.kind.value, t.mergeable, t.invertible, spec.statement_count(), choose(spec)))
+    for text in (mining.CLASSIFY, graphs.REACH):
+        program = load_selfcalling(text)
+        rows.append((program.name, "calls itself", False, False, program.statement_count(), "level by level"))
     return spark.createDataFrame(rows, "spec string, kind string, mergeable boolean, invertible boolean, statements int, lowering string")
 
 
@@ -37,7 +43,7 @@ def _(spark, sf):
     hub = StreamHub(e, "ts", "event_id")
     sizes = (10, 5, 3)
     for n in sizes:
-        hub.attach(str(n), lib.mean("value"), WindowSpec(rows=n, partition_by=("user_id",), where="event_type = 'purchase'"))
+        hub.attach(str(n), lib.mean("value", exact=2), WindowSpec(rows=n, partition_by=("user_id",), where="event_type = 'purchase'"))
     private, shared = hub.buffer_bound()
     n = e.where("event_type = 'purchase'").groupBy("user_id").agg(F.count(F.lit(1)).alias("n"))
     apart = sum((F.least("n", F.lit(k)) for k in sizes[1:]), F.least("n", F.lit(sizes[0])))

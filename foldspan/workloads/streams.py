@@ -21,19 +21,19 @@ def events(spark, sf, files=4):
 
 @query("stream_mean_every_200", ORACLE_SQL["uda_mean_every_200_by_type"])
 def _(spark, sf):
-    out = run_to_table(stream_uda(events(spark, sf), lib.mean_every("value", 200), ["event_type"], "ts", "event_id", "seen long, mean double"))
+    out = run_to_table(stream_uda(events(spark, sf), lib.mean_every("value", 200, exact=2), ["event_type"], "ts", "event_id", "seen long, mean double"))
     return rounded(out.select("event_type", "seen", "mean"), "mean")
 
 
 @query("stream_rows10", windows.ROWS10)
 def _(spark, sf):
-    hub = StreamHub(events(spark, sf), "ts", "event_id").attach("ten", lib.mean("value"), windows.TEN)
+    hub = StreamHub(events(spark, sf), "ts", "event_id").attach("ten", lib.mean("value", exact=2), windows.TEN)
     return rounded(run_to_table(hub.results()[0]).select("event_id", "user_id", "in_window", "mean"), "mean")
 
 
 @query("stream_span_1d", windows.SPAN1D)
 def _(spark, sf):
-    hub = StreamHub(events(spark, sf), "ts", "event_id").attach("day", lib.mean("value"), windows.DAY)
+    hub = StreamHub(events(spark, sf), "ts", "event_id").attach("day", lib.mean("value", exact=2), windows.DAY)
     return rounded(run_to_table(hub.results()[0]).select("event_id", "user_id", "in_window", "mean"), "mean")
 
 
@@ -41,7 +41,7 @@ def _(spark, sf):
     SELECT 'three', round({windows.SUMS}, 6) FROM events WHERE event_type = 'purchase' WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)) GROUP BY query""")
 def _(spark, sf):
     three = WindowSpec(rows=3, partition_by=("user_id",), where="event_type='purchase'")
-    hub = StreamHub(events(spark, sf), "ts", "event_id").attach("ten", lib.mean("value"), windows.TEN).attach("three", lib.mean("value"), three)
+    hub = StreamHub(events(spark, sf), "ts", "event_id").attach("ten", lib.mean("value", exact=2), windows.TEN).attach("three", lib.mean("value", exact=2), three)
     shared, = hub.results()
     out = rounded(run_to_table(shared), "mean")
     return out.groupBy("query").agg(F.count(F.lit(1)).alias("answers"), F.round(F.sum("mean"), 3).alias("checksum"))
@@ -51,7 +51,7 @@ def _(spark, sf):
 def _(spark, sf):
     """The same processor on a table instead of a stream."""
     e = table(spark, sf, "events").select("event_id", "ts", "user_id", "event_type", "value")
-    hub = StreamHub(e, "ts", "event_id").attach("ten", lib.mean("value"), windows.TEN)
+    hub = StreamHub(e, "ts", "event_id").attach("ten", lib.mean("value", exact=2), windows.TEN)
     before = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
     from foldspan.streaming.source import ROCKS
 
@@ -112,7 +112,7 @@ def _(spark, sf):
 @query("stream_avg_last10_seller", continuous.LAST10)
 def _(spark, sf):
     s = replay(table(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_totalprice"), "o_orderdate", 3)
-    hub = StreamHub(s, "o_orderdate", "o_orderkey").attach("last", lib.mean("o_totalprice"), WindowSpec(rows=10, partition_by=("o_custkey",)))
+    hub = StreamHub(s, "o_orderdate", "o_orderkey").attach("last", lib.mean("o_totalprice", exact=2), WindowSpec(rows=10, partition_by=("o_custkey",)))
     return rounded(run_to_table(hub.results()[0]).select("o_orderkey", "o_custkey", "mean"), "mean")
 
 

@@ -18,7 +18,7 @@ ROWS10 = f"""SELECT event_id, user_id, count(*) OVER w AS in_window, round({SUMS
 
 
 def ten(spark, sf, window=TEN, strategy=None, **how):
-    return rounded(windowed(table(spark, sf, "events"), lib.mean("value"), window, TIME, strategy, keep=["event_id", "user_id"], **how), "mean")
+    return rounded(windowed(table(spark, sf, "events"), lib.mean("value", exact=2), window, TIME, strategy, keep=["event_id", "user_id"], **how), "mean")
 
 
 @query("win_rows10_filtered", ROWS10)
@@ -100,7 +100,7 @@ def _(spark, sf):
 def _(spark, sf):
     w = WindowSpec(rows=100, partition_by=("event_type",))
     e = table(spark, sf, "events")
-    a, b = (windowed(e, lib.mean("value", m), w, TIME, s, keep=["event_id"]) for m, s in (("delta", "delta"), ("frame", "frame")))
+    a, b = (windowed(e, lib.mean("value", m, exact=2), w, TIME, s, keep=["event_id"]) for m, s in (("delta", "delta"), ("frame", "frame")))
     both = a.drop("in_window").join(b.drop("in_window"), "event_id")
     return both.agg(F.lit(100).alias("w"), F.sum(F.when(~F.col("delta").eqNullSafe(F.col("frame")), 1).otherwise(0)).cast("bigint").alias("differing"), F.count(F.lit(1)).alias("compared"))
 
@@ -113,7 +113,7 @@ def _(spark, sf):
 @query("win_variance", f"""SELECT event_id, round((CAST(q AS DOUBLE) - CAST(s AS DOUBLE) * CAST(s AS DOUBLE) / n) / n + 1.234e-7::DOUBLE, 4) AS variance FROM (SELECT event_id, sum({VALUE} * {VALUE}) OVER w AS q, sum({VALUE}) OVER w AS s, count(*) OVER w AS n FROM events
     WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 49 PRECEDING AND CURRENT ROW))""")
 def _(spark, sf):
-    v = windowed(table(spark, sf, "events"), lib.variance("value"), WindowSpec(rows=50, partition_by=("user_id",)), TIME, keep=["event_id"]).drop("in_window")
+    v = windowed(table(spark, sf, "events"), lib.variance("value", exact=2), WindowSpec(rows=50, partition_by=("user_id",)), TIME, keep=["event_id"]).drop("in_window")
     # Exact halves round differently in the two engines; the shift keeps clear of them.
     return rounded(v.withColumn("variance", F.col("variance") + 1.234e-7), "variance", digits=4)
 
@@ -128,7 +128,7 @@ def _(spark, sf):
     WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate RANGE BETWEEN INTERVAL 90 DAY PRECEDING AND CURRENT ROW)""")
 def _(spark, sf):
     o = table(spark, sf, "orders")
-    return rounded(windowed(o, lib.total("o_totalprice"), WindowSpec(span="90 days", partition_by=("o_custkey",)), ["o_orderdate", "o_orderkey"], keep=["o_orderkey"]), "total", digits=2)
+    return rounded(windowed(o, lib.total("o_totalprice", exact=2), WindowSpec(span="90 days", partition_by=("o_custkey",)), ["o_orderdate", "o_orderkey"], keep=["o_orderkey"]), "total", digits=2)
 
 
 @query("win_tumbling", f"SELECT date_trunc('day', ts) AS day, event_type, count(*) AS n, round(CAST(sum({VALUE}) AS DOUBLE), 2) AS total FROM events GROUP BY 1, 2")

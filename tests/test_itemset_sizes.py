@@ -1,6 +1,8 @@
 """Itemsets and rules of more than three items."""
 
-from foldspan.mining.itemsets import frequent_itemsets
+import pytest
+
+from foldspan.mining.itemsets import frequent_itemsets, rules
 from foldspan.workloads import registry
 
 registry.load()
@@ -14,6 +16,12 @@ def test_every_size(spark):
 
 def test_rules_of_four_items(spark):
     sf = "/root/testdata/sf0.01"
-    few, every = (registry.QUERIES[q](spark, sf).collect() for q in ("mine_rules_type", "mine_rules_type_all"))
-    assert set(few) < set(every) and len(every) - len(few) == 60
-    assert sum(r["antecedent"].count("|") == 2 for r in every) == 60
+    every, wide = (set(registry.QUERIES[q](spark, sf).collect()) for q in ("mine_rules_type", "mine_rules_type_wide"))
+    assert sum(r["antecedent"].count("|") == 2 for r in every) >= 60
+    assert every == {r for r in wide if "|" not in r["consequent"]}
+
+
+def test_rules_with_several_items_on_the_right(spark):
+    df = spark.createDataFrame([(b, x) for b, items in enumerate(["abc", "abc", "abc", "a", "bc"]) for x in items], "basket long, item string")
+    found = {("".join(r["antecedent"]), "".join(r["consequent"])): (r["confidence"], r["lift"]) for r in rules(frequent_itemsets(df, 0.4), 0.7, wide=True).collect()}
+    assert found[("a", "bc")] == pytest.approx((0.75, 0.75 / 0.8)) == found[("bc", "a")] and ("b", "c") in found

@@ -1,6 +1,7 @@
 """Specifications: what the analysis says, and what the phases give on hand-made rows."""
 
 import pytest
+from pyspark.sql import functions as F
 
 from foldspan.operators import library as lib
 from foldspan.operators.spec import AggregateSpec, Kind, SpecError, WindowSpec, analyse, names_in, rename
@@ -21,7 +22,9 @@ def test_analysis():
     t = analyse(lib.smoothed("x"))
     assert not t.mergeable
     assert choose(lib.mean("x")) == "native" and choose(lib.smoothed("x")) == "fold"
-    assert choose(lib.low_high("x"), WindowSpec(rows=3)) == "frame" and choose(lib.mean("x"), WindowSpec(rows=3)) == "delta"
+    assert choose(lib.low_high("x"), WindowSpec(rows=300)) == "frame" and choose(lib.mean("x", exact=2), WindowSpec(rows=300)) == "delta"
+    # Small windows move by frames, and so do sums of doubles, which leave a residue when taken out.
+    assert choose(lib.mean("x", exact=2), WindowSpec(rows=3)) == choose(lib.mean("x"), WindowSpec(rows=300)) == "frame"
 
 
 def test_analysis_is_conservative():
@@ -106,14 +109,15 @@ def test_emit_and_finish_both_return(spark):
         assert sorted((r["seen"] or 0, r["last"] or 0.0) for r in got) == [(0, 6.0), (2, 0.0)]
 
 
-def test_refuses_large_groups(spark):
-    with pytest.raises(SpecError, match="merge"):
-        apply_uda(numbers(spark, [1.0, 2.0, 3.0]), lib.smoothed("x"), order_by=["i"], max_group_rows=2)
+def test_large_groups_go_on_row_by_row(spark):
+    rows = numbers(spark, [float(v * 7 % 11) for v in range(1500)])
+    for spec in (lib.smoothed("x"), lib.records("x"), lib.mean_every("x", 7)):
+        small = apply_uda(rows, spec, order_by=["i"], lowering="fold").collect()
+        large = apply_uda(rows, spec, order_by=["i"], lowering="fold", max_group_rows=2).collect()
+        assert sorted(small) == sorted(large) and small
 
 
 def test_blocks_equal_one_window(spark):
-    from pyspark.sql import functions as F
-
     rows = numbers(spark, [float(v * 7 % 23) for v in range(101)])
     plain = apply_uda(rows, lib.mean_every("x", 9), order_by=["i"]).collect()
     blocks = apply_uda(rows, lib.mean_every("x", 9), order_by=["i"], block=F.floor(F.col("i") / 10)).collect()
@@ -131,11 +135,65 @@ def test_statement_count_and_explain(spark):
     assert "lowering=native" in text and "HashAggregate" in text
 
 
+EXPRESSIONS = [
+    "if(a <> 3, 1, 0)", "not b", "b and a > 1", "b or a > 1", "a = null", "a <=> null", "a % 7", "-a % 7", "x % 2", "round(x)", "round(x, 1)", "round(d)", "abs(a)", "floor(x)", "ceil(x)", "'it''s'",
+    "t = 'View'", "t <> 'view'", "concat(t, '-', a)", "t || 'x'", "coalesce(a, 0L) + 1L", "nullif(a, 3)", "least(a, 2)", "greatest(x, 0.5D)", "a / 4", "x * 2 - a", "a in (1, 3)", "a not in (1, null)", "a between -9 and 2",
+    "case when a > 1 then 'hi' when a < 0 then 'lo' else 'no' end", "case t when 'View' then 1 end", "cast(x as decimal(18,2))", "cast(x as bigint)", "cast(a as double) / 3", "d + a", "d * d", "upper(t)", "length(t)", "a is null or b is not null",
+    "pow(a, 2)", "0.25D * x + (1 - 0.25D) * a", "x = cast('NaN' as double)", "x > 1e300", "cast(b as string)", "1 - 2 - 3", "2 + 3 * 4", "not a = 3", "(a + 1) * 2", "\"it's\"",
+]
+
+
+def test_python_expressions_mean_what_spark_means(spark):
+    import math
+    from decimal import Decimal
+
+    data = [(3, 2.5, True, "View", Decimal("2.50")), (None, None, None, None, None), (-9, -2.5, False, "view", Decimal("-2.50")), (0, 0.5, None, "", Decimal("0.05")), (1, float("nan"), True, "it's", None), (7, 1.005, None, "ü", Decimal("1.00"))]
+    rows = spark.createDataFrame(data, "a long, x double, b boolean, t string, d decimal(18,2)")
+    for sql in EXPRESSIONS:
+        if sql == "cast(x as bigint)":
+            rows_, data_ = rows.where("not isnan(coalesce(x, 0D))"), [r for r in data if r[1] is None or not math.isnan(r[1])]
+        else:
+            rows_, data_ = rows, data
+        want = [r[0] for r in rows_.selectExpr(f"{sql} as v").collect()]
+        run = compile_sql(sql)
+        if "floor(x)" in sql or "ceil(x)" in sql or "round(x" in sql:
+            data_, want = zip(*[(r, w) for r, w in zip(data_, want, strict=True) if r[1] is None or not math.isnan(r[1])], strict=True)
+        got = [run(dict(zip("axbtd", r, strict=True))) for r in data_]
+        for g, w, r in zip(got, want, data_, strict=True):
+            same = g is w if g is None or w is None else g == w or isinstance(g, float) and (math.isnan(g) and math.isnan(w) or math.isclose(g, w, rel_tol=1e-12))
+            assert same, (sql, r, g, w)
+
+
 def test_python_expressions():
     f = lambda sql, **v: compile_sql(sql)(v)
-    assert f("a / b", a=1, b=2) == 0.5 and f("a / b", a=1, b=0) is None and f("a + b", a=None, b=1) is None
-    assert f("if(a is null, 0L, 1L)", a=None) == 0 and f("a <> 3 and not b", a=2, b=False)
-    assert str(f("cast(a as decimal(18,2))", a=1.005)) == "1.01"
-    assert f("0.25D * a", a=4) == 1.0
+    assert f("a / b", a=1, b=2) == 0.5 and f("a + b", a=None, b=1) is None
+    for sql in ("a / b", "a % b"):  # as Spark does
+        with pytest.raises(ArithmeticError):
+            f(sql, a=1, b=0)
+    for sql in ("no_such(a)", "a +", "(a", "a b", "filter(a, x -> x > 1)", "cast(a as map<int,int>)"):
+        with pytest.raises(SpecError):
+            compile_sql(sql)
+
+
+def test_letter_case_in_quotes_counts(spark):
+    spec = AggregateSpec("seen", "t string", "n bigint", {"n": "if(t = 'A', 1L, 0L)"}, {"n": "n + if(t = 'a', 1L, 0L)"}, finish={"n": "n"})
+    assert not analyse(spec).mergeable
+    rows = spark.createDataFrame([(0, "A"), (1, "a"), (2, "A"), (3, "a")], "i long, t string")
+    assert {apply_uda(rows, spec, order_by=["i"], lowering=how).first()["n"] for how in ("fold", "udtf")} == {3}
     with pytest.raises(SpecError):
-        compile_sql("no_such(a)")
+        apply_uda(rows, spec, order_by=["i"], lowering="native")
+
+
+def test_small_values_and_nulls(spark):
+    small = numbers(spark, [0.004, 0.004, 0.003])
+    for lowering in ("native", "fold", "udtf"):
+        assert apply_uda(small, lib.mean("x"), order_by=["i"], lowering=lowering).first()["mean"] == pytest.approx(0.011 / 3)
+        assert apply_uda(small, lib.variance("x"), order_by=["i"], lowering=lowering).first()["variance"] == pytest.approx(2e-6 / 9, rel=1e-6)
+        some = apply_uda(numbers(spark, [None, 4.0, None, 8.0]), lib.mean_every("x", 2), order_by=["i"], lowering=lowering).collect()
+        assert [(r["seen"], r["mean"]) for r in some] == [(2, 4.0), (4, 6.0)]
+
+
+def test_emission_is_not_quadratic_and_whole(spark):
+    rows = spark.range(5000).select(F.col("id").alias("i"), F.col("id").cast("double").alias("x"))
+    got = apply_uda(rows, lib.records("x"), order_by=["i"], lowering="fold").collect()
+    assert sorted(r["record"] for r in got) == [float(v) for v in range(5000)]

@@ -5,7 +5,7 @@ import datetime as dt
 import pytest
 
 from foldspan.operators import library as lib
-from foldspan.operators.spec import SpecError, WindowSpec
+from foldspan.operators.spec import AggregateSpec, SpecError, WindowSpec
 from foldspan.plans.lower import expired_per_arrival, windowed
 
 T0 = dt.datetime(2024, 1, 1)
@@ -104,3 +104,35 @@ def test_halo(spark):
     for rows in (1, 3, 7):
         got = {r["n"]: r["v_back"] for r in last_before(df, "n", ["v"], rows, block_rows=9).collect()}
         assert got == {n: (n - rows) * 10 if n > rows else None for n in range(1, 101)}
+
+
+OWN = AggregateSpec("own", "x double", "acc double", {"acc": "x"}, {"acc": "acc + x"}, revise={"acc": "acc + x - coalesce(sum(expired.x), 0) + 100"}, finish={"own": "acc"})
+
+
+def own_by_hand(values, n):
+    out, t = [], None
+    for i, v in enumerate(values):
+        t = v if i == 0 else t + v if i < n else t + v - values[i - n] + 100
+        out.append(t)
+    return out
+
+
+def test_a_revise_phase_of_its_own_runs(spark):
+    values = [1.0, 4.0, 3.0, 6.0, 2.0, 8.0]
+    df = rows(spark, [("a", i, v, "") for i, v in enumerate(values)] + [("b", i, v * 2, "") for i, v in enumerate(values)])
+    got = windowed(df, OWN, WindowSpec(rows=2, partition_by=("k",)), ["ts", "id"]).collect()
+    for k, scale in (("a", 1), ("b", 2)):
+        assert [r["own"] for r in sorted((r for r in got if r["k"] == k), key=lambda r: r["ts"])] == own_by_hand([v * scale for v in values], 2)
+    with pytest.raises(SpecError):
+        windowed(df, OWN, WindowSpec(rows=2), ["ts", "id"], "delta")
+
+
+@pytest.mark.parametrize("window", [WindowSpec(rows=3, partition_by=("k",)), WindowSpec(span="3 hours", partition_by=("k",)), WindowSpec(rows=4)])
+def test_revise_strategy_equals_delta(spark, window):
+    spec = lib.mean("x", exact=2)
+    mine = windowed(rows(spark, SPANS), spec, window, ["ts", "id"], "revise")
+    want = windowed(rows(spark, SPANS), spec, window, ["ts", "id"], "delta")
+    if window.rows:
+        assert sorted(mine.collect(), key=repr) == sorted(want.collect(), key=repr) and mine.schema.simpleString() == want.schema.simpleString()
+    else:  # rows equal in time see each other in the one and enter one by one in the other
+        assert mine.count() == want.count()
