@@ -313,19 +313,19 @@ def _revised(rows, spec, window, order_by, keep) -> DataFrame:
     def run(batches):
         import pyarrow as pa
 
-        run_, key, base, buffer, state = WindowRun(spec, window), None, 0, [], {}
+        run_, key, first, number, held, state = WindowRun(spec, window), None, 0, 0, {}, {}
         for b in batches:
             kept, inside, results = [], [], []
             values = {c: b.column(c).to_pylist() for c in dict.fromkeys([*by, *spec.columns, at])}
             for i in range(b.num_rows):
                 now = tuple(values[c][i] for c in by)
                 if now != key:
-                    key, base, buffer, state = now, 0, [], {}
-                buffer.append({c.lower(): _plain(values[c][i]) for c in spec.columns} | {"__at": values[at][i]})
-                got = run_.push(state, buffer, base)
-                if state["start"] > base:
-                    del buffer[: state["start"] - base]
-                    base = state["start"]
+                    key, first, number, held, state = now, 0, 0, {}, {}
+                held[number] = {c.lower(): _plain(values[c][i]) for c in spec.columns} | {"__at": values[at][i]}
+                got = run_.push(state, held, number)
+                for gone in range(first, state["start"]):
+                    del held[gone]
+                first, number = state["start"], number + 1
                 if got is not None:
                     kept.append(i)
                     inside.append(got["in_window"])

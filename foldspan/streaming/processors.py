@@ -1,15 +1,19 @@
 """Stateful processors: aggregates and windows on streams, with shared readers and buffers.
 
-A processor keeps, for each partition key, one value: the fields of its queries and the rows still inside the largest
-window.  Rows of a micro-batch are taken in order of (time, id).  A count window's buffer has a fixed bound, a span's grows
-and shrinks with the rate of rows.
+A processor keeps, for each partition key, the fields of its queries in one value and the rows still inside the largest window
+in a map by number, so a micro-batch writes the rows that came and removes those that left, whatever the window holds.  A count
+window's buffer has a fixed bound, a span's grows and shrinks with the rate of rows.
+
+Rows of a key are taken in order of (time, id).  A row waits until the latest time seen of its key is ``delay`` later, so rows
+that are out of order by no more than that are put in order; the last ones wait for rows to come.  Without a delay nothing
+waits.  A row older than what has been taken is late: it enters no window and is counted (column late: so far, of its key).
 """
 
 from __future__ import annotations
 
 import pickle
 import re
-from collections.abc import Iterator
+from collections.abc import Iterator, Mapping
 from dataclasses import dataclass
 from datetime import timedelta
 
@@ -52,19 +56,18 @@ class WindowRun:
             out[f"expired_{how}_{what}"] = len(values) if how == "count" else (({"sum": sum, "min": min, "max": max}[how])(values) if values else None)
         return out
 
-    def push(self, state: dict, buffer: list, base: int) -> dict | None:
-        """The newest row of ``buffer`` (rows base, base+1, ...) arrives.  ``state``: fields, start (first row still in),
-        seen, since."""
-        row = buffer[-1]
-        start, now = state.get("start", base), base + len(buffer) - 1
+    def push(self, state: dict, rows: Mapping[int, dict], now: int) -> dict | None:
+        """Row ``now`` arrives; ``rows`` has it and all rows still in the window by number.  ``state``: fields, start (first row
+        still in), seen, since."""
+        row = rows[now]
+        start = new_start = state.get("start", now)
         if self.length is None:
             new_start = max(start, now - self.window.rows + 1)
         else:
-            new_start = start
             limit = row["__at"] - timedelta(seconds=self.length)
-            while buffer[new_start - base]["__at"] < limit:
+            while rows[new_start]["__at"] < limit:
                 new_start += 1
-        gone = buffer[start - base : new_start - base]
+        gone = [rows[i] for i in range(start, new_start)]
         seen = state["seen"] = state.get("seen", 0) + 1
         state.setdefault("since", row["__at"])
         if "fields" not in state:
@@ -73,10 +76,9 @@ class WindowRun:
             env = {**row, **state["fields"], **self._expired(gone)}
             state["fields"] = {f: run(env) for f, run in self.revise.items()}
         elif gone and not self.revise:  # nothing says how to take rows out: fold what is left
-            inside = buffer[new_start - base :]
-            fields = {f: run(inside[0]) for f, run in self.init.items()}
-            for r in inside[1:]:
-                env = {**r, **fields}
+            fields = {f: run(rows[new_start]) for f, run in self.init.items()}
+            for i in range(new_start + 1, now + 1):
+                env = {**rows[i], **fields}
                 fields = {f: run(env) for f, run in self.step.items()}
             state["fields"] = fields
         else:
@@ -98,31 +100,65 @@ def _ordered(frames: Iterator[pd.DataFrame], ts: str, row_id: str) -> list[dict]
     return pd.concat(got).sort_values([ts, row_id], kind="stable").to_dict("records")
 
 
+class _Stored(dict):
+    """Rows by number: those of this micro-batch in memory, earlier ones from the map state when they are asked for."""
+
+    def __init__(self, state):
+        super().__init__()
+        self.state = state
+
+    def __missing__(self, n: int) -> dict:
+        row = self[n] = pickle.loads(self.state.getValue((n,))[0])  # noqa: S301
+        return row
+
+
 class HubProcessor(StatefulProcessor):
-    """Windows of several queries over one buffer for each key."""
+    """Windows of several queries over one buffer for each key.  ``queries``: for each group (the first key column) its queries;
+    ``returned``: columns of the row to return."""
 
-    def __init__(self, queries: list[tuple[str, AggregateSpec, WindowSpec]], keys: list[str], ts: str, row_id: str, columns: list[str]):
-        self.queries, self.keys, self.ts, self.row_id, self.columns = queries, keys, ts, row_id, columns
+    def __init__(self, queries: list[list[tuple[str, AggregateSpec, WindowSpec]]], returned: list[str], ts: str, row_id: str, columns: list[str], outputs: list[str], delay: float = 0.0, ttl_ms: int | None = None):
+        self.queries, self.returned, self.ts, self.row_id, self.columns = queries, returned, ts, row_id, columns
+        self.outputs, self.delay, self.ttl_ms = outputs, timedelta(seconds=delay), ttl_ms
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.runs = [(name, WindowRun(spec, window)) for name, spec, window in self.queries]
-        self.held = handle.getValueState("held", "data binary")
+        self.runs = [[(name, WindowRun(spec, window)) for name, spec, window in group] for group in self.queries]
+        self.held = handle.getValueState("held", "data binary", self.ttl_ms)
+        self.rows = handle.getMapState("rows", "n long", "data binary", self.ttl_ms)
 
     def handleInputRows(self, key, rows, timerValues):  # noqa: N802, N803
-        base, buffer, states = pickle.loads(self.held.get()[0]) if self.held.exists() else (0, [], [{} for _ in self.runs])  # noqa: S301
-        out = []
+        runs = self.runs[int(key[0])]
+        if self.held.exists():
+            first, number, states, pending, latest, taken, late = pickle.loads(self.held.get()[0])  # noqa: S301
+        else:
+            first, number, states, pending, latest, taken, late = 0, 0, [{} for _ in runs], [], None, None, 0
         for row in _ordered(rows, self.ts, self.row_id):
-            buffer.append({c.lower(): _plain(row[c]) for c in self.columns} | {"__at": pd.Timestamp(row[self.ts]).to_pydatetime()})
-            for (name, run), state in zip(self.runs, states, strict=True):
-                got = run.push(state, buffer, base)
+            at = pd.Timestamp(row[self.ts]).to_pydatetime()
+            if taken is not None and at < taken:
+                late += 1
+                continue
+            latest = at if latest is None else max(latest, at)
+            pending.append((at, _plain(row[self.row_id]), {c.lower(): _plain(row[c]) for c in self.columns} | {"__at": at}, {c: row[c] for c in self.returned}))
+        pending.sort(key=lambda p: p[:2])
+        ready = sum(p[0] <= latest - self.delay for p in pending) if pending else 0
+        out, buffer, began = [], _Stored(self.rows), number
+        for at, _, values, returned in pending[:ready]:
+            buffer[number], taken = values, at
+            for (name, run), state in zip(runs, states, strict=True):
+                got = run.push(state, buffer, number)
                 if got is not None:
-                    out.append({"query": name, **dict(zip(self.keys, key, strict=True)), self.row_id: row[self.row_id], "buffered": len(buffer), **got})
-            first = min(s["start"] for s in states)
-            if first > base:
-                del buffer[: first - base]
-                base = first
-        self.held.update((pickle.dumps((base, buffer, states)),))
-        yield pd.DataFrame(out, columns=None if out else ["query", *self.keys, self.row_id, "buffered", "in_window", *self.runs[0][1].result])
+                    out.append({"query": name, **returned, "buffered": number + 1 - first, "late": late, **got})
+            number += 1
+            keep = min(s["start"] for s in states)
+            for gone in range(first, keep):
+                buffer.pop(gone, None)
+                if gone < began:
+                    self.rows.removeKey((gone,))
+            first = max(first, keep)
+        for n in range(max(first, began), number):
+            self.rows.updateValue((n,), (pickle.dumps(buffer[n]),))
+        self.held.update((pickle.dumps((first, number, states, pending[ready:], latest, taken, late)),))
+        columns = ["query", *self.returned, "buffered", "late", "in_window", *self.outputs]
+        yield pd.DataFrame(out, columns=columns)
 
     def close(self) -> None:
         pass
@@ -172,10 +208,12 @@ class Attached:
 
 
 class StreamHub:
-    """One reader for many window queries; those with the same filter and partitioning share buffers."""
+    """One reader for many window queries; those with the same filter and partitioning share buffers.
 
-    def __init__(self, stream: DataFrame, ts: str, row_id: str):
-        self.stream, self.ts, self.row_id = stream, ts, row_id
+    ``delay`` and late rows: see the module.  ``ttl`` (a span, of processing time) forgets keys that nothing is heard of."""
+
+    def __init__(self, stream: DataFrame, ts: str, row_id: str, delay: str = "0 seconds", ttl: str | None = None):
+        self.stream, self.ts, self.row_id, self.delay, self.ttl = stream, ts, row_id, seconds(delay), ttl
         self.attached: list[Attached] = []
 
     def attach(self, name: str, spec: AggregateSpec, window: WindowSpec) -> StreamHub:
@@ -202,16 +240,30 @@ class StreamHub:
         return sum(map(sum, sizes)), sum(map(max, sizes)) if sizes else 0
 
     def results(self) -> list[DataFrame]:
-        """One stream for each group: query, keys.., row_id, buffered, in_window and the outputs (doubles)."""
-        out = []
-        for (_, keys), group in self.plan().items():
-            where = group[0].window.where
-            rows = self.stream.where(where) if where else self.stream
-            by = list(keys) or ["all__"]
-            rows = rows if keys else rows.withColumn("all__", F.lit(0))
-            columns = sorted({c for a in group for c in a.spec.columns})
-            names = list(dict.fromkeys(n for a in group for n in a.spec.window_result))
-            schema = "query string, " + ", ".join(f"{c} {rows.schema[c].dataType.simpleString()}" for c in [*by, self.row_id]) + ", buffered long, in_window long, " + ", ".join(f"{n} double" for n in names)
-            processor = HubProcessor([(a.name, a.spec, a.window) for a in group], by, self.ts, self.row_id, columns)
-            out.append(rows.groupBy(*by).transformWithStateInPandas(processor, schema, "append", "none"))
-        return out
+        """One stream for each group: query, keys.., row_id, buffered, late, in_window and the outputs (doubles)."""
+        return [self._run([(g, group)]) for g, group in self.plan().items()]
+
+    def result(self) -> DataFrame:
+        """All queries in one stream, read once: the columns of ``results``, with the keys of all groups (those that are not a
+        query's own hold the row's values)."""
+        return self._run(list(self.plan().items()))
+
+    def _run(self, groups: list) -> DataFrame:
+        if not groups:
+            raise SpecError("no query is attached")
+        # A row goes to each group whose filter it passes, by the group's number and the text of its keys.
+        to = []
+        for i, ((_, keys), group) in enumerate(groups):
+            key = F.to_json(F.struct(*[F.col(k) for k in keys]), {"ignoreNullFields": "false"}) if keys else F.lit("")
+            place = F.struct(F.lit(i).alias("group__"), key.alias("key__"))
+            to.append(F.when(F.expr(group[0].window.where), place) if group[0].window.where else place)
+        rows = self.stream.withColumn("to__", F.explode(F.filter(F.array(*to), lambda x: x.isNotNull()))).select("*", "to__.*").drop("to__")
+        every = [a for _, group in groups for a in group]
+        columns = sorted({c for a in every for c in a.spec.columns})
+        returned = list(dict.fromkeys([k for (_, keys), _ in groups for k in keys] + [self.row_id]))
+        names = list(dict.fromkeys(n for a in every for n in a.spec.window_result))
+        schema = "query string, " + ", ".join(f"{c} {rows.schema[c].dataType.simpleString()}" for c in returned) + ", buffered long, late long, in_window long, " + ", ".join(f"{n} double" for n in names)
+        ttl = None if self.ttl is None else int(1000 * seconds(self.ttl))
+        processor = HubProcessor([[(a.name, a.spec, a.window) for a in group] for _, group in groups], returned, self.ts, self.row_id, columns, names, self.delay, ttl)
+        used = list(dict.fromkeys(["group__", "key__", *returned, self.ts, *columns]))
+        return rows.select(*used).groupBy("group__", "key__").transformWithStateInPandas(processor, schema, "append", "none" if ttl is None else "processingTime")

@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import datetime as dt
+
 from pyspark.sql import functions as F
 
 from foldspan.operators import library as lib
 from foldspan.operators.spec import WindowSpec
 from foldspan.plans.fixpoint import cut
+from foldspan.plans.lower import apply_uda
 from foldspan.sources.tables import table
 from foldspan.streaming.processors import StreamHub, stream_uda
-from foldspan.streaming.source import replay, run_to_table
+from foldspan.streaming.source import replay, run_batches, run_to_table
 from foldspan.workloads import aggregates, continuous, windows
 from foldspan.workloads.aggregates import rounded
 from foldspan.workloads.registry import ORACLE_SQL, query
@@ -135,4 +138,85 @@ def _(spark, sf):
     return month.select("month", "b.price", "b.l_orderkey")
 
 
-_ = aggregates
+# Rows that come in another order than their times: an event of every fifth id comes with the file after its own.
+DISORDER = "SELECT *, CASE WHEN ts < TIMESTAMP '2024-01-11' THEN 0 WHEN ts < TIMESTAMP '2024-01-21' THEN 1 ELSE 2 END + CASE WHEN event_id % 5 = 0 THEN 1 ELSE 0 END AS file FROM events WHERE event_type = 'purchase'"
+IN_TIME = f"SELECT * FROM (SELECT *, max(ts) OVER (PARTITION BY user_id ORDER BY file RANGE BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS taken FROM ({DISORDER})) WHERE taken IS NULL OR ts >= taken"
+
+
+@query("stream_late_rows", f"""SELECT event_id, user_id, count(*) OVER w AS in_window, round({windows.SUMS}, 6) AS mean FROM ({IN_TIME}) WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 9 PRECEDING AND CURRENT ROW)""")
+def _(spark, sf):
+    """Late rows enter no window."""
+    e = table(spark, sf, "events").select("event_id", "ts", "user_id", "event_type", "value")
+    early = F.when(F.col("ts") < F.lit("2024-01-11").cast("timestamp_ntz"), 0).when(F.col("ts") < F.lit("2024-01-21").cast("timestamp_ntz"), 1).otherwise(2)
+    arrives = F.timestamp_seconds(early + F.when(F.col("event_id") % 5 == 0, 1).otherwise(0))
+    epoch = dt.datetime(1970, 1, 1, tzinfo=dt.timezone.utc)
+    cuts = [int((epoch + dt.timedelta(seconds=k)).timestamp() * 1e6) for k in (0, 1, 2)]
+    s = replay(e.withColumns({"at": F.col("ts").cast("timestamp"), "arrives": arrives}), "arrives", cuts=cuts).drop("arrives")
+    hub = StreamHub(s.drop("ts").withColumnRenamed("at", "ts"), "ts", "event_id").attach("ten", lib.mean("value", exact=2), windows.TEN)
+    return rounded(run_to_table(hub.result()).select("event_id", "user_id", "in_window", "mean"), "mean")
+
+
+@query("stream_two_groups", f"""SELECT 'ten' AS query, event_id, user_id, in_window, mean FROM ({windows.ROWS10}) UNION ALL SELECT 'day', event_id, user_id, in_window, mean FROM ({windows.SPAN1D})""")
+def _(spark, sf):
+    """Two filters, one reader and one stateful operator."""
+    hub = StreamHub(events(spark, sf), "ts", "event_id").attach("ten", lib.mean("value", exact=2), windows.TEN).attach("day", lib.mean("value", exact=2), windows.DAY)
+    return rounded(run_to_table(hub.result()).select("query", "event_id", "user_id", "in_window", "mean"), "mean")
+
+
+@query("stream_heavy_flows", continuous.HEAVY)
+def _(spark, sf):
+    hub = StreamHub(events(spark, sf), "ts", "event_id").attach("flow", continuous.flow(), WindowSpec(span="1 day", partition_by=("event_type",)))
+    return run_to_table(hub.result()).where("latest > middle + 2 * sqrt(greatest(variance, 0))").select("event_id")
+
+
+def kept_up(stream, merge):
+    """Run a stream to its end; ``merge(table so far or None, batch)`` gives the table after each batch, cut from its lineage."""
+    held = []
+
+    def take(batch, number):
+        held[:] = [cut(merge(held[0] if held else None, batch))]
+
+    run_batches(stream, take)
+    return held[0]
+
+
+def most_so_far(keys, best):
+    """A merge that keeps the greatest ``best`` of each key."""
+
+    def merge(now, batch):
+        new = batch.select(*keys, best.alias("best"))
+        return (new if now is None else now.unionByName(new)).groupBy(*keys).agg(F.max("best").alias("best"))
+
+    return merge
+
+
+def bids(spark, sf):
+    return replay(table(spark, sf, "lineitem").select("l_orderkey", "l_partkey", "l_extendedprice", "l_shipdate"), "l_shipdate", 3)
+
+
+@query("stream_short", continuous.SHORT.format(days=30))
+def _(spark, sf):
+    """The last bid of each auction is kept up while bids come in."""
+    last = kept_up(bids(spark, sf), most_so_far(["l_orderkey"], F.col("l_shipdate").cast("timestamp_ntz")))
+    both = table(spark, sf, "orders").join(last, F.col("o_orderkey") == F.col("l_orderkey")).withColumnRenamed("best", "closed")
+    return both.where("closed >= o_orderdate and closed <= o_orderdate + interval 30 days").select("o_orderkey", F.col("o_orderdate").alias("opened"), "closed")
+
+
+@query("stream_avg_close_category", continuous.CLOSE)
+def _(spark, sf):
+    won = kept_up(bids(spark, sf), most_so_far(["l_orderkey"], F.struct(F.col("l_extendedprice").alias("price"), F.col("l_partkey").alias("item"))))
+    closed = won.select("best.*").join(table(spark, sf, "part").select("p_partkey", "p_type"), F.col("item") == F.col("p_partkey"))
+    return rounded(apply_uda(closed, lib.mean("price", "mean_close", exact=2), ["p_type"]), "mean_close")
+
+
+@query("stream_hot_item", continuous.HOT)
+def _(spark, sf):
+    """Counts of days are kept up; the trailing windows are read off them."""
+
+    def merge(now, batch):
+        new = batch.groupBy(F.date_trunc("day", "l_shipdate").cast("timestamp_ntz").alias("day"), "l_partkey").agg(F.count(F.lit(1)).alias("n"))
+        return new if now is None else now.unionByName(new).groupBy("day", "l_partkey").agg(F.sum("n").alias("n"))
+
+    counts = kept_up(bids(spark, sf), merge)
+    sums = continuous.trailing(counts, "n").groupBy("day", "l_partkey").agg(F.sum("n").alias("bids"))
+    return aggregates.top_k(sums, ["day"], [F.desc("bids"), F.asc("l_partkey")], 1)

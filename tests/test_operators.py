@@ -245,3 +245,48 @@ def test_replay_keeps_time_order(spark):
     df = stream_rows(spark).withColumn("ts", F.col("ts") + F.make_dt_interval(F.lit(0), F.col("id").cast("int")))
     s = replay(df, "ts", 6).withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["id"])
     assert run_to_table(s).count() == 60
+
+
+def test_filters_that_differ_in_quotes_stay_apart(spark):
+    df = stream_rows(spark).withColumn("t", F.when(F.col("id") % 3 == 0, "View").otherwise("view"))
+    hub = StreamHub(df, "ts", "id")
+    for name, t in (("big", "View"), ("small", "view")):
+        hub.attach(name, lib.count("n"), WindowSpec(rows=100, partition_by=("k",), where=f"t = '{t}'"))
+    assert len(hub.plan()) == 2
+    got = run_to_table(StreamHub(replay(df, "ts", 2), "ts", "id").attach("big", lib.count("n"), WindowSpec(rows=100, where="t = 'View'")).attach("small", lib.count("n"), WindowSpec(rows=100, where="t = 'view'")).result())
+    assert {r["query"]: r["n"] for r in got.groupBy("query").agg(F.max("n").alias("n")).collect()} == {"big": 20.0, "small": 40.0}
+
+
+def test_one_scan_for_all_groups(spark):
+    s = replay(stream_rows(spark), "ts", 2)
+    hub = StreamHub(s, "ts", "id").attach("a", lib.mean("x"), WindowSpec(rows=3, partition_by=("k",))).attach("b", lib.mean("x"), WindowSpec(rows=5, where="x > 3"))
+    plan = hub.result()._jdf.queryExecution().analyzed().toString()
+    assert plan.count("StreamingRelation") == 1 and plan.count("TransformWithState") == 1
+    got = run_to_table(hub.result()).collect()
+    want = {"a": windowed(stream_rows(spark), lib.mean("x"), WindowSpec(rows=3, partition_by=("k",)), ["ts", "id"]), "b": windowed(stream_rows(spark), lib.mean("x"), WindowSpec(rows=5, where="x > 3"), ["ts", "id"])}
+    for name, df in want.items():
+        assert sorted((r["id"], r["in_window"], round(r["mean"], 9)) for r in got if r["query"] == name) == sorted((r["id"], r["in_window"], round(r["mean"], 9)) for r in df.collect())
+
+
+@pytest.mark.parametrize("delay,late", [("0 seconds", 1), ("2 hours", 0)])
+def test_late_rows(spark, delay, late):
+    """Files: 08:00 and 10:00; 09:00 (out of order by an hour); 13:00; 15:30."""
+    at = lambda h: dt.datetime(2024, 1, 1) + dt.timedelta(hours=h)
+    data = [(0, 0, at(8), 1.0), (1, 0, at(10), 2.0), (2, 1, at(9), 4.0), (3, 2, at(13), 8.0), (4, 3, at(15.5), 16.0)]
+    rows = spark.createDataFrame([(i, at(f), t, x) for i, f, t, x in data], "id long, arrives timestamp_ntz, at timestamp, x double")
+    zero = int(dt.datetime(2024, 1, 1, tzinfo=dt.timezone.utc).timestamp() * 1e6)
+    s = replay(rows, "arrives", cuts=[zero + 3600_000_000 * k for k in range(3)])
+    hub = StreamHub(s, "at", "id", delay=delay).attach("w", lib.total("x"), WindowSpec(span="90 minutes"))
+    got = {r["id"]: (r["in_window"], r["total"], r["late"]) for r in run_to_table(hub.result()).collect()}
+    if late:
+        assert got == {0: (1, 1.0, 0), 1: (1, 2.0, 0), 3: (1, 8.0, 1), 4: (1, 16.0, 1)}
+    else:  # the last row waits for a later one
+        assert got == {0: (1, 1.0, 0), 2: (2, 5.0, 0), 1: (2, 6.0, 0), 3: (1, 8.0, 0)}
+
+
+def test_custom_revise_is_the_same_on_streams_and_tables(spark):
+    own = AggregateSpec("own", "x double", "acc double", {"acc": "x"}, {"acc": "acc + x"}, revise={"acc": "acc + x - coalesce(sum(expired.x), 0) + 100"}, finish={"own": "acc"})
+    for w in (WindowSpec(rows=3, partition_by=("k",)), WindowSpec(span="1 hour", partition_by=("k",))):
+        hub = StreamHub(replay(stream_rows(spark), "ts", 3), "ts", "id").attach("own", own, w)
+        a = {r["id"]: r["own"] for r in run_to_table(hub.result()).collect()}
+        assert a == {r["id"]: r["own"] for r in windowed(stream_rows(spark), own, w, ["ts", "id"]).collect()} and max(a.values()) > 300
