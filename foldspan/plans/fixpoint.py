@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 from collections.abc import Callable
 
@@ -13,9 +14,12 @@ class NotSettled(RuntimeError):
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Checkpoints go to the folder the cluster names in spark.checkpoint.dir; only where none is set, to a local one."""
+    """Checkpoints go to the folder the cluster names in spark.checkpoint.dir.  Where none is set, to one of this machine, but only
+    if all of Spark runs here: elsewhere a lost node would take its part of a checkpoint along."""
     if spark.sparkContext.getCheckpointDir() is None:
         named = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+        if not named and not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         spark.sparkContext.setCheckpointDir(named or "file://" + tempfile.mkdtemp(prefix="foldspan-"))
 
 

@@ -106,7 +106,13 @@ def _(spark, sf):
     return graph.components(handoff(spark, sf))
 
 
-@query("graph_forest")
+FOREST = f"""WITH RECURSIVE {TRADE}, e AS (SELECT src, dst, min(weight) AS weight FROM (SELECT least(src, dst) AS src, greatest(src, dst) AS dst, weight FROM trade) GROUP BY 1, 2),
+    n AS (SELECT *, row_number() OVER (ORDER BY weight, src, dst) AS id FROM e),
+    walk AS (SELECT id, src AS node FROM n UNION SELECT w.id, CASE WHEN f.src = w.node THEN f.dst ELSE f.src END FROM walk w JOIN n f ON f.id < w.id AND (f.src = w.node OR f.dst = w.node))
+    SELECT src, dst, CAST(weight AS DOUBLE) AS weight FROM n WHERE NOT EXISTS (SELECT 1 FROM walk w WHERE w.id = n.id AND w.node = n.dst)"""
+
+
+@query("graph_forest", FOREST)
 def _(spark, sf):
     return graph.spanning_forest(trade(spark, sf)).select("src", "dst", F.col("weight").cast("double").alias("weight"))
 
