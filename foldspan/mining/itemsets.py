@@ -10,21 +10,32 @@ from pyspark.sql import functions as F
 from foldspan.plans.fixpoint import cut
 
 
+#: Itemsets of one level that may be broadcast; more are joined by hash.
+BROADCAST_SETS = 200_000
+
+
 def frequent_itemsets(pairs: DataFrame, min_support: float, max_len: int | None = None) -> DataFrame:
     """``pairs`` (basket, item) -> (items, size, support, count) with count >= min_support * baskets; items are sorted.
-    Without ``max_len`` the sizes go on until none is frequent.
+    Without ``max_len`` the sizes go on until none is frequent.  Null baskets and items are left out, repeated pairs count
+    once, no pairs give no itemsets.
 
-    A basket's frequent items grow into its candidates of the next size by join: an itemset of a basket is extended by a
-    later item of the same basket if the extension's own subsets are frequent.  Only (basket, itemset) pairs that are still
-    frequent go on, baskets are never gathered, and counts are partial aggregates.
+    Baskets become arrays of their frequent items, which are no more than there are frequent items, and equal ones are held
+    once with their number.  A basket's frequent itemsets grow into its candidates of the next size: the candidates that
+    begin with the itemset come by broadcast after a look at their number, and the basket itself says whether it holds the
+    new item.  So only counts are shuffled.
     """
     p = cut(pairs.select("basket", F.col("item").cast("string").alias("item")).where("basket is not null and item is not null").distinct())
     total = p.select("basket").distinct().count()
     least = min_support * total
     single = cut(p.groupBy("item").agg(F.count(F.lit(1)).alias("count")).where(F.col("count") >= least))
-    kept = cut(p.join(single.select("item"), "item", "left_semi"))
+
+    def small(sets: DataFrame) -> DataFrame:
+        return F.broadcast(sets) if sets.count() <= BROADCAST_SETS else sets
+
+    kept = p.join(small(single.select("item")), "item", "left_semi").groupBy("basket").agg(F.array_sort(F.collect_set("item")).alias("all"))
+    baskets = cut(kept.groupBy("all").agg(F.count(F.lit(1)).alias("w")))
     out = single.select(F.array("item").alias("items"), F.lit(1).alias("size"), "count")
-    frequent, holds = out.select("items"), kept.select("basket", F.array("item").alias("items"))
+    frequent, holds = out.select("items"), baskets.select("all", "w", F.explode("all").alias("i")).select("all", "w", F.array("i").alias("items"))
     for size in count(2) if max_len is None else range(2, max_len + 1):
         # Candidates: two frequent sets equal but for the last item, all of whose subsets are frequent.
         a = frequent.select(F.slice("items", 1, size - 2).alias("head"), F.element_at("items", -1).alias("x"))
@@ -35,15 +46,14 @@ def frequent_itemsets(pairs: DataFrame, min_support: float, max_len: int | None
         candidates = cut(whole)
         if candidates.isEmpty():
             break
-        # Baskets that hold a candidate: those that hold its first size-1 items and its last one.
         want = candidates.select("items", F.slice("items", 1, size - 1).alias("head"), F.element_at("items", -1).alias("last"))
-        got = holds.withColumnRenamed("items", "head").join(want, "head").join(kept.select("basket", F.col("item").alias("last")), ["basket", "last"]).select("basket", "items")
-        counts = cut(got.groupBy("items").agg(F.count(F.lit(1)).alias("count")).where(F.col("count") >= least))
+        got = holds.withColumnRenamed("items", "head").join(small(want), "head").where(F.array_contains("all", F.col("last"))).select("all", "w", "items")
+        counts = cut(got.groupBy("items").agg(F.sum("w").alias("count")).where(F.col("count") >= least))
         if counts.isEmpty():
             break
         out = out.unionByName(counts.select("items", F.lit(size).alias("size"), "count"))
         frequent = counts.select("items")
-        holds = cut(got.join(frequent, "items", "left_semi"))
+        holds = cut(got.join(small(frequent), "items", "left_semi"))
     return out.withColumn("support", F.col("count") / F.lit(float(total or 1)))
 
 

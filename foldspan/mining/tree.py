@@ -39,7 +39,7 @@ def best_column(scored: DataFrame, keys: list[str]) -> DataFrame:
     return scored.groupBy(*keys).agg(pick.alias("b"), F.max("rows").alias("rows")).select(*keys, F.col("b.c").alias("col"), F.col("b.g").alias("half_gini"), "rows")
 
 
-def grow_tree(df: DataFrame, features: list[str], label: str, strategy: str = "levels", max_depth: int | None = None, min_rows: int = 2) -> DataFrame:
+def grow_tree(df: DataFrame, features: list[str], label: str, strategy: str = "compressed", max_depth: int | None = None, min_rows: int = 2) -> DataFrame:
     """(path, depth, col, half_gini, rows) of every split.  ``label`` is 0 or 1; rows with a null label are left out, null
     features are a value of their own.
 

@@ -32,7 +32,8 @@ def cut(df: DataFrame) -> DataFrame:
 def fixpoint(seed: DataFrame, step: Callable[[DataFrame, DataFrame], DataFrame], key: list[str], max_rounds: int = 100) -> tuple[DataFrame, int]:
     """Semi-naive closure: ``step(new, known)`` gives candidate rows; those whose ``key`` is not known are the next new rows.
 
-    Returns all rows and the number of rounds.  Lineage is cut each round; emptiness is tested, never counted.
+    Returns all rows and the number of rounds.  Each round's new rows are written once, behind a checkpoint, and what is known is
+    their union; emptiness is tested, never counted.
     """
     new = cut(seed.dropDuplicates(key))
     known, rounds = new, 0
@@ -41,6 +42,6 @@ def fixpoint(seed: DataFrame, step: Callable[[DataFrame, DataFrame], DataFrame],
             raise NotSettled(f"no end after {max_rounds} rounds")
         candidates = step(new, known).select(*known.columns).dropDuplicates(key)
         new = cut(candidates.join(known.select(*key), key, "left_anti").select(*known.columns))
-        known = cut(known.unionByName(new))
+        known = known.unionByName(new)
         rounds += 1
     return known, rounds

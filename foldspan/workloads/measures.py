@@ -11,7 +11,7 @@ from foldspan.operators import library as lib
 from foldspan.operators.spec import WindowSpec, analyse
 from foldspan.operators.temporal import coalesce_spec
 from foldspan.plans.fixpoint import fixpoint
-from foldspan.plans.lower import choose
+from foldspan.plans.lower import apply_uda, choose
 from foldspan.sources.tables import table
 from foldspan.streaming.processors import StreamHub
 from foldspan.workloads import graphs, mining
@@ -35,6 +35,18 @@ def _(spark, sf):
     return spark.createDataFrame(rows, "spec string, kind string, mergeable boolean, invertible boolean, statements int, lowering string")
 
 
+@query("measure_emission", "SELECT k, CAST(floor((SELECT count(*) FROM events) / k) AS BIGINT) AS emitted, CASE WHEN k <= (SELECT count(*) FROM events) THEN CAST(k AS BIGINT) END AS first_after, (SELECT count(*) FROM events) AS all_rows FROM (VALUES (50), (200)) AS t(k)")
+def _(spark, sf):
+    """How many rows a non-blocking mean returns, and after how many rows the first; a blocking one returns after all."""
+    e = table(spark, sf, "events")
+    n = e.agg(F.count(F.lit(1)).alias("all_rows"))
+    parts = []
+    for k in (50, 200):
+        emitted = apply_uda(e, lib.mean_every("value", k, exact=2), order_by=["ts", "event_id"], block=F.date_trunc("day", "ts"))
+        parts.append(emitted.agg(F.lit(k).alias("k"), F.count(F.lit(1)).alias("emitted"), F.min("seen").alias("first_after")).crossJoin(n))  # one row by one row
+    return parts[0].unionByName(parts[1])
+
+
 @query("measure_buffers", """WITH p AS (SELECT user_id, count(*) AS n FROM events WHERE event_type = 'purchase' GROUP BY user_id)
     SELECT CAST(sum(least(n, 10) + least(n, 5) + least(n, 3)) AS BIGINT) AS private_rows, CAST(sum(least(n, 10)) AS BIGINT) AS shared_rows, 18 AS private_bound, 10 AS shared_bound FROM p""")
 def _(spark, sf):
