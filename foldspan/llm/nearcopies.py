@@ -32,7 +32,7 @@ from foldspan.llm.common import pin, small_batches
 from foldspan.llm.components import connected
 
 WORDS, LEAST_TENTHS, TRIE_BITS = 5, 8, 3
-BANDS, ROWS, STEP = 25, 5, 8
+BANDS, ROWS, STEP, FIRST_BANDS = 25, 5, 8, 5
 _RNG = np.random.default_rng(42)
 _MASK, _FACTOR = (_RNG.integers(0, 1 << 63, (BANDS * ROWS, 1), dtype=np.uint64) for _ in range(2))
 _FACTOR = _FACTOR | np.uint64(1)
@@ -101,7 +101,7 @@ def _own_shingles(members: DataFrame, sets: DataFrame) -> DataFrame:
 
 
 def links(members: DataFrame, sets: DataFrame, found: DataFrame | None = None) -> DataFrame | None:
-    """members (bucket, key, n, buckets), sets (key, items), checked links (u, v) so far -> labels (node, label) of the
+    """members (band, bucket, key, n, buckets), sets (key, items), checked links (u, v) so far -> labels (node, label) of the
     components of checked links, None if there is no link.
 
     A member's place in the order of comparison follows from its key and the power of STEP above the size of the bucket,
@@ -113,28 +113,28 @@ def links(members: DataFrame, sets: DataFrame, found: DataFrame | None = None) -
     sizes = sizes.withColumn("size", F.pow(F.lit(STEP), F.ceil(F.round(F.log("size") / F.log(F.lit(STEP)), 9))).cast("long"))
     members = pin(members.join(sizes, "bucket").withColumn("own", F.lit(0).cast("long")))
     labels = None if found is None else pin(connected(found))
-    reach = 0
+    reach = -1  # the buckets of FIRST_BANDS alone, since most copies share all
     while not members.isEmpty():
         now = members.withColumn("comp", F.col("key"))
         if labels is not None:
             now = members.join(labels, F.col("key") == F.col("node"), "left").withColumn("comp", F.coalesce("label", "key")).drop("node", "label")
         still = now.groupBy("bucket").agg(F.min("comp").alias("a"), F.max("comp").alias("b")).where("a < b").select("bucket")
         now = now.join(still, "bucket", "left_semi")
-        if reach:
+        if reach > 0:
             now = pin(now.drop("own"))
             now = now.join(_own_shingles(now, sets), "key", "left").withColumn("own", F.coalesce("own", F.lit(0).cast("long")))
         now = pin(now)
         members = now.drop("comp")
         about = ["key", "n", "own", "comp", "buckets"]
-        if reach == 0:
-            chosen = now.groupBy("bucket").agg(F.min_by(F.struct(*about), F.struct(place("bucket", "key"), "key")).alias("r")).select("bucket", "r.*")
+        if reach <= 0:
+            chosen = (now.where(F.col("band") < FIRST_BANDS) if reach else now).groupBy("bucket").agg(F.min_by(F.struct(*about), F.struct(place("bucket", "key"), "key")).alias("r")).select("bucket", "r.*")
         else:
             at = place("key") * F.col("size")
             chosen = now.where((at < reach) & (at >= (reach // STEP if reach > STEP else 0))).select("bucket", *about)
         chosen = chosen.select(*[F.col(c).alias(f"{c}2") for c in ("bucket", *about)])
         most = F.least(F.col("n") - F.col("own"), F.col("n2") - F.col("own2"))
         close = (F.col("comp") != F.col("comp2")) & _alike(most, F.col("n"), F.col("n2"))
-        if reach:
+        if reach > 0:
             close &= F.col("bucket") == F.array_min(F.array_intersect("buckets", "buckets2"))
         pairs = now.join(chosen, (F.col("bucket") == F.col("bucket2")) & close).select(F.greatest("key", "key2").alias("u"), F.least("key", "key2").alias("v"))
         good = pin(checked(pin(pairs.distinct()), sets))
@@ -142,7 +142,7 @@ def links(members: DataFrame, sets: DataFrame, found: DataFrame | None = None) -
             found = good if found is None else found.unionByName(good)
             labels = pin(connected(found))
         members = members.where(F.col("size") > reach)
-        reach = reach * STEP or STEP
+        reach = 0 if reach < 0 else reach * STEP or STEP
     return labels
 
 
@@ -156,17 +156,18 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     nodes = docs.select(F.struct(*rank).alias("rank"), described("text").alias("d")).groupBy("d.key").agg(F.min("rank").alias("first"), F.first("d").alias("d"))
     nodes = pin(nodes.select("key", "first", F.col("d.n").alias("n"), F.col("d.fp").alias("fp"), F.col("d.buckets").alias("buckets")))
     near = pin(trie_candidates(nodes))
-    rows = nodes.select(F.explode("buckets").alias("bucket"), "key", "n", "buckets")
+    rows = nodes.select(F.posexplode("buckets").alias("band", "bucket"), "key", "n", "buckets")
     shared = pin(rows.groupBy("bucket").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("bucket"))
     members = pin(rows.join(shared, "bucket"))
     asked = members.select("key").unionByName(near.select(F.col("u").alias("key"))).unionByName(near.select(F.col("v").alias("key"))).distinct()
     wanted = nodes.join(asked, "key", "left_semi").select("key", F.col(f"first.{no}").alias("no"), F.col(f"first.{id_}").alias("id"), F.col(f"first.{h}").alias("h"))
     texts = docs.select(*rank, "text").join(wanted, F.col(id_).eqNullSafe(F.col("id")) & (F.col(h) == F.col("h")))
-    sets = pin(texts.dropDuplicates(["key"]).select("key", F.pandas_udf(_sets, "array<long>")("text").alias("items")))
+    repeated = simhash.has_repeats(docs, rank)
+    sets = pin((texts.dropDuplicates(["key"]) if repeated else texts).select("key", F.pandas_udf(_sets, "array<long>")("text").alias("items")))
     sure = pin(checked(near, sets))
     labels = links(members, sets, None if sure.isEmpty() else sure)
     stay = nodes.select("key", "first")
     if labels is not None:
         stay = stay.join(labels, F.col("key") == F.col("node"), "left").select(F.coalesce("label", "key").alias("key"), "first")
     stay = pin(stay.groupBy("key").agg(F.min("first").alias("first")).select("first.*"))
-    return simhash.rows_named(docs, stay, names)
+    return simhash.rows_named(docs, stay, names, repeated)

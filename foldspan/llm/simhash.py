@@ -230,14 +230,20 @@ def rank_columns(docs: DataFrame) -> tuple[list, list[str]]:
     return [c.alias(n) for c, n in zip((F.col("doc_id").isNull(), F.col("doc_id"), F.xxhash64("text")), names, strict=True)], names
 
 
-def rows_named(docs: DataFrame, firsts: DataFrame, names: list[str]) -> DataFrame:
+def has_repeats(docs: DataFrame, rank: list) -> bool:
+    """Whether some rows agree in id and text; only then must whole rows be brought together to keep one of them."""
+    return not docs.select(*rank).groupBy(*docs.select(*rank).columns).agg(F.count(F.lit(1)).alias("c")).where("c > 1").isEmpty()
+
+
+def rows_named(docs: DataFrame, firsts: DataFrame, names: list[str], repeated: bool = True) -> DataFrame:
     """One row of ``docs`` for each row of ``firsts``, which names it by the columns ``names`` of ``rank_columns``."""
     _, id_, h = names
     nth = fresh(docs, "nth__")
     wanted = firsts.select(F.monotonically_increasing_id().alias(nth), F.col(id_).alias("keep_id"), F.col(h).alias("keep_h"))
     marked = docs.withColumn(h, F.xxhash64("text"))
     same = marked["doc_id"].eqNullSafe(wanted["keep_id"]) & (marked[h] == wanted["keep_h"])
-    return marked.join(wanted, same).dropDuplicates([nth]).select(*[marked[c] for c in docs.columns])
+    found = marked.join(wanted, same)
+    return (found.dropDuplicates([nth]) if repeated else found).select(*[marked[c] for c in docs.columns])
 
 
 def deduplicated(docs: DataFrame, budget: int = MOST_BITS) -> DataFrame:
@@ -249,7 +255,7 @@ def deduplicated(docs: DataFrame, budget: int = MOST_BITS) -> DataFrame:
     labels = connected(pin(links(firsts.select("fp"), budget=budget)))
     joined = firsts.join(labels, F.col("fp") == F.col("node"), "left").withColumn("class", F.coalesce("label", "fp"))
     stay = pin(joined.groupBy("class").agg(F.min("first").alias("first")).select("first.*"))
-    return rows_named(docs, stay, names)
+    return rows_named(docs, stay, names, has_repeats(docs, rank))
 
 
 def op10_simhash_classes(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -39,7 +39,7 @@ WORD = re.compile(r"[^\W\d_]+")
 FEW, SHARES, STRETCHES = (1, 3), (50, 20), (4, 16)
 WIDTH = 2 + len(FEW) + len(SHARES) + len(STRETCHES)
 #: Letters that are worked on at once, and n-grams that a task remembers to have sent.
-CHUNK, MOST_KNOWN = 1 << 20, 1 << 20
+CHUNK, MOST_KNOWN = 1 << 18, 1 << 20
 
 
 def words(text: str | None) -> list[str]:
@@ -49,6 +49,18 @@ def words(text: str | None) -> list[str]:
 # -------------------------------------------------------------------------------------------------------- n-grams
 
 
+def in_chunks(texts: list):
+    """Slices of about CHUNK letters, at least one text each."""
+    at, held = 0, 0
+    for i, t in enumerate(texts):
+        if i > at and held + len(t or "") > CHUNK:
+            yield texts[at:i]
+            at, held = i, 0
+        held += len(t or "")
+    if at < len(texts):
+        yield texts[at:]
+
+
 def letters(texts: list) -> tuple[np.ndarray, np.ndarray]:
     """(letters of all texts, sizes): each text is its words with one space between, behind ORDER - 1 starts and before an end;
     a text without words is nothing."""
@@ -145,14 +157,8 @@ class Model:
 
     def evidence(self, texts: list) -> np.ndarray:
         """WIDTH log-likelihood ratios of each text, each normalised by the number of words it covers."""
-        out = np.zeros((len(texts), WIDTH))
-        at, held = 0, 0
-        for i, t in enumerate([*texts, None]):
-            if i == len(texts) or (held and held + len(t or "") > CHUNK):
-                out[at:i] = self._evidence(texts[at:i])
-                at, held = i, 0
-            held += len(t or "")
-        return out
+        parts = [self._evidence(some) for some in in_chunks(texts)]
+        return np.concatenate(parts) if parts else np.zeros((0, WIDTH))
 
     def _evidence(self, texts: list) -> np.ndarray:
         codes, sizes = letters(texts)
@@ -203,12 +209,13 @@ def class_counts(sample: DataFrame) -> DataFrame:
     def run(batches):
         for b in batches:
             for y, g in b.groupby("y"):
-                codes, sizes = letters(g["text"].tolist())
-                at = places(sizes)
-                if len(at):
-                    h = grams(codes)
-                    _, one, n = np.unique(h[ORDER][at], return_index=True, return_counts=True)
-                    yield pd.DataFrame({"y": int(y), **_described(h, at[one], ORDER), "n": n})
+                for some in in_chunks(g["text"].tolist()):
+                    codes, sizes = letters(some)
+                    at = places(sizes)
+                    if len(at):
+                        h = grams(codes)
+                        _, one, n = np.unique(h[ORDER][at], return_index=True, return_counts=True)
+                        yield pd.DataFrame({"y": int(y), **_described(h, at[one], ORDER), "n": n})
 
     names = [c.split()[0] for c in _columns(ORDER).split(", ")]
     return sample.select("y", "text").mapInPandas(run, f"y int, {_columns(ORDER)}, n long").groupBy("y", *names).agg(F.sum("n").alias("n"))
@@ -220,8 +227,8 @@ def corpus_kinds(docs: DataFrame) -> DataFrame:
 
     def run(batches):
         known = np.zeros(0, np.uint64)
-        for b in batches:
-            codes, sizes = letters(b["text"].tolist())
+        for some in (part for b in batches for part in in_chunks(b["text"].tolist())):
+            codes, sizes = letters(some)
             at = places(sizes)
             if not len(at):
                 continue
