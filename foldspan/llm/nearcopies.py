@@ -37,6 +37,7 @@ _RNG = np.random.default_rng(42)
 _MASK, _FACTOR = (_RNG.integers(0, 1 << 63, (BANDS * ROWS, 1), dtype=np.uint64) for _ in range(2))
 _FACTOR = _FACTOR | np.uint64(1)
 SPREAD = 1 << 31
+DENSE, LEAST_BLOCKS, BLOCK_ITEMS = 8, 8, 250_000
 
 
 def shingles(text: str | None) -> np.ndarray:
@@ -76,10 +77,33 @@ def _alike(shared, n, n2):
 
 
 def checked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs (u, v) of node keys whose whole sets, (key, items), are similar enough."""
-    left = pairs.join(sets.select(F.col("key").alias("u"), F.col("items").alias("x")), "u")
-    both = left.join(sets.select(F.col("key").alias("v"), F.col("items").alias("y")), "v")
-    return both.where(_alike(F.size(F.array_intersect("x", "y")), F.size("x"), F.size("y"))).select("u", "v")
+    """The pairs (u, v) of node keys whose whole sets, (key, items), are similar enough.  ``pairs`` should be checkpointed.
+
+    With a few pairs a key, sets are joined to pairs.  With DENSE or more, that would move a set once for each of its pairs; so
+    keys fall into blocks of about BLOCK_ITEMS shingles, a set moves once for each other block it meets, and the pairs of two
+    blocks are compared in one task."""
+    ends = pairs.select(F.col("u").alias("key")).unionByName(pairs.select(F.col("v").alias("key"))).distinct()
+    met = sets.join(ends, "key", "left_semi")
+    n, (keys, items) = pairs.count(), met.agg(F.count(F.lit(1)), F.sum(F.size("items").cast("long"))).first()
+    if not keys or n < DENSE * keys:
+        left = pairs.join(sets.select(F.col("key").alias("u"), F.col("items").alias("x")), "u")
+        both = left.join(sets.select(F.col("key").alias("v"), F.col("items").alias("y")), "v")
+        return both.where(_alike(F.size(F.array_intersect("x", "y")), F.size("x"), F.size("y"))).select("u", "v")
+    blocks = max(LEAST_BLOCKS, -(-items // BLOCK_ITEMS))
+    block = lambda c: F.pmod(F.xxhash64(F.col(c), F.lit("block")), F.lit(blocks))
+    tiled = pairs.select("u", "v", block("u").alias("i"), block("v").alias("j"))
+    wanted = tiled.select(F.col("i").alias("a"), F.col("j").alias("b"), F.explode(F.array("u", "v")).alias("key")).distinct()
+
+    def compare(some: pd.DataFrame, held: pd.DataFrame) -> pd.DataFrame:
+        of = dict(zip(held["key"].tolist(), held["items"].tolist(), strict=True))
+        good = []
+        for u, v in zip(some["u"].tolist(), some["v"].tolist(), strict=True):
+            x, y = of[u], of[v]
+            good.append(_alike(len(np.intersect1d(x, y, assume_unique=True)), len(x), len(y)))
+        return some.loc[np.array(good, bool), ["u", "v"]]
+
+    near = tiled.groupBy("i", "j").cogroup(wanted.join(sets, "key").groupBy("a", "b"))
+    return near.applyInPandas(compare, "u long, v long")
 
 
 def trie_candidates(nodes: DataFrame) -> DataFrame:

@@ -40,3 +40,18 @@ def test_given_documents(spark):
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     rows = [(r["doc_id"], r["text"]) for r in d.select("doc_id", "text").collect()]
     assert {r["doc_id"] for r in nearcopies.deduplicated(d).select("doc_id").collect()} == brute(rows)
+
+
+def test_checked_pairs_both_ways(spark, monkeypatch):
+    rng = np.random.default_rng(4)
+    base = rng.integers(-(2**62), 2**62, 60)
+    sets = {k: sorted(set(rng.choice(base, int(rng.integers(40, 60)), replace=False).tolist())) for k in range(40)}
+    frame = spark.createDataFrame([(k, v) for k, v in sets.items()], "key long, items array<long>")
+    pairs = [(i, j) for i in sets for j in range(i)]
+    want = {(i, j) for i, j in pairs if 10 * len(set(sets[i]) & set(sets[j])) >= 8 * len(set(sets[i]) | set(sets[j]))}
+    assert 0 < len(want) < len(pairs)
+    given = spark.createDataFrame(pairs, "u long, v long")
+    for dense in (10**9, 1):
+        monkeypatch.setattr(nearcopies, "DENSE", dense)
+        assert {tuple(r) for r in nearcopies.checked(given, frame).collect()} == want
+    assert nearcopies.checked(given.limit(0), frame).count() == 0
