@@ -5,6 +5,8 @@ from __future__ import annotations
 import re
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -72,6 +74,23 @@ def small_batches(spark: SparkSession) -> None:
         spark.conf.set(name, f"{BATCH_BYTES}b")
 
 
+@contextmanager
+def shuffles_freed(spark: SparkSession) -> Iterator[None]:
+    """Frames made within it lose their shuffle files when the query that runs them ends.  Otherwise these stay until the driver
+    happens to collect its garbage, so the disk that many short rounds take depends on chance.  Changes no result; a frame
+    that is run twice computes its shuffles again."""
+    name = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(name, None)
+    spark.conf.set(name, "true")
+    try:
+        yield
+    finally:
+        if before is None:
+            spark.conf.unset(name)
+        else:
+            spark.conf.set(name, before)
+
+
 def whole(values) -> pd.array:
     """Integers and nulls for a frame that goes back to Spark, exact for all of 64 bits.  (pandas by itself makes doubles of
     integers beside nulls; for the same reason nullable ids go to Python as text or beside a flag.)"""

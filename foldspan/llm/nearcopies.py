@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from foldspan.llm import simhash
-from foldspan.llm.common import pin, small_batches
+from foldspan.llm.common import pin, shuffles_freed, small_batches
 from foldspan.llm.components import connected
 
 WORDS, LEAST_TENTHS, TRIE_BITS = 5, 8, 3
@@ -170,28 +170,36 @@ def links(members: DataFrame, sets: DataFrame, found: DataFrame | None = None) -
     return labels
 
 
-def deduplicated(docs: DataFrame) -> DataFrame:
-    """The rows of ``docs`` (any columns; doc_id and text are read) that stay: of each component the row with the least id
-    (null ids last; of equal ids the one with the least hash of its text, and one of equal rows)."""
-    small_batches(docs.sparkSession)
-    rank, names = simhash.rank_columns(docs)
+def _staying(docs: DataFrame, rank: list, names: list[str], repeated: bool) -> DataFrame:
+    """The ranks, by the columns ``names``, of the rows that stay."""
     no, id_, h = names
     described = F.pandas_udf(_described, "key long, n int, fp long, buckets array<long>")
     nodes = docs.select(F.struct(*rank).alias("rank"), described("text").alias("d")).groupBy("d.key").agg(F.min("rank").alias("first"), F.first("d").alias("d"))
     nodes = pin(nodes.select("key", "first", F.col("d.n").alias("n"), F.col("d.fp").alias("fp"), F.col("d.buckets").alias("buckets")))
     near = pin(trie_candidates(nodes))
-    rows = nodes.select(F.posexplode("buckets").alias("band", "bucket"), "key", "n", "buckets")
+    # Most buckets have one member; the rest of a node joins only those that are shared, or every set of keys would move once a band.
+    rows = nodes.select(F.posexplode("buckets").alias("band", "bucket"), "key")
     shared = pin(rows.groupBy("bucket").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("bucket"))
-    members = pin(rows.join(shared, "bucket"))
+    members = pin(rows.join(shared, "bucket").join(nodes.select("key", "n", "buckets"), "key").select("bucket", "band", "key", "n", "buckets"))
     asked = members.select("key").unionByName(near.select(F.col("u").alias("key"))).unionByName(near.select(F.col("v").alias("key"))).distinct()
     wanted = nodes.join(asked, "key", "left_semi").select("key", F.col(f"first.{no}").alias("no"), F.col(f"first.{id_}").alias("id"), F.col(f"first.{h}").alias("h"))
     texts = docs.select(*rank, "text").join(wanted, F.col(id_).eqNullSafe(F.col("id")) & (F.col(h) == F.col("h")))
-    repeated = simhash.has_repeats(docs, rank)
     sets = pin((texts.dropDuplicates(["key"]) if repeated else texts).select("key", F.pandas_udf(_sets, "array<long>")("text").alias("items")))
     sure = pin(checked(near, sets))
     labels = links(members, sets, None if sure.isEmpty() else sure)
     stay = nodes.select("key", "first")
     if labels is not None:
         stay = stay.join(labels, F.col("key") == F.col("node"), "left").select(F.coalesce("label", "key").alias("key"), "first")
-    stay = pin(stay.groupBy("key").agg(F.min("first").alias("first")).select("first.*"))
+    return pin(stay.groupBy("key").agg(F.min("first").alias("first")).select("first.*"))
+
+
+def deduplicated(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs`` (any columns; doc_id and text are read) that stay: of each component the row with the least id
+    (null ids last; of equal ids the one with the least hash of its text, and one of equal rows)."""
+    spark = docs.sparkSession
+    small_batches(spark)
+    rank, names = simhash.rank_columns(docs)
+    with shuffles_freed(spark):
+        repeated = simhash.has_repeats(docs, rank)
+        stay = _staying(docs, rank, names, repeated)
     return simhash.rows_named(docs, stay, names, repeated)

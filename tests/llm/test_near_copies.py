@@ -1,5 +1,8 @@
 """The pipeline's near-copy stage against all pairs of five-word shingle sets."""
 
+import os
+import time
+
 import numpy as np
 
 import corpus_pipeline
@@ -55,3 +58,24 @@ def test_checked_pairs_both_ways(spark, monkeypatch):
         monkeypatch.setattr(nearcopies, "DENSE", dense)
         assert {tuple(r) for r in nearcopies.checked(given, frame).collect()} == want
     assert nearcopies.checked(given.limit(0), frame).count() == 0
+
+
+def shuffle_files(spark):
+    """Names of the shuffle files on this machine's disk."""
+    dirs = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirs()
+    return {f for top in dirs for _, _, names in os.walk(top.getPath()) for f in names if f.startswith("shuffle_")}
+
+
+def test_shuffle_files_go_with_their_query(spark):
+    name = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    texts = [" ".join(f"w{(7 * i + k) % 50}" for k in range(60 + i % 3)) for i in range(40)]
+    rows = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], SCHEMA)
+    setting, before = spark.conf.get(name, None), shuffle_files(spark)
+    stay = nearcopies.deduplicated(rows)
+    for _ in range(40):  # files are removed in the background
+        left = shuffle_files(spark) - before
+        if not left:
+            break
+        time.sleep(0.5)
+    assert not left and spark.conf.get(name, None) == setting
+    assert {r["doc_id"] for r in stay.collect()} == brute(list(enumerate(texts)))
