@@ -9,7 +9,8 @@ or a share of all, and of its most suspicious stretches of consecutive words.  A
 that the models have not seen turns these into a score.  Each class gives at most MOST_PER_CLASS documents to the fit; everything else covers
 all rows.
 
-n-grams are 64-bit hashes, tables are sorted arrays, and a batch of texts is scored by the different n-grams it holds.
+n-grams are 64-bit hashes and tables are sorted arrays.  A worker keeps the odds of n-grams that it has met by the first bits of
+their hashes and looks up the others once each; what falls on the same bits is worked out again, so no result depends on it.
 
 Null and empty texts have the score of a text with no evidence.  With one class or no labelled row every score is the
 prior of the toxic class.
@@ -38,14 +39,22 @@ WORD = re.compile(r"[^\W\d_]+")
 #: and over its most suspicious STRETCHES of so many consecutive words.
 FEW, SHARES, STRETCHES = (1, 3), (50, 20), (4, 16)
 WIDTH = 2 + len(FEW) + len(SHARES) + len(STRETCHES)
-#: Letters that are worked on at once, and n-grams that a task remembers to have sent.
-CHUNK, MOST_KNOWN = 1 << 18, 1 << 20
+#: Letters that are worked on at once, n-grams that a task remembers to have sent, and bits of a hash by which n-grams are kept.
+CHUNK, MOST_KNOWN, SLOT_BITS = 1 << 18, 1 << 20, 20
+LETTERS = bytes(c if chr(c).isalpha() else 32 for c in range(128)) + bytes(128)
 
 
 def words(text: str | None) -> list[str]:
     return WORD.findall((text or "").lower())
 
 
+def spaced(text: str | None) -> str:
+    """The words of a text, one space between them."""
+    if text and text.isascii():
+        return b" ".join(text.lower().encode().translate(LETTERS).split()).decode()
+    return " ".join(words(text))
+
+
 # -------------------------------------------------------------------------------------------------------- n-grams
 
 
@@ -64,7 +73,7 @@ def in_chunks(texts: list):
 def letters(texts: list) -> tuple[np.ndarray, np.ndarray]:
     """(letters of all texts, sizes): each text is its words with one space between, behind ORDER - 1 starts and before an end;
     a text without words is nothing."""
-    found = [" ".join(words(t)) for t in texts]
+    found = [spaced(t) for t in texts]
     parts = [START * (ORDER - 1) + t + END if t else "" for t in found]
     return np.frombuffer("".join(parts).encode("utf-32-le", "surrogatepass"), "<u4"), np.array([len(p) for p in parts], np.int64)
 
@@ -96,6 +105,27 @@ def hash_of(gram: str) -> int:
     return int(grams(np.frombuffer(gram.encode("utf-32-le"), "<u4"), len(gram))[len(gram)][-1]) if gram else 0
 
 
+class Met:
+    """n-grams that were met, each at the slot of its hash's first bits: the latest that fell there, so some are forgotten."""
+
+    def __init__(self, bits: int | None = None):
+        bits = SLOT_BITS if bits is None else bits
+        self.shift = np.uint64(64 - bits)
+        self.keys = (np.arange(1 << bits, dtype=np.uint64) ^ np.uint64(1)) << self.shift  # hashes of other slots, so none is met
+
+    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(slots of the keys, where in ``keys`` those are that were not met or are forgotten)."""
+        slots = (keys >> self.shift).view(np.int64)
+        return slots, np.flatnonzero(self.keys[slots] != keys)
+
+    def put(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Sorted, different keys -> (slots that were written, which of the keys stand there)."""
+        slots = (keys >> self.shift).view(np.int64)
+        last = np.flatnonzero(np.r_[slots[1:] != slots[:-1], True]) if len(slots) else np.zeros(0, np.int64)
+        self.keys[slots[last]] = keys[last]
+        return slots[last], last
+
+
 # ---------------------------------------------------------------------------------------------------------- models
 
 
@@ -136,14 +166,32 @@ class Model:
     shared: list  # Levels of the lower orders, longest first
     letters: int
     weights: np.ndarray | None = None
+    met: tuple | None = None  # (Met, the odds of each slot), of this process
+
+    def __getstate__(self) -> dict:
+        return self.__dict__ | {"met": None}
 
     def odds(self, codes: np.ndarray, at: np.ndarray) -> np.ndarray:
         """Log-likelihood ratio, toxic to ordinary, of the letter at each place given those before it."""
         if not len(at):
             return np.zeros(0)
+        if self.met is None:
+            met = Met()
+            self.met = met, np.zeros(len(met.keys))
+        met, kept = self.met
         h = grams(codes)
-        _, one, back = np.unique(h[ORDER][at], return_index=True, return_inverse=True)
-        here = at[one]
+        asked = h[ORDER][at]
+        slots, missing = met.find(asked)
+        out = kept[slots]
+        if len(missing):
+            kinds, one, back = np.unique(asked[missing], return_index=True, return_inverse=True)
+            found = self._odds(h, at[missing[one]])
+            out[missing] = found[back]
+            written, which = met.put(kinds)
+            kept[written] = found[which]
+        return out
+
+    def _odds(self, h: list[np.ndarray], here: np.ndarray) -> np.ndarray:
         p = np.full(len(here), 1.0 / (self.letters + 1))
         for k, level in enumerate(reversed(self.shared), 1):
             p = level.mixed(h[k][here], h[k - 1][here - 1], p)
@@ -153,7 +201,7 @@ class Model:
             for k, level in enumerate(reversed(levels), ORDER - len(levels) + 1):
                 q = level.mixed(h[k][here], h[k - 1][here - 1], q)
             logs.append(np.log(q))
-        return (logs[1] - logs[0])[back]
+        return logs[1] - logs[0]
 
     def evidence(self, texts: list) -> np.ndarray:
         """WIDTH log-likelihood ratios of each text, each normalised by the number of words it covers."""
@@ -226,18 +274,23 @@ def corpus_kinds(docs: DataFrame) -> DataFrame:
     longest = ORDER - OWN + 1
 
     def run(batches):
-        known = np.zeros(0, np.uint64)
+        met, known = Met(), np.zeros(0, np.uint64)
         for some in (part for b in batches for part in in_chunks(b["text"].tolist())):
             codes, sizes = letters(some)
             at = places(sizes)
             if not len(at):
                 continue
             h = grams(codes, longest)
-            kinds, one = np.unique(h[longest][at], return_index=True)
-            new = ~np.isin(kinds, known, assume_unique=True)
+            asked = h[longest][at]
+            _, missing = met.find(asked)
+            kinds, one = np.unique(asked[missing], return_index=True)
+            met.put(kinds)
+            where = np.searchsorted(known, kinds)
+            new = np.ones(len(kinds), bool)
+            new[where < len(known)] = known[where[where < len(known)]] != kinds[where < len(known)]
             if new.any():
-                yield pd.DataFrame(_described(h, at[one[new]], longest))
-                known = np.union1d(known, kinds) if len(known) < MOST_KNOWN else kinds
+                yield pd.DataFrame(_described(h, at[missing[one[new]]], longest))
+                known = np.insert(known, where[new], kinds[new]) if len(known) < MOST_KNOWN else kinds
 
     return docs.select("text").mapInPandas(run, _columns(longest)).dropDuplicates([f"gram{longest}"])
 

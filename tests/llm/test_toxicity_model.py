@@ -151,3 +151,54 @@ def test_rolling_hashes():
     h = toxicity.grams(codes)
     assert h[3][2] == h[3][5] == toxicity.hash_of("abc") != h[3][8] and h[2][1] == toxicity.hash_of("ab")
     assert len({int(x) for k in range(1, 6) for x in h[k][k - 1 :]}) == len({"abcabcabx"[i : i + k] for k in range(1, 6) for i in range(10 - k)})
+
+
+def small_model(learnt):
+    """A model of made-up counts."""
+    codes, sizes = toxicity.letters(learnt)
+    at = toxicity.places(sizes)
+    h = toxicity.grams(codes)
+
+    def level(k, n):
+        kinds, one = np.unique(h[k][at], return_index=True)
+        contexts = np.unique(h[k - 1][at[one] - 1])
+        return toxicity.Level(toxicity.Table(kinds.view(np.int64), np.full(len(kinds), n)), toxicity.Table(contexts.view(np.int64), np.full(len(contexts), 40 + n), np.full(len(contexts), 3)))
+
+    return toxicity.Model([[level(5, 2), level(4, 3)], [level(5, 7), level(4, 1)]], [level(k, 4) for k in (3, 2, 1)], 30)
+
+
+def test_known_grams_are_not_looked_up_again(monkeypatch):
+    learnt = [t for _, t in texts()]
+    model, asked = small_model(learnt), [*learnt, "unseen Größe letters"]
+    first = model.evidence(asked)
+    assert np.abs(first).max() > 0
+    monkeypatch.setattr(toxicity.Table, "get", lambda *_: pytest.fail("looked up again"))
+    assert (model.evidence(asked[::-1]) == first[::-1]).all()
+
+
+def test_forgotten_grams_are_worked_out_again(monkeypatch):
+    learnt = [t for _, t in texts()]
+    asked = [*learnt, "unseen Größe letters"]
+    want = small_model(learnt).evidence(asked)
+    for bits in (1, 4):
+        monkeypatch.setattr(toxicity, "SLOT_BITS", bits)
+        model = small_model(learnt)
+        assert (model.evidence(asked) == want).all() and (model.evidence(asked[::-1]) == want[::-1]).all()
+    assert model.met and model.__getstate__()["met"] is None
+
+
+def test_nothing_is_met_at_first():
+    met = toxicity.Met(3)
+    keys = np.sort(np.r_[met.keys, RNG.integers(0, 2**63, 50).astype(np.uint64) * np.uint64(2), np.uint64(0)])
+    keys = np.setdiff1d(keys, met.keys)
+    assert len(met.find(keys)[1]) == len(keys)
+    slots, which = met.put(keys)
+    assert len(set(slots.tolist())) == len(slots) and set(met.keys[slots].tolist()) == set(keys[which].tolist())
+    assert len(met.find(keys)[1]) == len(keys) - len(which)
+    assert len(toxicity.Met(3).find(np.zeros(1, np.uint64))[1]) == 1
+
+
+def test_ascii_words():
+    every = "".join(map(chr, range(128)))
+    for t in [every, " ".join(every), every[::-1] + "ab_C9d", "", None, "  ", "İı ǅ x", "a\x1cb"]:
+        assert toxicity.spaced(t) == " ".join(toxicity.words(t))
