@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from foldspan.llm import simhash
-from foldspan.llm.common import pin, shuffles_freed, small_batches
+from foldspan.llm.common import MOST_BROADCAST, pin, shuffles_freed, small_batches
 from foldspan.llm.components import connected
 
 WORDS, LEAST_TENTHS, TRIE_BITS = 5, 8, 3
@@ -84,7 +84,10 @@ def checked(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     blocks are compared in one task."""
     ends = pairs.select(F.col("u").alias("key")).unionByName(pairs.select(F.col("v").alias("key"))).distinct()
     met = sets.join(ends, "key", "left_semi")
-    n, (keys, items) = pairs.count(), met.agg(F.count(F.lit(1)), F.sum(F.size("items").cast("long"))).first()
+    n = pairs.count()
+    if not n:
+        return pairs
+    keys, items = met.agg(F.count(F.lit(1)), F.sum(F.size("items").cast("long"))).first()
     if not keys or n < DENSE * keys:
         left = pairs.join(sets.select(F.col("key").alias("u"), F.col("items").alias("x")), "u")
         both = left.join(sets.select(F.col("key").alias("v"), F.col("items").alias("y")), "v")
@@ -136,7 +139,7 @@ def links(members: DataFrame, sets: DataFrame, found: DataFrame | None = None) -
     sizes = members.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
     sizes = sizes.withColumn("size", F.pow(F.lit(STEP), F.ceil(F.round(F.log("size") / F.log(F.lit(STEP)), 9))).cast("long"))
     members = pin(members.join(sizes, "bucket").withColumn("own", F.lit(0).cast("long")))
-    labels = None if found is None else pin(connected(found))
+    labels = None if found is None else pin(connected(found, few=MOST_BROADCAST))
     reach = -1  # the buckets of FIRST_BANDS alone, since most copies share all
     while not members.isEmpty():
         now = members.withColumn("comp", F.col("key"))
@@ -163,8 +166,9 @@ def links(members: DataFrame, sets: DataFrame, found: DataFrame | None = None) -
         pairs = now.join(chosen, (F.col("bucket") == F.col("bucket2")) & close).select(F.greatest("key", "key2").alias("u"), F.least("key", "key2").alias("v"))
         good = pin(checked(pin(pairs.distinct()), sets))
         if not good.isEmpty():
-            found = good if found is None else found.unionByName(good)
-            labels = pin(connected(found))
+            # Each node's link to its label stands for all links before.
+            known = good if labels is None else good.unionByName(labels.select(F.col("node").alias("u"), F.col("label").alias("v")))
+            labels = pin(connected(known, few=MOST_BROADCAST))
         members = members.where(F.col("size") > reach)
         reach = 0 if reach < 0 else reach * STEP or STEP
     return labels

@@ -4,9 +4,10 @@ import os
 import time
 
 import numpy as np
+import pytest
 
 import corpus_pipeline
-from foldspan.llm import nearcopies, simhash
+from foldspan.llm import components, nearcopies, simhash
 
 SCHEMA = "doc_id long, text string"
 
@@ -22,7 +23,7 @@ def brute(rows):
     return {min(rows[i][0] for i in range(len(rows)) if label[i] == c) for c in set(label)}
 
 
-def test_edited_copies_go(spark):
+def edited_copies():
     rng = np.random.default_rng(3)
     vocabulary = [f"w{i}" for i in range(4000)]
     base = [list(rng.choice(vocabulary, 400)) for _ in range(6)]
@@ -34,11 +35,36 @@ def test_edited_copies_go(spark):
                 c[at] = f"x{rng.integers(10**6)}"
             texts.append(" ".join(c))
     texts += [" ".join(b) for b in base] + [" ".join(base[4][:200] + base[5][:200]), "", None, "two words", "Two  words"]
-    rows = [(int(i), texts[n]) for n, i in enumerate(rng.permutation(len(texts)))]
+    return [(int(i), texts[n]) for n, i in enumerate(rng.permutation(len(texts)))]
+
+
+@pytest.mark.parametrize("few", [100_000, 0])
+def test_edited_copies_go(spark, monkeypatch, few):
+    """Links contracted on the driver, and in rounds."""
+    monkeypatch.setattr(nearcopies, "MOST_BROADCAST", few)
+    rows = edited_copies()
     got = [r["doc_id"] for r in corpus_pipeline.one_of_each(spark, spark.createDataFrame(rows, SCHEMA), "").collect()]
     assert sorted(got) == sorted(brute(rows))
 
 
+def test_few_shuffles(spark):
+    """Spark's driver keeps a thread a minute for each shuffle and each query, so many of them take its memory; 197 when all was done in rounds."""
+    made = spark.sparkContext._jsc.sc().newShuffleId
+    rows, before = spark.createDataFrame(edited_copies(), SCHEMA), made()
+    nearcopies.deduplicated(rows).collect()
+    assert made() - before < 150
+
+
+def test_components_on_the_driver(spark):
+    rng = np.random.default_rng(5)
+    ids = rng.integers(-(2**63), 2**63 - 1, 300)
+    edges = [(int(ids[i]), int(ids[j])) for i, j in rng.integers(0, 300, (200, 2))] + [(int(ids[k]), int(ids[k + 1])) for k in range(250, 290)]
+    frame = spark.createDataFrame([*edges, *edges[:9]], "u long, v long")
+    got = [sorted(map(tuple, components.connected(frame, few=few).collect())) for few in (10**6, 10, 0)]
+    assert got[0] == got[1] == got[2] and len(got[0]) > 200
+    assert components.connected(frame.limit(0), few=9).count() == 0
+
+
 def test_given_documents(spark):
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     rows = [(r["doc_id"], r["text"]) for r in d.select("doc_id", "text").collect()]
