@@ -163,6 +163,8 @@ def links(members: DataFrame, sets: DataFrame, found: DataFrame | None = None) -
         close = (F.col("comp") != F.col("comp2")) & _alike(most, F.col("n"), F.col("n2"))
         if reach > 0:
             close &= F.col("bucket") == F.array_min(F.array_intersect("buckets", "buckets2"))
+            # The earlier of two in the order meets the later one, so a pair comes once in all rounds.
+            close &= F.struct(place("key"), F.col("key").alias("k")) > F.struct(place("key2"), F.col("key2").alias("k"))
         pairs = now.join(chosen, (F.col("bucket") == F.col("bucket2")) & close).select(F.greatest("key", "key2").alias("u"), F.least("key", "key2").alias("v"))
         good = pin(checked(pin(pairs.distinct()), sets))
         if not good.isEmpty():

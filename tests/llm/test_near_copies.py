@@ -65,6 +65,17 @@ def test_components_on_the_driver(spark):
     assert components.connected(frame.limit(0), few=9).count() == 0
 
 
+def test_a_pair_comes_once(spark, monkeypatch):
+    """A bucket whose members stay apart: all pairs are compared, none in two rounds."""
+    rng = np.random.default_rng(6)
+    sets = spark.createDataFrame([(k, rng.choice(60, 30, replace=False).tolist()) for k in range(70)], "key long, items array<long>")
+    members = sets.selectExpr("0 as band", "7L as bucket", "key", "30 as n", "array(7L) as buckets")
+    rounds, checked = [], nearcopies.checked
+    monkeypatch.setattr(nearcopies, "checked", lambda pairs, sets: rounds.append(list(map(tuple, pairs.collect()))) or checked(pairs, sets))
+    assert nearcopies.links(members, sets) is None
+    assert sorted(sum(rounds[2:], [])) == [(i, j) for i in range(70) for j in range(i)]
+
+
 def test_given_documents(spark):
     d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     rows = [(r["doc_id"], r["text"]) for r in d.select("doc_id", "text").collect()]
