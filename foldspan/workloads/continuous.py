@@ -223,6 +223,20 @@ def _(spark, sf):
     return apply_uda(table(spark, sf, "lineitem").withColumn("month", F.date_trunc("month", "l_shipdate").cast("timestamp_ntz")), spec, ["month"])
 
 
+def spans(df, at_once, span, keys=()):
+    """keys.., ts and the fields of ``at_once`` over the trailing ``span`` of each time: what rows of one time finish with as
+    d<field> comes at that time and is taken out behind the span, both ends and all rows of equal time included.  The state is a
+    row of sums whatever the span holds, and runs in blocks of an hour."""
+    keys, fields = list(keys), at_once.fields
+    come = apply_uda(df, at_once, [*keys, "ts"]).withColumn("gone", F.lit(0))
+    leave = come.withColumns({f"d{f}": -F.col(f"d{f}") for f in fields} | {"ts": F.col("ts") + F.expr(f"interval {span}"), "gone": F.lit(1)})
+    held = AggregateSpec(
+        "held", ", ".join(f"d{f} {kind}" for f, kind in fields.items()), ", ".join(f"{f} {kind}" for f, kind in fields.items()),
+        init={f: f"d{f}" for f in fields}, step={f: f"{f} + d{f}" for f in fields}, emit=("gone = 0", {f: f for f in fields}), emit_on_init=True,
+    )
+    return apply_uda(come.unionByName(leave), held, keys, ["ts", "gone"], block=F.date_trunc("hour", "ts"), also=["ts"])
+
+
 NEW_USERS = "SELECT event_id, count(*) OVER (ORDER BY ts RANGE BETWEEN INTERVAL 12 HOUR PRECEDING AND CURRENT ROW) AS recent FROM events WHERE event_type = 'signup'"
 
 
@@ -287,17 +301,15 @@ def _(spark, sf):
 
 @query("cq_heavy_flows_uda", HEAVY)
 def _(spark, sf):
-    """The window as an array in the state."""
-    kind, one = "array<struct<at:timestamp_ntz,v:decimal(18,2)>>", "array(named_struct('at', ts, 'v', cast(value as decimal(18,2))))"
-    total = lambda of, scale: f"cast(aggregate(held, cast(0 as decimal(38,{scale})), (t, h) -> cast(t + {of} as decimal(38,{scale}))) as double)"
-    s, q, n = total("h.v", 2), total("h.v * h.v", 4), "size(held)"
-    spec = AggregateSpec(
-        "heavy", "event_id bigint, ts timestamp_ntz, value double", f"held {kind}, this bigint, latest double",
-        init={"held": f"cast({one} as {kind})", "this": "event_id", "latest": "value"},
-        step={"held": f"concat(filter(held, h -> h.at >= ts - interval 1 day), cast({one} as {kind}))", "this": "event_id", "latest": "value"},
-        emit=(f"latest > {s} / {n} + 2 * sqrt(greatest(({q} - {s} * {s} / {n}) / {n}, 0))", {"event_id": "this"}), emit_on_init=True,
-    )
-    return apply_uda(table(spark, sf, "events"), spec, ["event_type"], TIME, "fold").select("event_id")
+    """Sums of each time, which come and leave a day later, in a state of three sums."""
+    v = "coalesce(cast(value as decimal(18,2)), cast(0 as decimal(18,2)))"
+    one = {"s": v, "q": f"{v} * {v}", "n": "1L"}
+    moments = AggregateSpec("moments", "value double", "s decimal(38,2), q decimal(38,4), n bigint", one, {f: f"{f} + {x}" for f, x in one.items()}, finish={"ds": "s", "dq": "q", "dn": "n"})
+    e = table(spark, sf, "events").select("event_id", "event_type", "ts", "value")
+    held = spans(e, moments, "1 day", ["event_type"])
+    flows = e.alias("e").join(held.alias("h"), F.col("e.event_type").eqNullSafe(F.col("h.event_type")) & F.col("e.ts").eqNullSafe(F.col("h.ts")))
+    m, square = "cast(s as double) / n", "(cast(q as double) - cast(s as double) * cast(s as double) / n) / n"
+    return flows.where(f"value > {m} + 2 * sqrt(greatest({square}, 0))").select("event_id")
 
 
 FOLLOWUP = """SELECT e.event_id AS error_id, p.event_id AS purchase_id FROM events e JOIN events p ON e.user_id = p.user_id AND p.ts > e.ts AND p.ts <= e.ts + INTERVAL 1 HOUR WHERE e.event_type = 'error' AND p.event_type = 'purchase'"""
