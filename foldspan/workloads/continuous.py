@@ -248,13 +248,10 @@ def _(spark, sf):
 
 @query("cq_new_users_uda", NEW_USERS)
 def _(spark, sf):
-    spec = AggregateSpec(
-        "signups", "event_id bigint, ts timestamp_ntz", "held array<timestamp_ntz>, this bigint",
-        init={"held": "array(ts)", "this": "event_id"},
-        step={"held": "concat(filter(held, h -> h >= ts - interval 12 hours), array(ts))", "this": "event_id"},
-        emit=("true", {"event_id": "this", "recent": "cast(size(held) as bigint)"}), emit_on_init=True,
-    )
-    return apply_uda(table(spark, sf, "events").where("event_type = 'signup'"), spec, order_by=TIME, lowering="fold")
+    """Sign-ups of each time, which come and leave 12 hours later, in a state of one count."""
+    signups = table(spark, sf, "events").where("event_type = 'signup'").select("event_id", "ts")
+    held = spans(signups, AggregateSpec("signups", "", "recent bigint", {"recent": "1L"}, {"recent": "recent + 1L"}, finish={"drecent": "recent"}), "12 hours")
+    return signups.alias("e").join(held.alias("h"), F.col("e.ts").eqNullSafe(F.col("h.ts"))).select("event_id", "recent")
 
 
 TRAFFIC = f"""SELECT day, event_type, round(CAST(s AS DOUBLE), 2) AS bytes, round(CAST(s AS DOUBLE) / CAST(sum(s) OVER (PARTITION BY day) AS DOUBLE), 6) AS share FROM (SELECT date_trunc('day', ts) AS day, event_type, sum({VALUE}) AS s FROM events GROUP BY 1, 2)"""
