@@ -11,6 +11,7 @@ from foldspan.operators.spec import WindowSpec
 from foldspan.plans.fixpoint import cut
 from foldspan.plans.lower import apply_uda
 from foldspan.sources.tables import table
+from foldspan.streaming.batches import run_windowed
 from foldspan.streaming.processors import StreamHub, stream_uda
 from foldspan.streaming.source import replay, run_batches, run_to_table
 from foldspan.workloads import aggregates, continuous, windows
@@ -115,8 +116,8 @@ def _(spark, sf):
 @query("stream_avg_last10_seller", continuous.LAST10)
 def _(spark, sf):
     s = replay(table(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_totalprice"), "o_orderdate", 3)
-    hub = StreamHub(s, "o_orderdate", "o_orderkey").attach("last", lib.mean("o_totalprice", exact=2), WindowSpec(rows=10, partition_by=("o_custkey",)))
-    return rounded(run_to_table(hub.results()[0]).select("o_orderkey", "o_custkey", "mean"), "mean")
+    ten = WindowSpec(rows=10, partition_by=("o_custkey",))
+    return rounded(run_windowed(s, lib.mean("o_totalprice", exact=2), ten, "o_orderdate", "o_orderkey", ["o_orderkey", "o_custkey"]).drop("in_window"), "mean")
 
 
 @query("stream_new_users", continuous.NEW_USERS)
