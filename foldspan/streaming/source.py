@@ -24,11 +24,14 @@ def as_stream_time(df: DataFrame, ts: str) -> DataFrame:
     return df.withColumn(ts, F.col(ts).cast("timestamp"))
 
 
-def replay(df: DataFrame, ts: str, files: int = 4, path: str | None = None, cuts: list | None = None) -> DataFrame:
+def replay(df: DataFrame, ts: str, files: int = 4, path: str | None = None, cuts: list | None = None, pieces: int = 1) -> DataFrame:
     """``df`` as a stream of ``files`` files in order of ``ts``, one a trigger.
 
     A file source takes files by their modification time, so each file is stamped a second after the one before; files
     with equal stamps could arrive out of time order and lose rows to a watermark.
+
+    With ``pieces`` up to so many tasks write and read a trigger's rows, a file each with the same stamp.  Triggers are told apart
+    by the number of their files alone, so all have as many: where tasks had no rows, empty files are added.
     """
     spark = df.sparkSession
     path = path or work_dir(spark, "replay")
@@ -39,21 +42,31 @@ def replay(df: DataFrame, ts: str, files: int = 4, path: str | None = None, cuts
     micros, bounds = F.unix_micros(ts), [None, *sorted(cuts), None]
     jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
     seen: set[str] = set()
+    pieces = max(1, min(pieces, timed.rdd.getNumPartitions())) if pieces > 1 else 1
+    empty = None
     for i, (low, high) in enumerate(zip(bounds, bounds[1:], strict=False)):
         part = timed
         if low is not None:
             part = part.where(micros > low)
         if high is not None:
             part = part.where(micros <= high)
-        part.coalesce(1).write.mode("append").parquet(path)
+        part.coalesce(pieces).write.mode("append").parquet(path)
         folder = jvm.org.apache.hadoop.fs.Path(path)
         fs = folder.getFileSystem(conf)
-        for status in fs.listStatus(folder):
-            name = status.getPath().toString()
-            if name.endswith(".parquet") and name not in seen:
-                seen.add(name)
-                fs.setTimes(status.getPath(), 1_700_000_000_000 + 1000 * i, -1)
-    return spark.readStream.schema(timed.schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+        def written(folder, fs=fs) -> list:
+            return [s.getPath() for s in fs.listStatus(folder) if s.getPath().getName().endswith(".parquet") and s.getPath().toString() not in seen]
+
+        for n in range(pieces - len(written(folder))):
+            if empty is None:
+                aside = f"{path}-empty"
+                timed.limit(0).coalesce(1).write.parquet(aside)
+                empty, = written(jvm.org.apache.hadoop.fs.Path(aside))
+            jvm.org.apache.hadoop.fs.FileUtil.copy(fs, empty, fs, jvm.org.apache.hadoop.fs.Path(folder, f"empty-{i}-{n}.parquet"), False, conf)
+        for at in written(folder):
+            seen.add(at.toString())
+            fs.setTimes(at, 1_700_000_000_000 + 1000 * i, -1)
+    return spark.readStream.schema(timed.schema).option("maxFilesPerTrigger", pieces).parquet(path)
 
 
 def run_to_table(stream: DataFrame, mode: str = "append", progress: list | None = None) -> DataFrame:

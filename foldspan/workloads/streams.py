@@ -115,7 +115,7 @@ def _(spark, sf):
 
 @query("stream_avg_last10_seller", continuous.LAST10)
 def _(spark, sf):
-    s = replay(table(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_totalprice"), "o_orderdate", 3)
+    s = replay(table(spark, sf, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_totalprice"), "o_orderdate", 3, pieces=spark.sparkContext.defaultParallelism)
     ten = WindowSpec(rows=10, partition_by=("o_custkey",))
     return rounded(run_windowed(s, lib.mean("o_totalprice", exact=2), ten, "o_orderdate", "o_orderkey", ["o_orderkey", "o_custkey"]).drop("in_window"), "mean")
 
